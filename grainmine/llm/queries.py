@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grainmine.llm import audio, licenses, mixing, quality, urls
+from grainmine.llm import audio, licenses, mixing, neighbours, packing, quality, urls
 from grainmine.llm.common import read
 
 
@@ -13,6 +13,10 @@ def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.digest(licenses.scan_licenses(read(spark, sf_dir, "documents")))
 
 
+def op4_hash_prefix_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.search(read(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read(spark, sf_dir, "documents"))
 
@@ -21,6 +25,10 @@ def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.filter_urls(read(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op8_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(read(spark, sf_dir, "documents"))
+
+
 def op9_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audio.store_text_audio(read(spark, sf_dir, "documents"))
 
@@ -32,5 +40,5 @@ def op10_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", quality.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= quality.THRESHOLD).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op3_license_scan, op5_source_mixing, op6_url_filter, op9_telephony_audio, op10_compression_quality)}
+QUERIES = {f.__name__: f for f in (op3_license_scan, op4_hash_prefix_forest, op5_source_mixing, op6_url_filter, op8_lexical_packing, op9_telephony_audio, op10_compression_quality)}
 ORACLE = {"op5_source_mixing": mixing.oracle(), "op6_url_filter": urls.oracle()}
