@@ -5,10 +5,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grainmine.llm import audio, licenses, mixing, neighbours, packing, quality, urls
+from grainmine.llm import audio, jaccard, licenses, lines, mixing, neighbours, packing, quality, urls
 from grainmine.llm.common import read
 
 
+def op1_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.join(read(spark, sf_dir, "documents")).select("doc_id", "class_id", "n_links")
+
+
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = lines.drop_recurring_lines(read(spark, sf_dir, "documents"))
+    text = F.coalesce("text", F.lit(""))
+    return kept.select("doc_id", F.col("ld_lines").alias("n_lines"), F.col("ld_dropped").alias("n_dropped"), F.octet_length(text).cast("bigint").alias("kept_bytes"), F.sha2(text.cast("binary"), 256).alias("kept_sha256"))
+
+
 def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.digest(licenses.scan_licenses(read(spark, sf_dir, "documents")))
 
@@ -40,5 +50,5 @@ def op10_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", quality.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= quality.THRESHOLD).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op3_license_scan, op4_hash_prefix_forest, op5_source_mixing, op6_url_filter, op8_lexical_packing, op9_telephony_audio, op10_compression_quality)}
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_line_dedup, op3_license_scan, op4_hash_prefix_forest, op5_source_mixing, op6_url_filter, op8_lexical_packing, op9_telephony_audio, op10_compression_quality)}
 ORACLE = {"op5_source_mixing": mixing.oracle(), "op6_url_filter": urls.oracle()}
