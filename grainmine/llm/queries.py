@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grainmine.llm import audio, jaccard, licenses, lines, mixing, neighbours, packing, quality, urls
+from grainmine.llm import audio, jaccard, licenses, lines, mixing, neighbours, packing, quality, repeats, urls
 from grainmine.llm.common import read
 
 
@@ -35,6 +35,10 @@ def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.filter_urls(read(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op7_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(read(spark, sf_dir, "documents"))
+
+
 def op8_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(read(spark, sf_dir, "documents"))
 
@@ -50,5 +54,5 @@ def op10_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", quality.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= quality.THRESHOLD).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_line_dedup, op3_license_scan, op4_hash_prefix_forest, op5_source_mixing, op6_url_filter, op8_lexical_packing, op9_telephony_audio, op10_compression_quality)}
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_line_dedup, op3_license_scan, op4_hash_prefix_forest, op5_source_mixing, op6_url_filter, op7_repeated_strings, op8_lexical_packing, op9_telephony_audio, op10_compression_quality)}
 ORACLE = {"op5_source_mixing": mixing.oracle(), "op6_url_filter": urls.oracle()}
