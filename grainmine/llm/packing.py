@@ -14,7 +14,12 @@ by one; extra columns are ignored; an empty table gives no pieces.
 from __future__ import annotations
 
 import os
+import re
+import sys
+import types
+import unicodedata
 import zlib
+from array import array
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -29,9 +34,10 @@ SHARD_WINDOWS = 512
 CLOSING_ID = 1
 K1, B = 1.2, 0.75
 #: Words held by a worker's cache before it starts anew: bounds its memory, not the result.
-CACHE_WORDS = 300_000
-#: White space to Python's split() but not to the tokenizer.
-ODD_SPACES = "\x1c\x1d\x1e\x1f"
+CACHE_WORDS = 800_000
+#: Texts with anything beyond Latin letters, or with what may spell a special token, go through the whole tokenizer.
+#: Three Latin capitals have their small forms outside that range.
+BEYOND = re.compile("[^\x00-\u024f]|[\u0130\u023a\u023e]|<\\|")
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -40,35 +46,55 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordTokenizer:
-    """Ids of whole texts by a word-wise BPE: it never joins across white space, so words are encoded once and kept."""
+def _latin_pieces() -> re.Pattern:
+    """The vocabulary's own split into contractions, letters, single numbers and other signs, for characters up to U+024F."""
+    kinds: dict[str, list[str]] = {"L": [], "N": []}
+    for c in map(chr, range(0x250)):
+        kinds.setdefault(unicodedata.category(c)[0], []).append(re.escape(c))
+    letters, numbers = "".join(kinds["L"]), "".join(kinds["N"])
+    spaces = "".join(map(re.escape, "\t\n\x0b\x0c\r \x85\xa0"))
+    return re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{letters}]+|[{numbers}]|[^{spaces}{letters}{numbers}]+")
+
+
+def _byte_signs() -> dict[int, str]:
+    """Byte-level vocabularies write printable bytes as themselves and the others from U+0100 on, in order."""
+    plain = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(0x100 + i) for i, b in enumerate(rest)}
+
+
+class WordTokenizer(dict):
+    """Ids of whole texts by a word-wise byte-level BPE.
+
+    Latin text is lowered and split here, and each distinct piece goes through the vocabulary's merges once; the
+    dictionary keeps its packed ids.  Any other text goes through the tokenizer itself.
+    """
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
-
-    def packed(self, ids: list[int]) -> bytes:
-        return np.array(ids, "<u2").tobytes()
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Packed unsigned 16-bit ids of each text."""
-        if len(self.known) > CACHE_WORDS:
-            self.known = {}
-        known, out = self.known, []
-        for text in texts:
-            if any(c in text for c in ODD_SPACES):
-                out.append(self.packed(self.tokenizer.encode(text, add_special_tokens=False).ids))
-                continue
-            words = text.split()
-            new = [w for w in dict.fromkeys(words) if w not in known]
-            if new:
-                for w, e in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-                    known[w] = self.packed(e.ids)
-            out.append(b"".join([known[w] for w in words]))
-        return out
+        self.merges, self.signs, self.pieces = self.tokenizer.model, _byte_signs(), _latin_pieces()
+        self.merges._resize_cache(0)  # this dictionary is the cache
+
+    def __missing__(self, piece: str) -> bytes:
+        self[piece] = ids = array("H", [t.id for t in self.merges.tokenize(piece.encode().decode("latin-1").translate(self.signs))]).tobytes()
+        return ids
+
+    def encode(self, text: str) -> bytes:
+        """Packed unsigned 16-bit ids."""
+        if BEYOND.search(text):
+            return array("H", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+        return b"".join(map(self.__getitem__, self.pieces.findall(text.lower())))
+
+    @classmethod
+    def of_worker(cls, path: str) -> WordTokenizer:
+        """The one of this worker process, which serves many tasks."""
+        store = sys.modules.setdefault("_packing_tokenizers", types.ModuleType("_packing_tokenizers")).__dict__
+        if path not in store or len(store[path]) > CACHE_WORDS:
+            store[path] = cls(path)
+        return store[path]
 
 
 def tokenise(df: DataFrame, path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -76,11 +102,11 @@ def tokenise(df: DataFrame, path: str | None = None, id_col: str = "doc_id", tex
     path = path or vocabulary()
 
     def make():
-        tool, seen = WordTokenizer(path), [0]
+        seen, closing = [0], array("H", [CLOSING_ID]).tobytes()
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            closing = tool.packed([CLOSING_ID])
-            ids = [x + closing for x in tool.encode([v.as_py() or "" for v in batch.column(1)])]
+            tool = WordTokenizer.of_worker(path)
+            ids = [tool.encode(v.as_py() or "") + closing for v in batch.column(1)]
             seen[0] += len(ids)
             return {"doc_id": batch.column(0), "place": np.arange(seen[0] - len(ids), seen[0]), "ids": ids}
 
@@ -96,11 +122,14 @@ def token_frequencies(tokens: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         docs, ids_seen, rows = np.zeros(65536, np.int64), 0, 0
         for batch in batches:
-            for value in batch.column(0):
-                ids = np.frombuffer(value.as_py(), "<u2")
-                docs[np.unique(ids)] += 1
-                ids_seen += len(ids)
-                rows += 1
+            for lo in range(0, batch.num_rows, 256):
+                texts = [np.frombuffer(v.as_py(), "<u2") for v in batch.column(0).slice(lo, 256)]
+                sizes = [len(t) for t in texts]
+                keys = np.sort(np.concatenate(texts) | np.repeat(np.arange(len(texts), dtype=np.uint32) << np.uint32(16), sizes))
+                own = keys[np.r_[True, keys[1:] != keys[:-1]]] & 0xFFFF
+                docs += np.bincount(own, minlength=65536)
+                ids_seen += sum(sizes)
+                rows += len(texts)
         found = np.flatnonzero(docs)
         yield pa.RecordBatch.from_pydict({"token": np.r_[found, -1, -2].astype(np.int64), "docs": np.r_[docs[found], ids_seen, rows]})
 
