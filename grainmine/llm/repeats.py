@@ -83,28 +83,44 @@ def suffix_order(text: np.ndarray, ends: np.ndarray, least: int) -> tuple[np.nda
     """
     n = len(text)
     symbols = np.concatenate((text, np.zeros(8, text.dtype))).astype(np.int64)
-    closing = np.searchsorted(ends, np.arange(n))  # of the own context
-    near = ends[closing] - np.arange(n)
-    key = np.zeros(n, np.int64)
-    for k in range(7):
-        key = (key << 9) | np.where(near >= k, symbols[k : k + n], 0)
-    order = np.lexsort((np.where(near < 7, closing + 1, 0), key))
-    tie = np.where(near < 7, closing + 1, 0)[order]
+    key = symbols[:n].copy()
+    for k in range(1, 7):
+        key <<= 9
+        key |= symbols[k : k + n]
+    # what follows a closing symbol does not count; suffixes that reach one are alone, in order of place
+    reach = np.zeros(n, bool)
+    for near in range(7):
+        at = ends[np.diff(ends, prepend=-1) > near] - near
+        reach[at] = True
+        key[at] &= ~np.int64((1 << 9 * (6 - near)) - 1)
+    order = np.argsort(key, kind="stable")
     rank = np.empty(n, np.int64)
-    rank[order] = np.cumsum(np.r_[True, (np.diff(key[order]) != 0) | (np.diff(tie) != 0)]) - 1
+    alone = reach[order]
+    new = np.r_[True, (np.diff(key[order]) != 0) | alone[1:] | alone[:-1]]
+    rank[order] = np.maximum.accumulate(np.where(new, np.arange(n), 0))  # the first row of the own group
     done = 7
-    while done < least and rank[order[-1]] < n - 1:
-        after = np.zeros(n, np.int64)
-        after[: n - done] = rank[done:] + 1
-        key = rank * (n + 1) + after
-        order = np.argsort(key, kind="stable")
-        rank[order] = np.cumsum(np.r_[True, np.diff(key[order]) != 0]) - 1
+    rows = _shared_rows(new)
+    while done < least and len(rows):
+        at = order[rows]
+        after = np.where(at + done < n, rank[np.minimum(at + done, n - 1)], -1)
+        own = rank[at]
+        pick = np.argsort(own * (n + 1) + after, kind="stable")
+        at, own, after = at[pick], own[pick], after[pick]
+        order[rows] = at
+        new = np.r_[True, (np.diff(own) != 0) | (np.diff(after) != 0)]
+        rank[at] = np.maximum.accumulate(np.where(new, rows, 0))
+        rows = rows[_shared_rows(new)]
         done *= 2
     place = np.empty(n, np.int64)
     place[order] = np.arange(n)
     return order, place
 
 
+def _shared_rows(new: np.ndarray) -> np.ndarray:
+    """Rows of groups of two and more, given where groups begin."""
+    return np.flatnonzero(~(new & np.r_[new[1:], True]))
+
+
 def repeated_starts(contexts: list[bytes], length: int = LENGTH) -> np.ndarray:
     """Starts, in the contexts joined with one closing symbol each, of strings that start at two places.
 
@@ -140,10 +156,10 @@ def repeated_starts(contexts: list[bytes], length: int = LENGTH) -> np.ndarray:
         to = back[rows]
         same = np.where(to > 0, ahead[to - 1], -1)
         first = (same < start_of[rows]) | (head[np.maximum(to - 1, 0)] != head[to])
-        new = np.unique(to[first & ~known[to]])
+        new = np.sort(to[first & ~known[to]])  # one a longer prefix, so no value comes twice
         known[new] = True
-        owner = np.unique(start_of[new])
-        cuts = np.union1d(owner, new)
+        owner = start_of[new]
+        cuts = np.sort(np.concatenate((owner[np.r_[True, owner[1:] != owner[:-1]]] if len(owner) else owner, new)))
         last = stop_at[start_of[cuts]]
         following = np.append(cuts[1:], n)
         starts, stops = cuts, np.minimum(following, last)
