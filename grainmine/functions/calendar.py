@@ -40,6 +40,7 @@ class Granularity:
     spans: Callable[[int, int], tuple[np.ndarray, np.ndarray, np.ndarray]] = field(repr=False, compare=False)
     by_day: tuple[int, np.ndarray] | None = field(default=None, repr=False, compare=False)
     rows: tuple = field(default=(), repr=False, compare=False)
+    width: int | None = None  # seconds of every tick, where all are equal and none is missing
 
     @property
     def key(self) -> str:
@@ -58,7 +59,7 @@ class Granularity:
                 k = np.arange((lo - zero) // width, (hi - 1 - zero) // width + 1)
                 return k + 1, zero + k * width, zero + (k + 1) * width
 
-            return Granularity(name, lambda ts: F.floor((seconds_of(ts) - zero) / width).cast("bigint") + 1, spans)
+            return Granularity(name, lambda ts: F.floor((seconds_of(ts) - zero) / width).cast("bigint") + 1, spans, width=width)
         months = {"month": 1, "quarter": 3, "year": 12}[unit]
         first = origin.year * 12 + origin.month - 1
         first -= first % months

@@ -21,6 +21,22 @@ def tighten(upper: np.ndarray) -> np.ndarray:
     return np.where(out > INF // 2, INF, out)
 
 
+class Lines(dict):
+    """Tick lines of a calendar's granularities, each built when it is first needed."""
+
+    def __init__(self, cal: Calendar) -> None:
+        self.cal = cal
+
+    def __missing__(self, gran: str) -> TickLine:
+        self[gran] = line = TickLine(self.cal.spans(gran))
+        return line
+
+    def convert(self, lo: int, hi: int | None, source: str, target: str) -> tuple[int | None, int | None]:
+        a, b = self.cal[source].width, self.cal[target].width
+        fixed = convert_fixed(lo, hi, a, b) if a and b else None
+        return fixed or convert(lo, hi, self[source], self[target])
+
+
 class TickLine:
     """Where the ticks of a granularity begin and end in the calendar's range."""
 
@@ -39,6 +55,17 @@ class TickLine:
         return np.searchsorted(self.start, at, side="right")
 
 
+def convert_fixed(lo: int, hi: int | None, width: int, target: int) -> tuple[int | None, int | None] | None:
+    """Conversion between widths of which one divides the other; None for other pairs (weeks begin on Mondays, so they divide into days)."""
+    if width % target == 0:
+        r = width // target
+        return (max(0, (lo - 1) * r + 1) if lo else 0), None if hi is None else (hi + 1) * r - 1
+    if target % width == 0:
+        r = target // width
+        return lo // r, None if hi is None else -(-hi // r)
+    return None
+
+
 def convert(lo: int, hi: int | None, source: TickLine, target: TickLine) -> tuple[int | None, int | None]:
     """Implied bounds of the target's tick difference, by the widest and the narrowest case on the calendar; None where the range of the calendar is too short to tell."""
     low = high = None
@@ -95,6 +122,9 @@ class DerivedNetwork:
         for slot in self.skeleton.free:
             reach = []
             for b in self.bounds(self.skeleton.root, slot):
+                if self.cal[b.gran].width:
+                    reach.append((b.hi + 1) * self.cal[b.gran].width)
+                    continue
                 line = TickLine(self.cal.spans(b.gran))
                 if b.hi < line.n:
                     reach.append(int((line.end[b.hi :] - line.start[: line.n - b.hi]).max()))
@@ -112,7 +142,7 @@ class DerivedNetwork:
 
 def slot_spans(skeleton: Skeleton, slot: str, cal: Calendar):
     """Spans of a slot's own granularity: the refinement of all incident ones."""
-    names = skeleton.incident(slot)
+    names = [g for g in skeleton.incident(slot) if not cal[g].width]  # the others cover everything
     return common_refinement(cal, names) if names else cal.spans("day")
 
 
@@ -129,8 +159,10 @@ def propagate(skeleton: Skeleton, cal: Calendar, extra_grans: tuple[str, ...] =
             m[at[a], at[b]] = min(m[at[a], at[b]], x.hi)
             m[at[b], at[a]] = min(m[at[b], at[a]], -x.lo)
     own = {s: slot_spans(skeleton, s, cal) for s in skeleton.slots}
-    lines = {g: TickLine(cal.spans(g)) for g in grans}
-    holds = {(s, g): covers(cal.spans(g), own[s]) for s in skeleton.slots for g in grans}
+    lines = Lines(cal)
+    # a granularity of equal ticks without gaps covers everything
+    spans = {g: None if cal[g].width else cal.spans(g) for g in grans}
+    holds = {(s, g): spans[g] is None or covers(spans[g], own[s]) for s in skeleton.slots for g in grans}
     for s in skeleton.slots:
         if len(own[s][0]) == 0:
             return DerivedNetwork(skeleton, upper, 0, f"no instant suits slot {s}", cal)
@@ -155,7 +187,7 @@ def propagate(skeleton: Skeleton, cal: Calendar, extra_grans: tuple[str, ...] =
                     for h in grans:
                         if h == g or not (holds[a, h] and holds[b, h]):
                             continue
-                        low, high = convert(lo, hi, lines[g], lines[h])
+                        low, high = lines.convert(lo, hi, g, h)
                         m = upper[h]
                         if high is not None and high < m[i, j]:
                             m[i, j] = high
