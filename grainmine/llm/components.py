@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import materialise
+from grainmine.llm.common import discard, materialise
 
 
 def connected_components(links: DataFrame) -> DataFrame:
@@ -16,5 +16,7 @@ def connected_components(links: DataFrame) -> DataFrame:
         heard = both.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("heard"))
         near = labels.select("node", F.col("label").alias("before")).join(heard, "node").withColumn("label", F.least("before", "heard"))
         target = near.select(F.col("node").alias("label"), F.col("label").alias("jumped"))
-        labels = materialise(near.join(target, "label").select("node", F.least("label", "jumped").alias("label"), (F.least("label", "jumped") < F.col("before")).alias("moved")))
+        last, labels = labels, materialise(near.join(target, "label").select("node", F.least("label", "jumped").alias("label"), (F.least("label", "jumped") < F.col("before")).alias("moved")))
+        discard(last)
+    discard(both)
     return labels.select("node", "label")

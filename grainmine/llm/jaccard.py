@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import map_batches, materialise
+from grainmine.llm.common import discard, map_batches, materialise
 from grainmine.llm.components import connected_components
 from grainmine.llm.shingles import MinHash, Powers, key_of, mix, shingle_set
 
@@ -172,12 +172,14 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     met = short.select(F.col("a").alias("entry")).union(short.select(F.col("b").alias("entry"))).distinct()
     deeper = meetings(buckets(worded.join(met, "entry", "left_semi"), tuple(ceil(depth * x) for x in LONGER), trees))
     near = connected_components(agreeing(short.union(deeper).distinct(), worded, share - SLACK))
+    discard(short)
     near = near.join(near.groupBy("label").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "label")
     members = materialise(near.join(entries.select("entry", "key", "copies"), near["node"] == entries["entry"]).select("label", "entry", "copies", "blocks", "key", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int").alias("block")))
     sets = _sets(df, signed, members, id_col, text_col)
     pairs = sets.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pairs = pairs.select("label", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "entry", "copies", "shingles")
     checked = materialise(pairs.groupBy("label", "i", "j").applyInArrow(lambda key, table: verify(key, table, threshold), "entry bigint, links bigint, root bigint"))
+    discard(members)
     classes = connected_components(checked.where("entry <> root").select(F.col("entry").alias("a"), F.col("root").alias("b")))
     linked = checked.groupBy("entry").agg(F.sum("links").alias("links"))
     named = entries.join(classes, entries["entry"] == classes["node"], "left").join(linked, "entry", "left")
