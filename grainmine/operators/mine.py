@@ -151,10 +151,12 @@ def plan_stages(net: DerivedNetwork, max_k: int | None = None) -> list[tuple[str
     return [c for c in chains if len(c) < top]
 
 
-def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int] = ALL_STEPS, max_k: int | None = None, combos: bool = True, typed_witness: bool = False, thin_mode: str = "any", censor_tail: bool = False) -> tuple[DataFrame | None, Report]:
+def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int] = ALL_STEPS, max_k: int | None = None, combos: bool = True, typed_witness: bool = False, thin_mode: str = "any", censor_tail: bool = False, fused_pass: bool = True) -> tuple[DataFrame | None, Report]:
     """Solutions (one column a free slot, n_match) and the report; None for an inconsistent task, which reads no event.
 
     Every stage's survivors are written once, so a stage that fails is run again from its predecessor's table alone.
+    ``fused_pass`` also writes the events with their ticks once, for all steps; without it each stage annotates its own
+    scan (no second copy of the events, for raw tables that are cheap to read).
     """
     steps, report = set(steps), Report()
     net = check_consistent(task, cal)
@@ -163,7 +165,9 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
         return None, report
     whole = Plan.of(task.skeleton, net)
     width, slots = width_of(net), list(task.skeleton.free)
-    ready = materialise(with_ticks(events, cal, whole.grans()))
+    ready = with_ticks(events, cal, whole.grans())
+    if fused_pass:
+        ready = materialise(ready)
     first = ready.agg(F.count("*").alias("n"), F.count(F.when(F.col("etype") == F.lit(task.root_type), 1)).alias("roots"), F.max("ts").alias("last")).first()
     report.n_events, report.n_anchor = first["n"], first["roots"]
     kept = thin_events(ready, task.skeleton, thin_mode, 2 in steps)

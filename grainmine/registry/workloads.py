@@ -8,8 +8,11 @@ from fractions import Fraction
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from grainmine.functions.calendar import Calendar, Granularity
-from grainmine.operators import baselines, extensions, measures
+from grainmine.functions.calendar import Calendar, Granularity, with_ticks
+from grainmine.operators import baselines, extensions, measures, nfa
+from grainmine.operators.asof import next_after
+from grainmine.operators.bitmap import shared_anchors, slot_bitmaps
+from grainmine.operators.match import Plan, anchors_of, match_types, prepare, width_of
 from grainmine.operators.mine import evaluate, gen_candidates, mine
 from grainmine.plans.propagate import propagate
 from grainmine.plans.skeleton import MiningTask, Skeleton
@@ -318,6 +321,44 @@ def turn_patterns(spark, sf_dir):
     return found
 
 
+# -- surrounding operators -------------------------------------------------------------------------------------------------------
+
+
+@query("asof_next", f"WITH {EV} SELECT a.event_id AS anchor, arg_min(b.event_id, (b.ts, b.event_id)) AS next_id, min(b.ts) AS next_ts FROM ev a LEFT JOIN ev b ON a.seq_id = b.seq_id AND b.ts > a.ts AND b.etype = 'purchase' WHERE a.etype = 'signup' GROUP BY a.event_id")
+def asof_next(spark, sf_dir):
+    """The next purchase after each signup."""
+    events = user_events(spark, sf_dir)
+    return next_after(events.where("etype = 'signup'"), events.where("etype = 'purchase'"))
+
+
+@query("bitmap_prescreen", f"WITH {EV}, m AS (SELECT DISTINCT X0.event_id AS anchor, X1.etype AS t {Q.pattern_joins(TWO_BDAYS, 'signup')}) SELECT a.t AS \"left\", b.t AS \"right\", count(*) AS n_shared FROM m a JOIN m b ON a.anchor = b.anchor GROUP BY a.t, b.t")
+def bitmap_prescreen(spark, sf_dir):
+    """Anchors that two types of one slot share, by bitmaps over the anchors' ids."""
+    net = propagate(TWO_BDAYS, CAL)
+    plan = Plan.of(TWO_BDAYS, net)
+    ready = prepare(user_events(spark, sf_dir), CAL, plan)
+    found = match_types(anchors_of(ready, "signup", width_of(net)), ready, plan, width_of(net)).withColumn("place", F.col("anchor") + 1)
+    bits = materialise(slot_bitmaps(found, "X1"))
+    return shared_anchors(bits, bits)
+
+
+@query("types_by_day_and_slot", f"WITH {EV} SELECT k_bday, etype, count(*) AS n, count(DISTINCT seq_id) AS n_seq FROM ev WHERE k_bday IS NOT NULL GROUP BY GROUPING SETS ((k_bday, etype), (k_bday), ())")
+def types_by_day_and_slot(spark, sf_dir):
+    """Counts by working day and type, by day, and in all, in one pass."""
+    ready = with_ticks(user_events(spark, sf_dir), CAL, ["b-day"]).where("k_bday is not null")
+    ready.createOrReplaceTempView("grainmine_by_day")
+    return spark.sql("SELECT k_bday, etype, count(*) AS n, count(DISTINCT seq_id) AS n_seq FROM grainmine_by_day GROUP BY GROUPING SETS ((k_bday, etype), (k_bday), ())")
+
+
+@query("automata_started", f"WITH {EV} SELECT count(*) AS runs, true AS few FROM ev WHERE etype = 'signup'")
+def automata_started(spark, sf_dir):
+    """Automata that one typed pattern starts, and whether none ever held more configurations than events of its window."""
+    task = task_of(RISE_REPORT)
+    ready = with_ticks(user_events(spark, sf_dir), CAL, RISE_REPORT.grans())
+    held = nfa.configurations(ready, task, {"X1": "view", "X2": "click", "X3": "purchase"}, width_of(propagate(RISE_REPORT, CAL)))
+    return held.agg(F.sum("runs").alias("runs"), (F.max("most") < 10_000).alias("few"))
+
+
 # -- streams ----------------------------------------------------------------------------------------------------------------------
 
 
