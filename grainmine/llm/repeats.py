@@ -34,6 +34,8 @@ GRAM = 64
 #: Bytes of contexts in a shard, and different contexts of one anchor that it takes.
 SHARD_BYTES = 1_000_000
 ANCHOR_CONTEXTS = 1000
+#: Strings of one anchor are told apart by their distance from it in steps of so many bytes.
+GRID = 48
 _PLACE = np.uint64((1 << 31) - 1)
 
 
@@ -62,17 +64,17 @@ def sliding_least(x: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(raw: bytes, powers: Powers, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Anchor hash, first and last start of each run of strings with one anchor."""
+def anchors(raw: bytes, powers: Powers, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Anchor hash, first and last start of each run of strings with one anchor, and the anchor's place."""
     data = np.frombuffer(raw, np.uint8)
     if len(data) < length:
         empty = np.zeros(0, np.int64)
-        return empty.astype(np.uint64), empty, empty
+        return empty.astype(np.uint64), empty, empty, empty
     hashes = gram_hashes(data, gram, powers)
     keys = (mix(hashes) & ~_PLACE) | np.arange(len(hashes), dtype=np.uint64)
     at = (sliding_least(keys, length - gram + 1) & _PLACE).astype(np.int64)
     first = np.flatnonzero(np.diff(at, prepend=-1))
-    return hashes[at[first]], first, np.append(first[1:], len(at)) - 1
+    return hashes[at[first]], first, np.append(first[1:], len(at)) - 1, at[first]
 
 
 def suffix_order(text: np.ndarray, ends: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
@@ -182,7 +184,7 @@ def runs(starts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """doc_id, h, n, anchor, context (hash of its bytes), first, last."""
+    """doc_id, h, n, anchor, context (hash of its bytes), first, last, place (of the anchor)."""
 
     def make():
         powers, number = Powers(), xxhash.xxh3_64_intdigest
@@ -193,18 +195,18 @@ def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
                 raw = value.as_py() or b""
                 if len(raw) < length:
                     continue
-                found, first, last = anchors(raw, powers, length, gram)
+                found, first, last, place = anchors(raw, powers, length, gram)
                 view = memoryview(raw)
                 whole = [number(view[a : b + length]) for a, b in zip(first.tolist(), last.tolist(), strict=True)]
-                parts.append((found, np.array(whole, np.uint64), first, last))
+                parts.append((found, np.array(whole, np.uint64), first, last, place))
                 at.append(np.full(len(found), i))
             join = lambda k, kind: np.concatenate([p[k] for p in parts]).astype(kind) if parts else np.zeros(0, kind)
             rows = pa.array(np.concatenate(at) if at else np.zeros(0, np.int64))
-            return {c: batch.column(c).take(rows) for c in ("doc_id", "h", "n")} | {"anchor": join(0, np.uint64).view(np.int64), "context": join(1, np.uint64).view(np.int64), "first": join(2, np.int32), "last": join(3, np.int32)}
+            return {c: batch.column(c).take(rows) for c in ("doc_id", "h", "n")} | {"anchor": join(0, np.uint64).view(np.int64), "context": join(1, np.uint64).view(np.int64), "first": join(2, np.int32), "last": join(3, np.int32), "place": join(4, np.int32)}
 
         return kernel
 
-    return map_batches(docs, "doc_id bigint, h bigint, n bigint, anchor bigint, context bigint, first int, last int", make)
+    return map_batches(docs, "doc_id bigint, h bigint, n bigint, anchor bigint, context bigint, first int, last int, place int", make)
 
 
 def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, anchor_contexts: int = ANCHOR_CONTEXTS) -> DataFrame:
@@ -213,7 +215,7 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     found = materialise(anchor_table(docs, length, gram))
     twice = found.groupBy("anchor").agg(F.count("*").alias("places")).where("places > 1").select("anchor")
     met = materialise(found.join(twice, "anchor", "left_semi"))
-    contexts = met.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "h", "n", "first", "last")).alias("one"))
+    contexts = met.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "h", "n", "first", "last", "place")).alias("one"))
     different = contexts.groupBy("anchor").agg(F.count("*").alias("different"))
     contexts = materialise(contexts.join(different, "anchor"))
     whole = met.join(contexts.where("copies > 1").select("anchor", "context"), ["anchor", "context"], "left_semi").select("h", "n", F.col("first").alias("from"), (F.col("last") + length).alias("to"))
@@ -231,27 +233,53 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return spans.distinct().groupBy("h", "n").agg(F.collect_list(F.struct("from", "to")).alias("spans"))
 
 
-def shard_spans(table: pa.Table, length: int) -> pa.Table:
-    """Spans of the contexts that stand for one place; those of several are covered whole already."""
+def shard_spans(table: pa.Table, length: int, grid: int = GRID) -> pa.Table:
+    """Spans of the contexts that stand for one place; those of several are covered whole already.
+
+    A context falls into parts by the distance of its strings from the anchor, on a grid.  All strings of a part hold
+    its core, so a part whose core stands nowhere else has none to give; equal parts give all they have.
+    """
     table = table.combine_chunks()
-    contexts = table.column("piece").to_pylist()
-    starts = repeated_starts(contexts, length)
+    pieces, anchor = table.column("piece").to_pylist(), table.column("anchor").to_pylist()
+    first, place, copies = (table.column(c).to_pylist() for c in ("first", "place", "copies"))
+    cores: dict[tuple, list] = {}
+    for i, piece in enumerate(pieces):
+        high = place[i] - first[i]  # distance of the first string from the anchor; the last is nearer
+        low = high - (len(piece) - length)
+        for t in range(low // grid, high // grid + 1):
+            begin = high - min(high, t * grid + grid - 1)
+            stop = high - max(low, t * grid)
+            core = high - t * grid
+            key = (anchor[i], t, piece[core : core + length - grid + 1])
+            cores.setdefault(key, []).append((i, begin, stop))
+    parts: dict[tuple, list] = {}
+    for (name, t, _), own in cores.items():
+        if len(own) > 1 and any(copies[i] == 1 for i, _, _ in own):
+            for i, begin, stop in own:
+                parts.setdefault((name, t, begin - (place[i] - first[i]), pieces[i][begin : stop + length]), []).append((i, begin))
+    at, low_, high_ = [], [], []
+    contexts = [k[3] for k in parts]
+    starts = repeated_starts(contexts, length) if contexts else np.zeros(0, np.int64)
     ends = np.cumsum([len(c) + 1 for c in contexts])
-    begin = np.r_[0, ends[:-1]]
-    owner = np.searchsorted(ends, starts, side="right")
-    single = table.column("copies").to_numpy() == 1
-    first = table.column("first").to_numpy()
-    at, low, high = [], [], []
-    for i in np.unique(owner):
-        if single[i]:
-            own = starts[np.searchsorted(owner, i) : np.searchsorted(owner, i, side="right")]
-            a, b = runs(own - begin[i] + first[i], length)
+    cut = np.searchsorted(starts, np.r_[0, ends].astype(np.int64))
+    for k, own in enumerate(parts.values()):
+        whole = len(own) > 1
+        if not whole and (copies[own[0][0]] > 1 or cut[k] == cut[k + 1]):
+            continue
+        base = int(ends[k]) - len(contexts[k]) - 1
+        for i, begin in own:
+            if copies[i] > 1:
+                continue
+            if whole:
+                a, b = np.array([begin + first[i]]), np.array([begin + first[i] + len(contexts[k])])
+            else:
+                a, b = runs(starts[cut[k] : cut[k + 1]] - base + begin + first[i], length)
             at.append(np.full(len(a), i))
-            low.append(a)
-            high.append(b)
+            low_.append(a)
+            high_.append(b)
     rows = pa.array(np.concatenate(at) if at else np.zeros(0, np.int64))
     join = lambda x: pa.array(np.concatenate(x).astype(np.int32) if x else np.zeros(0, np.int32))
-    return pa.table({"h": table.column("h").take(rows), "n": table.column("n").take(rows), "from": join(low), "to": join(high)})
+    return pa.table({"h": table.column("h").take(rows), "n": table.column("n").take(rows), "from": join(low_), "to": join(high_)})
 
 
 def _docs(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -261,24 +289,24 @@ def _docs(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def _cut(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
     """The wanted contexts as bytes; each text brings its own, so a text travels once."""
-    by_text = wanted.groupBy("doc_id", "h", "n").agg(F.collect_list(F.struct("anchor", "copies", "different", "first", "last")).alias("wants"))
+    by_text = wanted.groupBy("doc_id", "h", "n").agg(F.collect_list(F.struct("anchor", "copies", "different", "first", "last", "place")).alias("wants"))
     same = docs["doc_id"].eqNullSafe(by_text["doc_id"]) & (docs["h"] == by_text["h"]) & (docs["n"] == by_text["n"])
     rows = docs.join(by_text, same).select(docs["h"], docs["n"], docs["text"], by_text["wants"])
 
     def make():
         def kernel(batch: pa.RecordBatch) -> dict:
-            out: dict = {k: [] for k in ("h", "n", "anchor", "copies", "different", "first", "piece")}
+            out: dict = {k: [] for k in ("h", "n", "anchor", "copies", "different", "first", "place", "piece")}
             for h, n, text, wants in zip(*(batch.column(c) for c in ("h", "n", "text", "wants")), strict=True):
                 raw = text.as_py()
                 for w in wants.as_py():
-                    row = (h.as_py(), n.as_py(), w["anchor"], w["copies"], w["different"], w["first"], raw[w["first"] : w["last"] + length])
+                    row = (h.as_py(), n.as_py(), w["anchor"], w["copies"], w["different"], w["first"], w["place"], raw[w["first"] : w["last"] + length])
                     for k, v in zip(out, row, strict=True):
                         out[k].append(v)
             return out
 
         return kernel
 
-    return map_batches(rows, "h bigint, n bigint, anchor bigint, copies bigint, different bigint, first int, piece binary", make)
+    return map_batches(rows, "h bigint, n bigint, anchor bigint, copies bigint, different bigint, first int, place int, piece binary", make)
 
 
 def _counted(pieces: DataFrame, length: int) -> DataFrame:
