@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -47,15 +50,33 @@ def ascii_lower(col: Column) -> Column:
     return F.translate(col, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
-def map_batches(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]]) -> DataFrame:
-    """Run a per-batch kernel; ``make`` builds it once per task and it returns one column list per schema field."""
+#: Name of the module-like store in which a worker process keeps what many tasks of one stage share.
+WORKER_STORE = "_grainmine_worker_store"
+
+
+def give_back() -> None:
+    """Hand freed memory back to the system: workers wait idle between stages while the JVM needs it."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not every C library has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def map_batches(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], keep_store: bool = False) -> DataFrame:
+    """Run a per-batch kernel; ``make`` builds it once per task and it returns one column list per schema field.
+
+    A kernel that does not use the worker's store empties it, so that no stage pays for an earlier one's.
+    """
     target = to_arrow_schema(_parse_datatype_string(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if not keep_store:
+            sys.modules.pop(WORKER_STORE, None)
         kernel = make()
         for batch in batches:
             for lo in range(0, batch.num_rows, 2048):
                 yield from _emit(kernel(batch.slice(lo, 2048)), target)
+        del kernel
+        give_back()
 
     return df.mapInArrow(run, schema)
 

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import map_batches, materialise
+from grainmine.llm.common import WORKER_STORE, map_batches, materialise
 
 WINDOW = 2048
 SHARD_WINDOWS = 512
@@ -91,7 +91,7 @@ class WordTokenizer(dict):
     @classmethod
     def of_worker(cls, path: str) -> WordTokenizer:
         """The one of this worker process, which serves many tasks."""
-        store = sys.modules.setdefault("_packing_tokenizers", types.ModuleType("_packing_tokenizers")).__dict__
+        store = sys.modules.setdefault(WORKER_STORE, types.ModuleType(WORKER_STORE)).__dict__
         if path not in store or len(store[path]) > CACHE_WORDS:
             store[path] = cls(path)
         return store[path]
@@ -113,13 +113,14 @@ def tokenise(df: DataFrame, path: str | None = None, id_col: str = "doc_id", tex
         return kernel
 
     rows = df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return map_batches(rows, "doc_id bigint, place bigint, ids binary", make)
+    return map_batches(rows, "doc_id bigint, place bigint, ids binary", make, keep_store=True)
 
 
 def token_frequencies(tokens: DataFrame) -> DataFrame:
     """(token, docs, n_ids of all documents as token -1, documents as -2); each task adds up its own documents first."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sys.modules.pop(WORKER_STORE, None)
         docs, ids_seen, rows = np.zeros(65536, np.int64), 0, 0
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
