@@ -87,7 +87,8 @@ def text_hash(text_col: str) -> Column:
 
 def recurring(rows: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
     """template, texts, sketches of those that recur; counts cover all rows, the rare ones leave first."""
-    often = rows.groupBy("template").agg(F.count("*").alias("places")).where(F.col("places") >= min_texts).select("template")
+    # a table of its own, so that the join stands alone in its stage and a hot template's rows can be split
+    often = materialise(rows.groupBy("template").agg(F.count("*").alias("places")).where(F.col("places") >= min_texts).select("template"))
     texts = rows.join(often, "template", "left_semi").select("template", "h", "n", "sketch").distinct()
     by_sketch = texts.groupBy("template", "sketch").agg(F.count("*").alias("texts"))
     counted = by_sketch.groupBy("template").agg(F.sum("texts").alias("texts"), F.count("*").alias("sketches"))
@@ -97,7 +98,7 @@ def recurring(rows: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
 def dropped_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TEXTS) -> DataFrame:
     """h, n and the sorted numbers of the lines that go, for each text that has any."""
     rows = materialise(line_templates(df, text_col))
-    gone = rows.join(recurring(rows, min_texts), "template", "left_semi")
+    gone = rows.join(materialise(recurring(rows, min_texts)), "template", "left_semi")
     return gone.groupBy("h", "n").agg(F.array_sort(F.collect_set("line")).alias("gone"))
 
 
