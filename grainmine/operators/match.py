@@ -91,6 +91,13 @@ def witnesses(events: DataFrame, slot: str, grans: list[str], types: DataFrame |
     return rows.join(F.broadcast(types.select(slot).distinct()), slot, "left_semi") if types is not None else rows
 
 
+def _reads_one_tick(plan: Plan, slot: str, into: Mapping[str, frozenset], key: tuple[str | None, Bound]) -> bool:
+    """Whether one bound from one slot decides a slot: other bounds follow from it, and no other event than that slot's could be meant twice."""
+    source, bound = key
+    own = set(into) == {source} and set(into[source]) == {bound} and (plan.skeleton.root, slot) not in plan.skeleton.arcs
+    return own and any(b.lo > 0 for b in plan.window[slot]) and all(a == source for a, s in plan.distinct if s == slot)
+
+
 def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, allowed: Mapping[str, tuple] | None = None, candidates: DataFrame | None = None, rules: tuple[TypeRule, ...] = (), keep_events: bool = False) -> DataFrame:
     """(anchor, one column a free slot): the distinct typings that each anchor's matches have.
 
@@ -103,8 +110,8 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
     root_grans = sorted({b.gran for v in plan.window.values() for b in v})
     state = anchors.select("seq_id", "bucket", F.col("event_id").alias("anchor"), F.col("ts").alias("anchor_ts"), *(F.col(tick_key(g)).alias(f"anchor_{tick_key(g)}") for g in root_grans))
     fixed = ["seq_id", "bucket", "anchor", "anchor_ts", *(f"anchor_{tick_key(g)}" for g in root_grans)]
-    kept: dict[str, list[str]] = {}
     placed: list[str] = []
+    earliest: str | None = ""  # the slot that the rows hold the earliest event of, if any
     for n, slot in enumerate(order[1:]):
         into = {a: v for (a, b), v in skeleton.arcs.items() if b == slot and a != root}
         later = order[n + 2 :]
@@ -128,7 +135,17 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
             if other in placed:
                 on &= (F.col(other) == F.col(slot)) == F.lit(r.same)
         key = key_bound(plan.window[slot], into)
-        if key:
+        if not later and not keep_events and key and key[0] == earliest and _reads_one_tick(plan, slot, into, key):
+            # the last slot reads one tick and the order: of each type the latest event of a tick stands for all
+            source, bound = key
+            side = offered(side, tick(bound.gran), bound).groupBy("seq_id", "meet", slot).agg(F.max(F.struct(slot_column(slot, "ts"), slot_column(slot, "id"))).alias("latest")).select("seq_id", "meet", slot, "latest.*")
+            other = (F.col(source) != F.col(slot)) | (F.col(slot_column(source, "id")) != at["id"])
+            state = state.withColumn("meet", F.col(slot_column(source, tick_key(bound.gran)))).join(side, ["seq_id", "meet"]).where((at["ts"] >= F.col(slot_column(source, "ts"))) & other).drop("meet")
+            for r in rules:
+                partner = r.b if r.a == slot else r.a if r.b == slot else None
+                if partner in placed:
+                    state = state.where((F.col(partner) == F.col(slot)) == F.lit(r.same))
+        elif key:
             source, bound = key
             held = f"anchor_{tick_key(bound.gran)}" if source is None else slot_column(source, tick_key(bound.gran))
             state = state.withColumn("meet", F.col(held)).join(offered(side, tick(bound.gran), bound), ["seq_id", "meet"]).where(on).drop("meet")
@@ -139,9 +156,7 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
         if candidates is not None and n and all(s in candidates.columns for s in placed):
             state = state.join(F.broadcast(candidates.select(*placed).distinct()), placed, "left_semi")
         if keep_events:
-            kept = {s: [*(slot_column(s, k) for k in ("ts", "id")), *(c for c in state.columns if c.startswith(f"{s}_k_"))] for s in placed}
             continue
-        kept[slot] = [slot_column(slot, tick_key(g)) for g in out_grans]
         open_slots = {}
         for s in placed:
             arcs = [t for t in later if (s, t) in skeleton.arcs]
@@ -154,9 +169,11 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
             state = state.select("anchor", *placed).distinct()
         elif len(open_slots) == 1 and next(iter(open_slots.values()))[1]:
             s = next(iter(open_slots))
+            earliest = s
             first = F.min(F.struct(slot_column(s, "ts"), slot_column(s, "id"))).alias("first_event")
             state = state.groupBy(*fixed, *placed, *ticks).agg(first).select(*fixed, *placed, *ticks, "first_event.*")
         else:
+            earliest = ""
             own = [slot_column(s, k) for s in open_slots for k in ("ts", "id")]
             state = state.select(*fixed, *placed, *ticks, *own).distinct()
     if keep_events:

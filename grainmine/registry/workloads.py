@@ -242,6 +242,28 @@ def sweep_candidates(spark, sf_dir):
     return spark.createDataFrame(rows, "part bigint, n_candidates bigint, n_frequent bigint")
 
 
+@query("fit_candidates_growth")
+def fit_candidates_growth(spark, sf_dir):
+    """Quadratic fit of the candidates left against the size of the alphabet, and the naive count at its end."""
+    points = [(float(r["n_types"]), float(r["n_candidates"])) for r in sweep_types(spark, sf_dir).collect()]
+    fit = measures.polynomial_fit(points) if len(points) > 2 else [0.0, 0.0, 0.0]
+    return spark.createDataFrame([(*map(float, fit[-3:]), int(max((x for x, _ in points), default=0)) ** 2)], "square double, slope double, intercept double, n_naive bigint")
+
+
+@query("fit_candidates_time")
+def fit_candidates_time(spark, sf_dir):
+    """Line through the automata's seconds over 1/4 ... 4/4 of a candidate list, and the time that all typings would take."""
+    events = materialise(user_events(spark, sf_dir))
+    types = events.select("etype").distinct()
+    task = task_of(DAY_WEEKS, "1/20")
+    cands = materialise(gen_candidates(DAY_WEEKS.free, {}, False, types, task))
+    runs = baselines.run_parts(events, task, CAL, cands, 4, "nfa")
+    points = spark.createDataFrame([(float(n), s) for n, _, s in runs], "n_candidates double, seconds double")
+    rate = runs[-1][0] / max(runs[-1][2], 1e-9)
+    naive = measures.extrapolated_seconds(baselines.naive_candidates(task_of(RISE_REPORT), types.count()), rate)
+    return measures.linear_fit(points, "n_candidates", "seconds").withColumn("naive_seconds", F.lit(naive))
+
+
 @query("accuracy_against_naive", "SELECT CAST(1 AS DOUBLE) AS precision, CAST(1 AS DOUBLE) AS recall")
 def accuracy_against_naive(spark, sf_dir):
     events = materialise(user_events(spark, sf_dir))
