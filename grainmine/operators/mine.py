@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Iterable
 from dataclasses import dataclass, field
+from datetime import datetime
 from fractions import Fraction
 from math import prod
 
@@ -151,6 +152,13 @@ def plan_stages(net: DerivedNetwork, max_k: int | None = None) -> list[tuple[str
     return [c for c in chains if len(c) < top]
 
 
+def check_range(cal: Calendar, grans: list[str], first: datetime, last: datetime, horizon: int) -> None:
+    """Tables of days must reach beyond the events by the horizon, or ticks would silently be missing."""
+    seconds = lambda t: int((t - datetime(1970, 1, 1)).total_seconds())
+    if any(cal[g].by_day is not None for g in grans) and (seconds(first) < cal.lo or seconds(last) + horizon > cal.hi):
+        raise ValueError(f"events run from {first} to {last}; the calendar holds {cal.start} to {cal.end} and the pattern reaches {horizon} seconds further")
+
+
 def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int] = ALL_STEPS, max_k: int | None = None, combos: bool = True, typed_witness: bool = False, thin_mode: str = "any", censor_tail: bool = False, fused_pass: bool = True) -> tuple[DataFrame | None, Report]:
     """Solutions (one column a free slot, n_match) and the report; None for an inconsistent task, which reads no event.
 
@@ -168,8 +176,10 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
     ready = with_ticks(events, cal, whole.grans())
     if fused_pass:
         ready = materialise(ready)
-    first = ready.agg(F.count("*").alias("n"), F.count(F.when(F.col("etype") == F.lit(task.root_type), 1)).alias("roots"), F.max("ts").alias("last")).first()
+    first = ready.agg(F.count("*").alias("n"), F.count(F.when(F.col("etype") == F.lit(task.root_type), 1)).alias("roots"), F.min("ts").alias("first"), F.max("ts").alias("last")).first()
     report.n_events, report.n_anchor = first["n"], first["roots"]
+    if first["n"]:
+        check_range(cal, whole.grans(), first["first"], first["last"], net.horizon())
     kept = thin_events(ready, task.skeleton, thin_mode, 2 in steps)
     anchors = anchors_of(kept, task.root_type, width)
     if censor_tail:

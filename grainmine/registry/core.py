@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from grainmine.functions import calendar as C
 from grainmine.functions.calendar import Calendar, Granularity, with_ticks
+from grainmine.functions.udaf import occurs
 from grainmine.functions.sql import register_match_events, register_tick_functions
 from grainmine.operators import nfa
 from grainmine.operators.match import Plan, anchors_of, frequencies, match_types, prepare, supports, width_of
@@ -273,6 +274,12 @@ def nfa_occurs(spark, sf_dir):
     return nfa.occurs(with_ticks(user_events(spark, sf_dir), CAL, TWO_BDAYS.grans()), TWO_BDAYS, {"X0": "signup", "X1": "purchase"})
 
 
+@query("udaf_occurs", ORACLE["nfa_occurs"])
+def udaf_occurs(spark, sf_dir):
+    ready = with_ticks(user_events(spark, sf_dir), CAL, TWO_BDAYS.grans())
+    return ready.groupBy("seq_id").agg(occurs(TWO_BDAYS, {"X0": "signup", "X1": "purchase"}).alias("occurs"))
+
+
 def nfa_counts(spark, events: DataFrame, task: MiningTask, typings: list[dict]) -> DataFrame:
     slots = list(task.skeleton.free)
     cands = spark.createDataFrame([tuple(t[s] for s in slots) for t in typings], ", ".join(f"{s} string" for s in slots))

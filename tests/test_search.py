@@ -3,7 +3,7 @@ from fractions import Fraction
 
 import pytest
 
-from grainmine.functions.calendar import with_ticks
+from grainmine.functions.calendar import Calendar, with_ticks
 from grainmine.operators import baselines, extensions, measures, nfa
 from grainmine.operators.match import Plan, anchors_of, match_types, prepare, supports, width_of
 from grainmine.operators.mine import adjusted_threshold, evaluate, mine, plan_stages
@@ -92,6 +92,14 @@ def test_edges(spark):
     assert rows_of(mine(events.limit(0), MiningTask(day, "A", "0"), CAL)[0]) == set()
 
 
+def test_calendar_must_outreach_the_events(spark, sf):
+    from datetime import date
+
+    short = Calendar(date(2024, 1, 1), date(2024, 1, 31))
+    with pytest.raises(ValueError, match="calendar holds"):
+        mine(user_events(spark, sf), MiningTask(TWO_BDAYS, "signup", "0"), short)
+
+
 def test_buckets_and_partitions_do_not_matter(spark, sf):
     net = propagate(RISE_REPORT, CAL)
     plan = Plan.of(RISE_REPORT, net)
