@@ -185,7 +185,10 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     named = entries.join(classes, entries["entry"] == classes["node"], "left").join(linked, "entry", "left")
     named = named.select("key", F.coalesce("label", "entry").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), "own_id")
     least = named.groupBy("class").agg(F.min("own_id").alias("class_id"))
-    return signed.select("doc_id", "text_hash", "key").join(named.join(least, "class").select("key", "class_id", "n_links"), "key")
+    # written first: the join with the rows then stands alone, and a set of very many copies can be split
+    result = materialise(named.join(least, "class").select("key", "class_id", "n_links"))
+    discard(checked, entries)
+    return signed.select("doc_id", "text_hash", "key").join(result, "key")
 
 
 def _sets(df: DataFrame, signed: DataFrame, members: DataFrame, id_col: str, text_col: str) -> DataFrame:
