@@ -213,7 +213,8 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """h, n (hash and bytes of a text) and spans: (from, to) that repeated strings cover, not merged."""
     docs = _docs(df, id_col, text_col)
     found = materialise(anchor_table(docs, length, gram))
-    twice = found.groupBy("anchor").agg(F.count("*").alias("places")).where("places > 1").select("anchor")
+    # a table of its own, so that the join below stands alone in its stage and a hot anchor's rows can be split
+    twice = materialise(found.groupBy("anchor").agg(F.count("*").alias("places")).where("places > 1").select("anchor"))
     met = materialise(found.join(twice, "anchor", "left_semi"))
     contexts = met.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "h", "n", "first", "last", "place")).alias("one"))
     different = contexts.groupBy("anchor").agg(F.count("*").alias("different"))
@@ -346,7 +347,8 @@ def merged(spans: list[dict]) -> tuple[np.ndarray, np.ndarray]:
 def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, with_text: bool = False, **options) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256; ``with_text`` adds the bytes that stay and the removed spans."""
     docs = _docs(df, id_col, text_col)
-    spans = repeated_spans(df, id_col, text_col, length, **options)
+    # written first: the join with the texts then stands alone, and a text of very many copies can be split
+    spans = materialise(repeated_spans(df, id_col, text_col, length, **options))
     rows = docs.join(spans, (docs["h"] == spans["h"]) & (docs["n"] == spans["n"]), "left").select(docs["doc_id"], docs["text"], spans["spans"])
     span = "array<struct<from:int,to:int>>"
     schema = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + (f", kept binary, removed {span}" if with_text else "")
