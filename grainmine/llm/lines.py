@@ -104,7 +104,9 @@ def dropped_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TE
 
 def drop_recurring_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TEXTS) -> DataFrame:
     """``df`` with the lines dropped from its text, and ld_lines and ld_dropped beside it."""
-    gone = dropped_lines(df, text_col, min_texts).select(F.col("h").alias("ld_h"), F.col("n").alias("ld_n"), F.col("gone").alias("ld_gone"))
+    # written first: the join with the texts then stands alone, and a text of very many copies can be split
+    # (a merge join at every size: the table grows with the corpus, so a broadcast would only suit small ones)
+    gone = materialise(dropped_lines(df, text_col, min_texts)).select(F.col("h").alias("ld_h"), F.col("n").alias("ld_n"), F.col("gone").alias("ld_gone")).hint("merge")
     text = F.col(f"`{text_col}`").cast("string")
     rows = df.withColumn("ld_text", F.xxhash64(text)).withColumn("ld_length", F.length(text).cast("bigint"))
     rows = rows.join(gone, (F.col("ld_text") == F.col("ld_h")) & (F.col("ld_length") == F.col("ld_n")), "left")
