@@ -141,7 +141,7 @@ def top_patterns(spark, sf_dir):
     """The ten most frequent combinations (a top-k report), ties by name."""
     found, _ = brand_search(spark, sf_dir, PANEL_CONF)
     top = found.orderBy(F.desc("n_match"), "X1", "X2", "X3").limit(10)
-    return top.select(F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("n_match"), "X1", "X2", "X3")).alias("rank"), "X1", "X2", "X3", "n_match")
+    return top.select(F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("n_match"), "X1", "X2", "X3")).cast("bigint").alias("rank"), "X1", "X2", "X3", "n_match")
 
 
 def stages_sql() -> str:
@@ -175,7 +175,7 @@ def stages_sql() -> str:
         parts.append(f"c{n} AS ({cand})")
         parts.append(f"f{n} AS (SELECT s.* FROM ({sup}) s SEMI JOIN c{n} USING ({', '.join(own)}) WHERE s.n_match * 5 > 2 * {PANEL_ANCHORS})")
         frequent[own] = n
-        reports.append(f"SELECT {n} AS stage, (SELECT count(*) FROM c{n}) AS n_candidates, (SELECT count(*) FROM f{n}) AS n_frequent")
+        reports.append(f"SELECT CAST({n} AS BIGINT) AS stage, (SELECT count(*) FROM c{n}) AS n_candidates, (SELECT count(*) FROM f{n}) AS n_frequent")
     return f"WITH {PANEL_SUPPORTS}, {', '.join(parts)} {' UNION ALL '.join(reports)}"
 
 
