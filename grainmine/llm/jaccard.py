@@ -166,7 +166,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     signed = materialise(signatures(df, id_col, text_col))
     own_id = F.coalesce(F.min("doc_id"), -F.pmod(F.min(F.xxhash64("key")), F.lit(1 << 62)) - 1)
     # an entry's number is 64 bits of its set's 128-bit key
-    entries = materialise(signed.groupBy("key").agg(own_id.alias("own_id"), F.count("*").alias("copies"), F.any_value("signature").alias("signature")).withColumn("entry", F.xxhash64("key")))
+    entries = materialise(signed.groupBy("key").agg(own_id.alias("own_id"), F.min("doc_id").alias("one_id"), F.count("*").alias("copies"), F.any_value("signature").alias("signature")).withColumn("entry", F.xxhash64("key")))
     worded = entries.where(F.length("signature") > 0)
     short = materialise(meetings(buckets(worded, (depth,), trees)))
     met = short.select(F.col("a").alias("entry")).union(short.select(F.col("b").alias("entry"))).distinct()
@@ -174,8 +174,8 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     near = connected_components(agreeing(short.union(deeper).distinct(), worded, share - SLACK))
     discard(short)
     near = near.join(near.groupBy("label").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "label")
-    members = materialise(near.join(entries.select("entry", "key", "copies"), near["node"] == entries["entry"]).select("label", "entry", "copies", "blocks", "key", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int").alias("block")))
-    sets = _sets(df, signed, members, id_col, text_col)
+    members = materialise(near.join(entries.select("entry", "key", "copies", "one_id"), near["node"] == entries["entry"]).select("label", "entry", "copies", "blocks", "key", "one_id", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int").alias("block")))
+    sets = _sets(df, members, id_col, text_col)
     pairs = sets.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pairs = pairs.select("label", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "entry", "copies", "shingles")
     checked = materialise(pairs.groupBy("label", "i", "j").applyInArrow(lambda key, table: verify(key, table, threshold), "entry bigint, links bigint, root bigint"))
@@ -191,7 +191,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     return signed.select("doc_id", "text_hash", "key").join(result, "key")
 
 
-def _sets(df: DataFrame, signed: DataFrame, members: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def _sets(df: DataFrame, members: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """The members with their shingles, made again from one text of each."""
 
     def make():
@@ -203,11 +203,11 @@ def _sets(df: DataFrame, signed: DataFrame, members: DataFrame, id_col: str, tex
 
         return kernel
 
-    ids = members.join(signed, "key").groupBy("key").agg(F.min("doc_id").alias("doc_id")).select("doc_id")
+    ids = members.select(F.col("one_id").alias("doc_id")).distinct()
     rows = df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
-    texts = rows.join(ids.distinct(), rows["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi")
+    texts = rows.join(ids, rows["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi")
     made = map_batches(texts.select("text"), "key binary, shingles binary", make).dropDuplicates(["key"])
-    return members.join(made, "key")
+    return members.drop("one_id").join(made, "key")
 
 
 def keep_one(df: DataFrame) -> DataFrame:
