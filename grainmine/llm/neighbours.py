@@ -68,7 +68,9 @@ def labels(x: np.ndarray, mean: np.ndarray, trees: int) -> np.ndarray:
 
 def search(df: DataFrame, is_query: Column, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", trees: int = TREES, levels=LEVELS, recall: float = RECALL, block: int = BLOCK) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest by cosine, in double precision, of every row that ``is_query``."""
-    rows = df.select(F.col(id_col).cast("bigint").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("vector"), F.coalesce(is_query, F.lit(False)).alias("asks")).where(F.col("vec_id").isNotNull() & usable(F.col("vector")))
+    # single precision travels as it is; every product is taken in double
+    kind = "array<float>" if dict(df.dtypes)[vector_col] == "array<float>" else "array<double>"
+    rows = df.select(F.col(id_col).cast("bigint").alias("vec_id"), F.col(vector_col).cast(kind).alias("vector"), F.coalesce(is_query, F.lit(False)).alias("asks")).where(F.col("vec_id").isNotNull() & usable(F.col("vector")))
     spark = df.sparkSession
     size = rows.groupBy(F.size("vector").alias("dims")).count().orderBy(F.desc("count"), "dims").first()
     result = "query_id bigint, rank int, vec_id bigint, score double"
@@ -88,7 +90,7 @@ def search(df: DataFrame, is_query: Column, k: int = 5, id_col: str = "vec_id",
 
         return kernel
 
-    index = materialise(map_batches(distinct, "entry bigint, vector array<double>, ids array<bigint>, labels array<bigint>", make))
+    index = materialise(map_batches(distinct, f"entry bigint, vector {kind}, ids array<bigint>, labels array<bigint>", make))
     asked = materialise(rows.where("asks").select(F.col("vec_id").alias("query_id"), "vector").join(index.select("entry", "vector"), "vector").select("query_id", "entry"))
     pending, finished = asked.select("entry").distinct(), None
     for depth in levels:
@@ -106,13 +108,13 @@ def one_level(index: DataFrame, pending: DataFrame, depth: int, dims: int, k: in
     """entry, near (k + 1 best, best first), certain: the pending queries against all entries that share a prefix of this length in some tree."""
     used = trees if depth else 1
     prefixes = F.transform(F.slice("labels", 1, used), lambda x: F.shiftright(x, BITS - depth)) if depth else F.array(F.lit(0).cast("bigint"))
-    dealt = lambda df: df.select("*", F.posexplode(prefixes).alias("tree", "prefix"))
-    queries = dealt(index.join(pending, "entry", "left_semi")).select("tree", "prefix", "entry", "vector", "labels")
-    wanted = queries.select("tree", "prefix").distinct()
-    members = dealt(index).join(wanted, ["tree", "prefix"], "left_semi")
-    sizes = members.groupBy("tree", "prefix").agg(F.count("*").alias("n_members")).withColumn("blocks", F.ceil(F.col("n_members") / block).cast("int"))
-    members = members.join(sizes, ["tree", "prefix"]).withColumn("block", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int"))
-    queries = queries.join(sizes, ["tree", "prefix"]).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    # prefixes meet without their vectors; those that some query wants take them along afterwards
+    places = index.select("entry", F.posexplode(prefixes).alias("tree", "prefix"))
+    asked = places.join(pending, "entry", "left_semi")
+    members = places.join(asked.select("tree", "prefix").distinct(), ["tree", "prefix"], "left_semi") if depth else places
+    sizes = members.groupBy("tree", "prefix").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+    members = members.join(sizes, ["tree", "prefix"]).withColumn("block", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int")).join(index.select("entry", "vector", "ids"), "entry")
+    queries = asked.join(sizes, ["tree", "prefix"]).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).join(index.select("entry", "vector"), "entry")
 
     def kernel(key: tuple, asked: pa.Table, held: pa.Table) -> pa.Table:
         out: dict = {"entry": [], "near": []}
