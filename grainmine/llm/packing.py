@@ -1,8 +1,10 @@
 """Lexical retrieval packing: a sharded BM25 inverted index fills each seed document's window with its unused neighbours.
 
 Documents are tokenised once and kept in the shared folder as packed ids.  Document frequencies of all tokens are
-counted over all documents (bounded by the vocabulary) and sent to the shards; a shard holds about
-``SHARD_WINDOWS`` windows of tokens, indexes its documents and packs them.  Whole windows of long documents
+counted over all documents (bounded by the vocabulary) and sent to the shards.  Every document is routed by a few
+of its terms, drawn alike in all documents with odds that follow their BM25 weight; so lexical neighbours from
+anywhere in the corpus stand side by side in one order, which is cut into shards of about ``SHARD_WINDOWS`` windows
+of tokens.  A shard indexes its documents and packs them.  Whole windows of long documents
 stand alone; the tails are packed: a seed, then its best unused neighbours that fit, then as much of the best one
 left as fills the window.  What remains of a shard at the end is cut to lengths that are powers of two, which need
 no padding.
@@ -33,6 +35,9 @@ WINDOW = 2048
 SHARD_WINDOWS = 512
 CLOSING_ID = 1
 K1, B = 1.2, 0.75
+#: Terms that a document's place in the order is made of, and documents a shard whose places set the cuts.
+PATH = 3
+CUT_DOCS = 64
 #: Words held by a worker's cache before it starts anew: bounds its memory, not the result.
 CACHE_WORDS = 800_000
 #: Texts with anything beyond Latin letters, or with what may spell a special token, go through the whole tokenizer.
@@ -137,19 +142,65 @@ def token_frequencies(tokens: DataFrame) -> DataFrame:
     return tokens.select("ids").mapInArrow(run, "token bigint, docs bigint").groupBy("token").agg(F.sum("docs").alias("docs"))
 
 
+def bm25(n: np.ndarray, length: np.ndarray | int, mean_length: float) -> np.ndarray:
+    """What a match adds to the score of a document that holds the term n times, but for the term's idf."""
+    return n * (K1 + 1) / (n + K1 * (1 - B + B * length / mean_length))
+
+
+def terms_of(texts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, term, count) of the distinct terms of at most 65,536 texts, in order."""
+    sizes = [len(t) for t in texts]
+    keys = np.sort(np.concatenate(texts) | np.repeat(np.arange(len(texts), dtype=np.uint32) << np.uint32(16), sizes))
+    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+    return (keys[first] >> 16).astype(np.int64), (keys[first] & 0xFFFF).astype(np.int64), np.diff(np.r_[first, len(keys)])
+
+
+def places(docs: list[np.ndarray], salt: np.ndarray, idf: np.ndarray, seen: np.ndarray, mean_length: float) -> np.ndarray:
+    """Places of documents in one order: the first terms of a race that heavier terms win more often, and a hash for ties.
+
+    A term's luck is the same in every document, so two documents begin with one term about as often as their weights agree.
+    """
+    useful = (idf > 0) & (seen > 1)  # a term of one document alone meets no other
+    luck = -np.log(np.random.default_rng(7).random(len(idf))) / np.where(useful, idf, 1)
+    out = np.zeros(len(docs), np.int64)
+    for lo in range(0, len(docs), 256):
+        texts = docs[lo : lo + 256]
+        owner, term, n = terms_of(texts)
+        lengths = np.array([len(t) for t in texts])
+        time = np.where(useful[term], luck[term] / bm25(n, lengths[owner], mean_length), np.inf)
+        begin = np.searchsorted(owner, np.arange(len(texts)))  # no text is empty: each holds its closing id
+        for _ in range(PATH):
+            least = np.minimum.reduceat(time, begin)
+            at = np.flatnonzero((time == least[owner]) & (time < np.inf))
+            at = at[np.r_[True, owner[at][1:] != owner[at][:-1]]] if len(at) else at
+            out[lo : lo + 256] <<= 16
+            out[lo + owner[at]] |= term[at]
+            time[at] = np.inf
+    return out << 15 | (salt & 0x7FFF)
+
+
+def cuts(at: np.ndarray, sizes: np.ndarray, shards: int) -> np.ndarray:
+    """The places that part documents of about equal total size."""
+    order = np.argsort(at, kind="stable")
+    held = np.cumsum(sizes[order])
+    return at[order][np.searchsorted(held, held[-1] * np.arange(1, shards) / shards)] if len(held) else at
+
+
 class Index:
     """BM25 postings of one shard: by term, the documents that hold it and what a match adds to their score."""
 
     def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean_length: float) -> None:
         self.terms, owners, terms, weights = [], [], [], []
-        for i, ids in enumerate(docs):
-            t, n = np.unique(ids, return_counts=True)
+        for lo in range(0, len(docs), 256):
+            texts = docs[lo : lo + 256]
+            owner, t, n = terms_of(texts)
             useful = idf[t] > 0  # a term of half of all documents or more adds nothing
-            t, n = t[useful], n[useful].astype(np.float64)
-            self.terms.append(t)
-            owners.append(np.full(len(t), i))
+            owner, t, n = owner[useful], t[useful], n[useful].astype(np.float64)
+            self.terms += np.split(t, np.searchsorted(owner, np.arange(1, len(texts))))
+            lengths = np.array([len(ids) for ids in texts])
+            owners.append(owner + lo)
             terms.append(t)
-            weights.append(idf[t] * n * (K1 + 1) / (n + K1 * (1 - B + B * len(ids) / mean_length)))
+            weights.append(idf[t] * bm25(n, lengths[owner], mean_length))
         self.n = len(docs)
         term = np.concatenate(terms) if terms else np.zeros(0, np.int64)
         order = np.argsort(term, kind="stable")
@@ -224,6 +275,27 @@ def pack_shard(lengths: list[int], ranked: Callable[[int], np.ndarray], window:
         yield row
 
 
+def deal(tokens: DataFrame, shards: int, n_docs: int, idf: np.ndarray, seen: np.ndarray, mean_length: float) -> DataFrame:
+    """``tokens`` with the shard that each document is routed to; lexical neighbours share one."""
+    if shards == 1:
+        return tokens.withColumn("shard", F.lit(0).cast("bigint"))
+
+    def routed(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        docs = [np.frombuffer(v.as_py(), "<u2") for v in batch.column("ids")]
+        return places(docs, np.asarray(batch.column("salt")), idf, seen, mean_length), np.array([len(d) for d in docs])
+
+    salted = tokens.withColumn("salt", F.xxhash64("doc_id", "place"))
+    # a sample says where to cut (CUT_DOCS rows a shard reach the driver); the routing itself reads every document
+    drawn = F.pmod("salt", F.lit(1 << 20)) < F.lit(-(-(CUT_DOCS * shards << 20) // n_docs))
+    sample = map_batches(salted.where(drawn).select("ids", "salt"), "at bigint, size bigint", lambda: lambda b: dict(zip(("at", "size"), routed(b), strict=True))).toPandas()
+    ends = cuts(sample["at"].to_numpy(), sample["size"].to_numpy(), shards)
+
+    def make():
+        return lambda b: {n: b.column(n) for n in ("doc_id", "place", "ids")} | {"shard": np.searchsorted(ends, routed(b)[0])}
+
+    return map_batches(salted, "doc_id bigint, place bigint, ids binary, shard bigint", make)
+
+
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 
 
@@ -257,5 +329,4 @@ def pack_documents(df: DataFrame, path: str | None = None, window: int = WINDOW,
         kinds = {"bigint": pa.int64(), "binary": pa.binary()}
         return pa.table({f: pa.array(c, kinds[t]) for (f, t), c in zip(fields, zip(*rows, strict=True), strict=True)})
 
-    dealt = tokens.withColumn("shard", F.pmod(F.xxhash64("doc_id", "place"), F.lit(shards)))
-    return dealt.groupBy("shard").applyInArrow(pack, schema)
+    return deal(tokens, shards, n_docs, idf, seen, mean_length).groupBy("shard").applyInArrow(pack, schema)

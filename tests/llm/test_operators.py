@@ -474,6 +474,18 @@ def test_neighbours_fill_a_seed_first():
     assert sum(sizes) == 50 and all(s & (s - 1) == 0 for s in sizes) and sizes.count(16) == 3
 
 
+def test_neighbours_from_anywhere_share_a_window(spark):
+    """Forty subjects of twelve texts each over some eighty shards: most of a window is of its seed's subject."""
+    rng = random.Random(8)
+    words = [prose(3000 + i, 1) + prose(4000 + i, 1) for i in range(1200)]
+    rows = [(12 * i + j, " ".join(rng.choice(words[30 * i : 30 * i + 30]) for _ in range(40)), "a") for i in range(40) for j in range(12)]
+    sequences = defaultdict(list)
+    for r in packing.pack_documents(table(spark, rows).repartition(4), window=512, shard_windows=2).collect():
+        sequences[r["sequence_id"]].append((r["offset"], r["doc_id"] // 12))
+    pieces = [(sorted(s)[0][1], subject) for s in sequences.values() for _, subject in sorted(s)[1:]]
+    assert sum(a == b for a, b in pieces) > 0.4 * len(pieces)  # a blind deal: under 0.03
+
+
 # -- 9: audio -------------------------------------------------------------------------------------------------------------------
 
 
