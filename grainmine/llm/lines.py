@@ -3,10 +3,9 @@
 The tree has a fixed depth: token count, then the leading tokens, then the constant part.  Tokens that hold digits,
 addresses or links are variable at once.  Other variable fields are found at the leaf: a line is offered under its
 whole masked form and, if enough tokens are left, under its even and its odd places alone, so that a template may
-vary in the other half.  A template recurs when it stands in at least ``MIN_TEXTS`` different texts that are not
-copies of one another: texts are counted by their sketch (the least line hash but the template's own), of which there
-must be as many as ``MIN_TEXTS`` and at least half as many as texts.  So boilerplate goes, while the lines of a
-copied document stay (copies are the business of the near-duplicate operator).
+vary in the other half.  A template recurs when it stands in at least ``MIN_TEXTS`` different texts, whatever else
+they hold.  So boilerplate goes, also where a passage of it has several lines or a text nothing else.  Exact copies
+are one text: their lines stay for the near-duplicate operator; near copies are different texts.
 
 Defined results: a null text has no lines and stays null; blank lines are never templates and stay; a text whose lines
 all go becomes empty; repeated rows count as one text; extra columns ride along; an empty table gives no rows.
@@ -53,32 +52,26 @@ def templates(tokens: list[str], leading: int = LEADING, min_constant: int = MIN
 
 
 def line_templates(df: DataFrame, text_col: str = "text") -> DataFrame:
-    """h and n (hash and length of the text), line, template (hash) and sketch, for every template of every line."""
+    """h and n (hash and length of the text), line and template (hash), for every template of every line."""
 
     def make():
         number = xxhash.xxh3_64_intdigest
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            out: dict = {k: [] for k in ("at", "line", "template", "sketch")}
+            out: dict = {k: [] for k in ("at", "line", "template")}
             for i, value in enumerate(batch.column("text")):
-                rows = [(k, templates(masked(x))) for k, x in enumerate((value.as_py() or "").split("\n"))]
-                rows = [(k, [number(t) for t in found]) for k, found in rows if found]
-                whole = sorted({found[0] for _, found in rows})[:2]
-                for k, found in rows:
-                    # the least line but this one stands for the text
-                    other = whole[0] if found[0] != whole[0] else whole[1] if len(whole) > 1 else 0
+                for k, x in enumerate((value.as_py() or "").split("\n")):
+                    found = [number(t) for t in templates(masked(x))]
                     out["at"] += [i] * len(found)
                     out["line"] += [k] * len(found)
                     out["template"] += found
-                    out["sketch"] += [other] * len(found)
             at = np.array(out["at"], np.int64)
-            signed = lambda x: np.array(x, np.uint64).view(np.int64)
-            return {"h": batch.column("h").take(pa.array(at)), "n": batch.column("n").take(pa.array(at)), "line": out["line"], "template": signed(out["template"]), "sketch": signed(out["sketch"])}
+            return {"h": batch.column("h").take(pa.array(at)), "n": batch.column("n").take(pa.array(at)), "line": out["line"], "template": np.array(out["template"], np.uint64).view(np.int64)}
 
         return kernel
 
     rows = df.select(F.col(text_col).cast("string").alias("text"), text_hash(text_col), F.length(text_col).cast("bigint").alias("n")).where(F.col("text").isNotNull())
-    return map_batches(rows, "h bigint, n bigint, line int, template bigint, sketch bigint", make)
+    return map_batches(rows, "h bigint, n bigint, line int, template bigint", make)
 
 
 def text_hash(text_col: str) -> Column:
@@ -86,13 +79,11 @@ def text_hash(text_col: str) -> Column:
 
 
 def recurring(rows: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
-    """template, texts, sketches of those that recur; counts cover all rows, the rare ones leave first."""
+    """template and texts of those that recur; counts cover all rows, the rare ones leave first."""
     # a table of its own, so that the join stands alone in its stage and a hot template's rows can be split
     often = materialise(rows.groupBy("template").agg(F.count("*").alias("places")).where(F.col("places") >= min_texts).select("template"))
-    texts = rows.join(often, "template", "left_semi").select("template", "h", "n", "sketch").distinct()
-    by_sketch = texts.groupBy("template", "sketch").agg(F.count("*").alias("texts"))
-    counted = by_sketch.groupBy("template").agg(F.sum("texts").alias("texts"), F.count("*").alias("sketches"))
-    return counted.where((F.col("sketches") >= min_texts) & (2 * F.col("sketches") >= F.col("texts")))
+    texts = rows.join(often, "template", "left_semi").select("template", "h", "n").distinct()
+    return texts.groupBy("template").agg(F.count("*").alias("texts")).where(F.col("texts") >= min_texts)
 
 
 def dropped_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TEXTS) -> DataFrame:

@@ -148,6 +148,23 @@ def test_variable_words_are_generalised(spark):
     assert all(r["ld_dropped"] == 1 and "desk of news" not in r["text"] for r in got)
 
 
+@pytest.mark.parametrize(("shared", "own"), [(1, 0), (5, 2), (20, 5)])
+def test_passages_of_several_lines_go(spark, shared, own):
+    head = [prose(500 + k, 8) for k in range(shared)]
+    rows = [(i, "\n".join([*head, *(prose(1000 + 10 * i + k, 8) for k in range(own))] if own else [f"user {i} signed in from the usual place"]), "a") for i in range(40)]
+    got = lines.drop_recurring_lines(table(spark, rows)).collect()
+    assert [r["ld_dropped"] for r in got] == [shared] * 40
+
+
+def test_near_copies_hide_no_template(spark):
+    usual = "all the usual rights are reserved by us"
+    copy = [prose(700 + k, 8) for k in range(6)]
+    rows = [(i, "\n".join([usual, prose(800, 8), *copy, f"edit{'abcdefghij'[i // 10]}{'abcdefghij'[i % 10]}"]), "a") for i in range(60)]
+    rows += [(100 + i, f"{usual}\n{prose(900 + i, 20)}", "a") for i in range(8)]
+    got = lines.drop_recurring_lines(table(spark, rows)).collect()
+    assert all(usual not in r["text"] for r in got)
+
+
 def test_line_dedup_edges(spark, edge, empty):
     got = lines.drop_recurring_lines(edge)
     assert got.columns[: len(edge.columns)] == edge.columns
