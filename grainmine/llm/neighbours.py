@@ -2,8 +2,9 @@
 
 Each tree gives every vector a long string of sign bits (random hyperplanes around the corpus mean).  A query
 first meets the vectors that share its longest prefixes in any tree; while its answer is not yet certain enough it
-ascends to shorter prefixes in all trees at once.  Certain enough: a vector as near as the k-th one found would
-share that prefix in no tree with at most the probability 1 - recall.  The last level is the empty prefix: a search
+ascends to shorter prefixes in all trees at once.  Certain enough: a vector as near as those found would share that
+prefix in no tree with at most the probability 1 - recall; near by the angle that the bits see, around the mean, of
+which the widest among those found counts.  The last level is the empty prefix: a search
 of all vectors in blocks, so that every query ends with a whole answer.
 
 Equal vectors are one entry with their k + 1 smallest ids: a query returns no more than k of equal score, smallest
@@ -94,7 +95,7 @@ def search(df: DataFrame, is_query: Column, k: int = 5, id_col: str = "vec_id",
     asked = materialise(rows.where("asks").select(F.col("vec_id").alias("query_id"), "vector").join(index.select("entry", "vector"), "vector").select("query_id", "entry"))
     pending, finished = asked.select("entry").distinct(), None
     for depth in levels:
-        found = materialise(one_level(index, pending, depth, dims, k, trees, block, recall))
+        found = materialise(one_level(index, pending, depth, dims, k, trees, block, recall, mean))
         done = found.where("certain").drop("certain")
         finished = done if finished is None else finished.unionByName(done)
         if depth:
@@ -104,7 +105,7 @@ def search(df: DataFrame, is_query: Column, k: int = 5, id_col: str = "vec_id",
     return answers.select("query_id", (F.col("place") + 1).cast("int").alias("rank"), F.col("n.vec_id").alias("vec_id"), F.col("n.score").alias("score"))
 
 
-def one_level(index: DataFrame, pending: DataFrame, depth: int, dims: int, k: int, trees: int, block: int, recall: float) -> DataFrame:
+def one_level(index: DataFrame, pending: DataFrame, depth: int, dims: int, k: int, trees: int, block: int, recall: float, mean: np.ndarray) -> DataFrame:
     """entry, near (k + 1 best, best first), certain: the pending queries against all entries that share a prefix of this length in some tree."""
     used = trees if depth else 1
     prefixes = F.transform(F.slice("labels", 1, used), lambda x: F.shiftright(x, BITS - depth)) if depth else F.array(F.lit(0).cast("bigint"))
@@ -116,6 +117,12 @@ def one_level(index: DataFrame, pending: DataFrame, depth: int, dims: int, k: in
     members = members.join(sizes, ["tree", "prefix"]).withColumn("block", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int")).join(index.select("entry", "vector", "ids"), "entry")
     queries = asked.join(sizes, ["tree", "prefix"]).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).join(index.select("entry", "vector"), "entry")
 
+    def around_mean(score: float, a: np.ndarray, b: np.ndarray) -> float:
+        """The cosine of two unit vectors around the corpus mean, from their plain one."""
+        am, bm, mm = float(np.dot(a, mean)), float(np.dot(b, mean)), float(np.dot(mean, mean))
+        long = max(1 - 2 * am + mm, 0.0) * max(1 - 2 * bm + mm, 0.0)
+        return (score - am - bm + mm) / long**0.5 if long > 1e-18 else 0.0
+
     def kernel(key: tuple, asked: pa.Table, held: pa.Table) -> pa.Table:
         out: dict = {"entry": [], "near": []}
         if asked.num_rows and held.num_rows:
@@ -129,23 +136,24 @@ def one_level(index: DataFrame, pending: DataFrame, depth: int, dims: int, k: in
                 floor = -np.partition(-scores, few - 1, axis=1)[:, few - 1]
                 for r, name in enumerate(asked.column("entry").slice(lo, 256).to_pylist()):
                     at = np.flatnonzero(scores[r] >= floor[r] - 1e-12)  # ties at the edge stay
-                    exact = [(float(np.dot(q[lo + r], x[i]) / (long_q[lo + r] * long_x[i])), ids[i]) for i in at]
-                    best = sorted((-s, v) for s, own in exact for v in own)[: k + 1]
+                    exact = [(float(np.dot(q[lo + r], x[i]) / (long_q[lo + r] * long_x[i])), i) for i in at]
+                    best = sorted((-s, v, i) for s, i in exact for v in ids[i])[: k + 1]
+                    unit = q[lo + r] / long_q[lo + r]
                     out["entry"].append(name)
-                    out["near"].append([{"vec_id": v, "score": -s} for s, v in best])
-        kind = pa.list_(pa.struct([("vec_id", pa.int64()), ("score", pa.float64())]))
+                    out["near"].append([{"vec_id": v, "score": -s, "centred": around_mean(-s, unit, x[i] / long_x[i])} for s, v, i in best])
+        kind = pa.list_(pa.struct([("vec_id", pa.int64()), ("score", pa.float64()), ("centred", pa.float64())]))
         return pa.table({"entry": pa.array(out["entry"], pa.int64()), "near": pa.array(out["near"], kind)})
 
     keys = ["tree", "prefix", "block"]
     fresh = lambda df, *names: df.select(*(F.col(c).alias(c) for c in names))  # noqa: E731  new attributes: both sides stem from one table
-    parts = fresh(queries, *keys, "entry", "vector").groupBy(*keys).cogroup(fresh(members, *keys, "vector", "ids").groupBy(*keys)).applyInArrow(kernel, "entry bigint, near array<struct<vec_id:bigint,score:double>>")
+    parts = fresh(queries, *keys, "entry", "vector").groupBy(*keys).cogroup(fresh(members, *keys, "vector", "ids").groupBy(*keys)).applyInArrow(kernel, "entry bigint, near array<struct<vec_id:bigint,score:double,centred:double>>")
     # each part holds its own best, so the best of all parts are among them
     best = parts.groupBy("entry").agg(F.array_distinct(F.flatten(F.collect_list("near"))).alias("near"))
     better = lambda a, b: F.when(a["score"] > b["score"], -1).when(a["score"] < b["score"], 1).when(a["vec_id"] < b["vec_id"], -1).when(a["vec_id"] > b["vec_id"], 1).otherwise(0)
     best = best.withColumn("near", F.slice(F.array_sort("near", better), 1, k + 1))
     if depth == 0:
         return best.withColumn("certain", F.lit(True))
-    last = F.element_at("near", -1)["score"]
+    last = F.array_min(F.transform("near", lambda n: n["centred"]))
     same = 1 - F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), last))) / F.lit(float(np.pi))
     missed = F.pow(1 - F.pow(same, F.lit(float(depth))), F.lit(float(trees)))
     return best.withColumn("certain", (F.size("near") > k) & (missed <= 1 - recall))

@@ -289,6 +289,19 @@ def test_forest_levels_and_equal_vectors(spark):
     assert hits >= 0.9 * 5 * sum(q < 1000 for q in truth)
 
 
+def test_neighbours_of_vectors_off_centre(spark):
+    rng = np.random.default_rng(3)
+    centre = rng.standard_normal((400, 64))
+    vectors = centre[rng.integers(0, 400, 8000)] + 0.7 * rng.standard_normal((8000, 64))
+    vectors += 2.5 * np.sqrt(64 * 1.5) * np.eye(64)[0]  # the mean unit vector is some 0.93 long
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>")
+    truth = brute_neighbours(list(range(8000)), vectors, list(range(0, 8000, 50)))
+    got = defaultdict(set)
+    for r in neighbours.search(df, F.col("vec_id") % 50 == 0).collect():
+        got[r["query_id"]].add(r["vec_id"])
+    assert sum(len({v for _, v in truth[q]} & got[q]) for q in truth) >= 0.9 * 5 * len(truth)
+
+
 def test_neighbour_edges(spark):
     nan, inf = float("nan"), float("inf")
     rows = [(0, [1.0, 0.0]), (50, [0.0, 0.0]), (100, None), (1, [nan, 1.0]), (2, [inf, 1.0]), (3, [1.0, None]), (4, [1.0, 1.0]), (150, [2.0, 2.0]), (None, [1.0, 0.5]), (5, [])]
