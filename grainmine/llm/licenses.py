@@ -151,8 +151,8 @@ class Scanner:
         # latin-1 keeps one character a byte: no decoding cost, and UTF-8 bytes of a word stay together
         flat = (b" " + b" ".join(words) + b" ").decode("latin-1")
         hits, seen, at = [], 0, 0
-        for end, (phrase, rows) in sorted(self.words.iter(flat)):
-            start = end - len(phrase) - 1
+        # by start: a longer phrase may end with a shorter one, and the count of words only goes forward
+        for start, phrase, rows in sorted((end - len(v[0]) - 1, *v) for end, v in self.words.iter(flat)):
             seen, at = seen + flat.count(" ", at, start), start
             hits += [{"kind": kind, "label": label, "first_word": seen, "n_words": n, "expression": None} for kind, label, n in rows]
         if b"icen" in raw or b"ICEN" in raw:

@@ -232,6 +232,14 @@ def test_licence_edges(spark):
     assert got[3]["labels"] == "" and got[3]["score"] == 0
 
 
+def test_licence_places_after_a_longer_phrase():
+    text = "gnu lesser general public license or the mit license text, lesser general public license, MIT License"
+    _, hits = licenses.Scanner().scan(text.encode())
+    assert sorted(h["first_word"] for h in hits if h["label"] == "mit" and h["kind"] == "base") == [7, 14]
+    scanned = [h for h in hits if h["kind"] == "base"]
+    assert (len(scanned), max(h["first_word"] for h in scanned)) == brute_licence(text)[1:4:2]
+
+
 @pytest.mark.parametrize(
     ("text", "names", "kind"),
     [("MIT OR GPL-3.0-only", ["gpl-3.0-only", "mit"], "permissive"), ("MIT AND GPL-3.0-only", ["gpl-3.0-only", "mit"], "copyleft"), ("GPL-2.0 WITH Classpath-exception-2.0", ["gpl-2.0"], "weak-copyleft"), ("(MIT OR AGPL-3.0) AND CC0-1.0", ["agpl-3.0", "cc0-1.0", "mit"], "permissive")],
