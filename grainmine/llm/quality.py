@@ -2,7 +2,8 @@
 
 A text is cut into segments; each is compressed once with either dictionary.  The normalised difference of the
 sums, the smaller sum against the bytes (repetition) and the length enter a logistic calibration.  The fit takes
-at most ``FIT_ROWS`` labelled rows of each class and ``FIT_SEGMENTS`` segments of each; scores read whole texts.
+at most ``FIT_ROWS`` labelled rows of each class: dictionaries learn from ``FIT_SEGMENTS`` segments spread over each
+whole text, the calibration from the features of whole texts, just as scores do.
 
 Defined results: a null text counts as empty; empty texts get the score of zero difference; without labels of
 both classes every score is the share of good labels (0.5 without labels).
@@ -10,6 +11,7 @@ both classes every score is the share of good labels (0.5 without labels).
 
 from __future__ import annotations
 
+import hashlib
 from dataclasses import dataclass
 
 import numpy as np
@@ -18,7 +20,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import map_batches
+from grainmine.llm.common import map_batches, materialise
 
 SEGMENT = 400
 LEVEL = 1
@@ -61,6 +63,14 @@ def features(raw: bytes, good: zstandard.ZstdCompressor, bad: zstandard.ZstdComp
     return (b - a) / max(a, b, 1), min(a, b) / len(raw), float(np.log1p(len(raw)))
 
 
+def spread(raw: bytes) -> bytes:
+    """At most FIT_SEGMENTS segments, evenly from the first to the last."""
+    n = -(-len(raw) // SEGMENT)
+    if n <= FIT_SEGMENTS:
+        return raw
+    return b"".join(raw[i * SEGMENT : (i + 1) * SEGMENT] for i in (k * (n - 1) // (FIT_SEGMENTS - 1) for k in range(FIT_SEGMENTS)))
+
+
 def train(samples: list[bytes]) -> bytes | None:
     pieces = [s[i : i + SEGMENT] for s in samples for i in range(0, len(s), SEGMENT)]
     try:
@@ -92,31 +102,42 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Model:
     order = F.md5(F.col("doc_id").cast("string"))
     # two bounded top-n reads, so that no class goes through one window
     sample = known.where("quality = 0").orderBy(order).limit(fit_rows).unionAll(known.where("quality = 1").orderBy(order).limit(fit_rows))
-    size = SEGMENT * FIT_SEGMENTS
-    taken = (
-        docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.substring(F.coalesce("text", F.lit("")), 1, size).alias("text"))
+    taken = materialise(
+        docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("text"))
         .join(F.broadcast(sample), "doc_id")  # at most 2 * fit_rows rows
-        .dropDuplicates(["doc_id"])
-        .orderBy(F.md5(F.col("doc_id").cast("string")))
-        .limit(2 * fit_rows)
-        .collect()
+        .groupBy("doc_id", "quality")
+        .agg(F.min("text").alias("text"))
     )
-    sets = {q: [r["text"].encode() for r in taken if r["quality"] == q] for q in (0, 1)}
+    # whole texts stay with the executors: segments and features alone reach the driver
+    segments = map_batches(taken.select("doc_id", "quality", "text"), "doc_id bigint, quality int, text binary", lambda: lambda b: {"doc_id": b.column(0), "quality": b.column(1), "text": [spread(v.as_py()) for v in b.column(2)]})
+    rows = sorted(segments.collect(), key=lambda r: hashlib.md5(str(r["doc_id"]).encode()).hexdigest())
+    sets = {q: [(r["doc_id"], bytes(r["text"])) for r in rows if r["quality"] == q] for q in (0, 1)}
     if min(map(len, sets.values())) < 4:
         total = sum(totals.values())
         return Model(b"", b"", True, (), totals.get(1, 0) / total if total else 0.5)
-    half = {q: s[::2] for q, s in sets.items()}
+    half = {q: [t for _, t in s[::2]] for q, s in sets.items()}
     good, bad = train(half[1]), train(half[0])
     raw = good is None or bad is None
     if raw:
         good, bad = (b"".join(half[q])[-DICTIONARY:] for q in (1, 0))
-    tools = compressor(good, raw), compressor(bad, raw)
+    asked = {d for s in sets.values() for d, _ in s[1::2]}
+
+    def make():
+        tools = compressor(good, raw), compressor(bad, raw)
+
+        def kernel(batch: pa.RecordBatch) -> dict:
+            found = [(d, features(t.as_py(), *tools)) for d, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True) if d in asked]
+            return {"doc_id": [d for d, _ in found], "x": [list(v) for _, v in found]}
+
+        return kernel
+
+    whole = {r["doc_id"]: r["x"] for r in map_batches(taken.select("doc_id", "text"), "doc_id bigint, x array<double>", make).collect()}
     x, y, weight = [], [], []
     for q, texts in sets.items():
         rest = texts[1::2]
-        x += [features(t, *tools) for t in rest]
+        x += [whole[d] for d, _ in rest]
         y += [q] * len(rest)
-        weight += [totals[q] / sum(totals.values()) * len(taken) / 2 / max(len(rest), 1)] * len(rest)
+        weight += [totals[q] / sum(totals.values()) * len(rows) / 2 / max(len(rest), 1)] * len(rest)
     return Model(good, bad, raw, logistic(np.array(x), np.array(y, float), np.array(weight)))
 
 

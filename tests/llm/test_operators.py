@@ -589,6 +589,16 @@ def test_quality_uses_text_alone_and_no_held_out_label(spark):
     assert min(score[i] for i in range(200) if i % 3) > max(score[i] for i in range(0, 200, 3))
 
 
+def test_quality_learns_from_whole_texts(spark):
+    """Junk only below a clean head of 4,000 characters."""
+    head = [prose(i, 700)[:4000] for i in range(120)]
+    rows = [(i, head[i] + (prose(5000 + i, 700) if i % 2 else f"ZZ!! q{i} $$ " * 400), "a") for i in range(120)]
+    docs = table(spark, rows)
+    labels = spark.createDataFrame([(i, i % 2) for i in range(120)], "doc_id bigint, quality int")
+    score = {r["doc_id"]: r["score"] for r in quality.score_quality(docs, quality.fit(docs, labels)).collect()}
+    assert min(score[i] for i in range(1, 120, 2)) > 0.5 > max(score[i] for i in range(0, 120, 2))
+
+
 def test_quality_edges(spark, edge, empty):
     none = spark.createDataFrame([], "doc_id bigint, quality int")
     model = quality.fit(edge, none)
