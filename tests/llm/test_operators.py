@@ -305,9 +305,25 @@ def test_neighbours_of_vectors_off_centre(spark):
     df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>")
     truth = brute_neighbours(list(range(8000)), vectors, list(range(0, 8000, 50)))
     got = defaultdict(set)
-    for r in neighbours.search(df, F.col("vec_id") % 50 == 0).collect():
+    rows = neighbours.search(df, F.col("vec_id") % 50 == 0).collect()
+    for r in rows:
         got[r["query_id"]].add(r["vec_id"])
     assert sum(len({v for _, v in truth[q]} & got[q]) for q in truth) >= 0.9 * 5 * len(truth)
+    # prefixes answer, not a search of everything
+    assert all(r["prefix_bits"] >= 4 for r in rows)
+
+
+def test_forest_of_scattered_vectors_stops_at_prefixes(spark):
+    """Without any cluster the ascent is longest; it still ends at prefixes, each query's at its own length."""
+    rng = np.random.default_rng(5)
+    vectors = rng.standard_normal((6000, 24))
+    vectors[::3] = vectors[0] + 0.2 * rng.standard_normal((2000, 24))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>")
+    truth = brute_neighbours(list(range(6000)), vectors, list(range(0, 6000, 50)))
+    rows = neighbours.search(df, F.col("vec_id") % 50 == 0, start=256, block=500).collect()
+    hits = sum(r["vec_id"] in {v for _, v in truth[r["query_id"]]} for r in rows)
+    assert len(rows) == 600 and hits >= 0.9 * len(rows)
+    assert min(r["prefix_bits"] for r in rows) > 0 and len({r["prefix_bits"] for r in rows}) > 2
 
 
 def test_neighbour_edges(spark):
@@ -315,10 +331,17 @@ def test_neighbour_edges(spark):
     rows = [(0, [1.0, 0.0]), (50, [0.0, 0.0]), (100, None), (1, [nan, 1.0]), (2, [inf, 1.0]), (3, [1.0, None]), (4, [1.0, 1.0]), (150, [2.0, 2.0]), (None, [1.0, 0.5]), (5, [])]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
     got = [tuple(r) for r in neighbours.search(df, F.col("vec_id") % 50 == 0).orderBy("query_id", "rank").collect()]
-    assert [(q, k, v) for q, k, v, _ in got] == [(0, 1, 4), (0, 2, 150), (150, 1, 4), (150, 2, 0)]
+    assert [(q, k, v) for q, k, v, _, bits in got if bits == 0] == [(0, 1, 4), (0, 2, 150), (150, 1, 4), (150, 2, 0)]
     assert neighbours.search(df.limit(0), F.col("vec_id") % 50 == 0).count() == 0
 
 
+def test_neighbours_of_repeated_ids_beside_clashing_columns(spark):
+    rows = [(0, [1.0, 0.0], 1, 2), (0, [0.0, 1.0], 3, 4), (0, [1.0, 0.0], 1, 2), (1, [1.0, 0.1], 0, 0), (2, [0.1, 1.0], 0, 0), (2, [0.2, 1.0], 0, 0)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, entry int, depth int")
+    got = [(r["query_id"], r["rank"], r["vec_id"]) for r in neighbours.search(df, F.col("vec_id") == 0).orderBy("rank").collect()]
+    assert got == [(0, 1, 1), (0, 2, 2)]  # both vectors of id 0 ask; each other id counts once, at its best
+
+
 # -- 5: mixing --------------------------------------------------------------------------------------------------------------
 
 
