@@ -1,7 +1,8 @@
 """License scan: Aho-Corasick over normalised words, shunting-yard over licence expressions.
 
-Defined results: a null text counts as empty; an empty text has no words, no hits and score 0; repeated
-rows are scanned one by one; extra columns ride along untouched.
+Defined results: a null text counts as empty; an empty text has no words, no hits and score 0; a null id stays null;
+phrases that overlap or hold one another all count, each at its own start; tags count in any case; texts are scanned
+whole at any length; repeated rows are scanned one by one; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -145,6 +146,7 @@ class Scanner:
         spaced = {f" {p.encode().decode('latin-1')} ": (p, v) for p, v in table.items()}
         self.words = automaton(spaced)
         self.tags = automaton({t: len(t) for t in TAGS})
+        self.tag_bytes = [t.encode() for t in TAGS]
 
     def scan(self, raw: bytes) -> tuple[int, list[dict]]:
         words = raw.translate(TABLE).split()
@@ -155,12 +157,12 @@ class Scanner:
         for start, phrase, rows in sorted((end - len(v[0]) - 1, *v) for end, v in self.words.iter(flat)):
             seen, at = seen + flat.count(" ", at, start), start
             hits += [{"kind": kind, "label": label, "first_word": seen, "n_words": n, "expression": None} for kind, label, n in rows]
-        if b"icen" in raw or b"ICEN" in raw:
-            hits += self.expressions(raw)
+        low = raw.translate(LOWER)
+        if any(t in low for t in self.tag_bytes):
+            hits += self.expressions(raw, low.decode("latin-1"))
         return len(words), hits
 
-    def expressions(self, raw: bytes) -> Iterator[dict]:
-        low = raw.translate(LOWER).decode("latin-1")
+    def expressions(self, raw: bytes, low: str) -> Iterator[dict]:
         for end, _ in self.tags.iter(low):
             stop = low.find("\n", end)
             line = low[end + 1 : stop if stop >= 0 else len(low)]

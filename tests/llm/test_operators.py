@@ -240,6 +240,22 @@ def test_licence_places_after_a_longer_phrase():
     assert (len(scanned), max(h["first_word"] for h in scanned)) == brute_licence(text)[1:4:2]
 
 
+def test_licence_repeats_long_overlapping_and_empty(spark, edge, empty):
+    long = "gnu lesser general public license mit license mit license " * 5000
+    df = table(spark, [(1, long, "a"), (1, long, "a"), (None, "MIT license license", None), (2, "general public license general public license", "b")])
+    got = [(r["doc_id"], r["n_words"], r["n_base"], r["first_word"], r["last_word"], r["base_labels"]) for r in licenses.digest(licenses.scan_licenses(df)).collect()]
+    expected = [(i, *brute_licence(t)) for i, t in ((1, long), (1, long), (None, "MIT license license"), (2, "general public license general public license"))]
+    assert sorted(got, key=repr) == sorted(expected, key=repr)
+    assert licenses.digest(licenses.scan_licenses(edge)).count() == len(EDGE)
+    assert licenses.digest(licenses.scan_licenses(empty)).count() == 0
+
+
+@pytest.mark.parametrize("tag", ["SPDX-LIcENSE-Identifier:", "spdx-license-identifier:", "License-EXPRESSION:"])
+def test_licence_tags_in_any_case(tag):
+    _, hits = licenses.Scanner().scan(f"x {tag} MIT".encode())
+    assert {h["label"] for h in hits if h["kind"] == "expression"} == {"mit", "permissive"}
+
+
 @pytest.mark.parametrize(
     ("text", "names", "kind"),
     [("MIT OR GPL-3.0-only", ["gpl-3.0-only", "mit"], "permissive"), ("MIT AND GPL-3.0-only", ["gpl-3.0-only", "mit"], "copyleft"), ("GPL-2.0 WITH Classpath-exception-2.0", ["gpl-2.0"], "weak-copyleft"), ("(MIT OR AGPL-3.0) AND CC0-1.0", ["agpl-3.0", "cc0-1.0", "mit"], "permissive")],
