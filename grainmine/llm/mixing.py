@@ -1,6 +1,6 @@
 """Mixing sources to target weights by weighted fair queueing, in DataFrame functions only.
 
-Every document gets a shuffled place in its source's queue (md5 of its id); its virtual finish time is the
+Every document gets a shuffled place in its source's queue (md5 of its id and text); its virtual finish time is the
 source's cumulative words divided by the source's target, once for each epoch of the source.  The mix is the
 global order by virtual finish time, cut at the total budget: targets sum to the budget, so the cut falls at
 virtual time 1, where the document in service of each queue is cut at a word.
@@ -9,8 +9,8 @@ Cumulative words come from prefix sums on three levels (two levels of hash bucke
 that a source with a third of all rows is spread over 65,536 groups.
 
 Defined results: null or empty texts have size 0 and take 0 words; a null source is a source of its own, last
-in order; a source without words has target 0; repeated rows queue one after another (ties by id, size and a
-hash of the text); an empty table gives no rows; clashing names of extra columns are not touched, as the work
+in order; a source without words has target 0; repeated rows queue one after another and are counted before they
+travel; an empty table gives no rows; clashing names of extra columns are not touched, as the work
 is done under names of its own.
 """
 
@@ -19,6 +19,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from grainmine.llm.common import materialise
+
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5, 2, 1)
 SHARE = 1.5
@@ -54,24 +56,28 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, max_
     return s.select("mx_source", "source_size", F.least("mx_cap", F.coalesce(F.col("mx_final") * F.col("mx_weight"), "mx_cap")).alias("target"))
 
 
+def _keyed(df: DataFrame, id_col: str, source_col: str, text_col: str) -> DataFrame:
+    """``df`` beside mx_source (a null source sorts last under the key 1) and mx_order, the shuffled place: md5 of id and text."""
+    source = F.col(f"`{source_col}`").cast("string")
+    text = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
+    order = F.md5(F.concat(F.coalesce(F.col(f"`{id_col}`").cast("string"), F.lit("null")), F.lit("|"), F.md5(text)))
+    return df.withColumn("mx_source", F.when(source.isNull(), F.lit("1")).otherwise(F.concat(F.lit("0"), source))).withColumn("mx_order", order)
+
+
 def _entries(df: DataFrame, id_col: str, source_col: str, text_col: str) -> DataFrame:
-    """The queue's own columns beside ``mx_row``, the whole row; a null source sorts last under the key 1."""
-    source = F.col(source_col).cast("string")
-    docs = df.select(
-        F.struct(*(F.col(f"`{c}`") for c in df.columns)).alias("mx_row"),
-        F.col(id_col).alias("doc_id"),
-        F.when(source.isNull(), F.lit("1")).otherwise(F.concat(F.lit("0"), source)).alias("mx_source"),
-        n_words(F.col(text_col)).alias("size"),
-        F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("null"))).alias("mx_order"),
-        F.xxhash64(text_col).alias("mx_tie"),
-    )
+    """One row for each different document: doc_id, mx_source, mx_order, size, mx_rows (equal rows of the table), buckets.
+
+    Texts are read and counted once; all that follows works on this written table.
+    """
+    docs = _keyed(df, id_col, source_col, text_col).select(F.col(f"`{id_col}`").alias("doc_id"), "mx_source", "mx_order", n_words(F.col(f"`{text_col}`")).alias("size"))
+    docs = materialise(docs.groupBy("doc_id", "mx_source", "mx_order", "size").agg(F.count("*").alias("mx_rows")))
     place = F.conv(F.substring("mx_order", 1, 4), 16, 10).cast("int")
     return docs.withColumn("mx_b1", F.floor(place / _LEVEL).cast("int")).withColumn("mx_b2", (place % _LEVEL).cast("int"))
 
 
 def _queue(docs: DataFrame, weights, share: float, max_repeats: int) -> DataFrame:
-    """Adds source_size, target, taken and virtual_finish to the entries."""
-    fine = docs.groupBy("mx_source", "mx_b1", "mx_b2").agg(F.sum("size").alias("mx_sum"))
+    """Entries once for each of their rows (mx_copy from 1), with source_size, target, taken and virtual_finish."""
+    fine = docs.groupBy("mx_source", "mx_b1", "mx_b2").agg(F.sum(F.col("size") * F.col("mx_rows")).alias("mx_sum"))
     coarse = fine.groupBy("mx_source", "mx_b1").agg(F.sum("mx_sum").alias("mx_sum"))
     targets = source_targets(coarse.groupBy("mx_source").agg(F.sum("mx_sum").alias("source_size")), weights, share, max_repeats)
     # at most 256 rows a source and 256 rows a coarse bucket, whatever the size of the source
@@ -82,8 +88,10 @@ def _queue(docs: DataFrame, weights, share: float, max_repeats: int) -> DataFram
     base = coarse.join(F.broadcast(targets) if small else targets, "mx_source")
     base = fine.join(base, ["mx_source", "mx_b1"])
     rows = docs.join(base, ["mx_source", "mx_b1", "mx_b2"])
-    inside = Window.partitionBy("mx_source", "mx_b1", "mx_b2").orderBy("mx_order", "doc_id", "size", "mx_tie").rowsBetween(Window.unboundedPreceding, -1)
-    rows = rows.withColumn("mx_start", F.col("mx_base1") + F.col("mx_base2") + F.coalesce(F.sum("size").over(inside), F.lit(0)))
+    inside = Window.partitionBy("mx_source", "mx_b1", "mx_b2").orderBy("mx_order", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("mx_start", F.col("mx_base1") + F.col("mx_base2") + F.coalesce(F.sum(F.col("size") * F.col("mx_rows")).over(inside), F.lit(0)))
+    # equal rows queue one after another; they travel as one until here
+    rows = rows.withColumn("mx_copy", F.explode(F.sequence(F.lit(1).cast("bigint"), "mx_rows"))).withColumn("mx_start", F.col("mx_start") + F.col("size") * (F.col("mx_copy") - 1))
     goal = F.round("target").cast("bigint")
     taken = F.lit(0)
     for epoch in range(int(max_repeats)):
@@ -95,16 +103,24 @@ def _queue(docs: DataFrame, weights, share: float, max_repeats: int) -> DataFram
 
 def mix_sources(df: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", weights=WEIGHTS, share: float = SHARE, max_repeats: int = MAX_REPEATS) -> DataFrame:
     """Per document: doc_id, size, source_size, target, taken and virtual_finish (first epoch), in mix order."""
-    queue = _queue(_entries(df, id_col, source_col, text_col).drop("mx_row"), weights, share, max_repeats)
+    queue = _queue(_entries(df, id_col, source_col, text_col), weights, share, max_repeats)
     return queue.select("doc_id", "size", "source_size", "target", "taken", "virtual_finish").orderBy("virtual_finish", "doc_id", "size")
 
 
 def apply_mix(df: DataFrame, weights=WEIGHTS, share: float = 0.9, max_repeats: int = 1) -> DataFrame:
-    """The documents that the mix takes, with the columns of ``df``: whole ones, as often as their words were taken, to the nearest whole number."""
+    """The documents that the mix takes, with the columns of ``df``: whole ones, as often as their words were taken, to the nearest whole number.
+
+    The queue is settled without texts; of equal documents, as many rows as it takes come along.
+    """
     queue = _queue(_entries(df, "doc_id", "source", "text"), weights, share, max_repeats)
-    copies = F.when(F.col("size") > 0, F.round(F.col("taken") / F.col("size"))).otherwise(0).cast("int")
-    kept = queue.where(copies > 0).select("mx_row", F.explode(F.sequence(F.lit(1), copies)).alias("mx_copy"))
-    return kept.select("mx_row.*")
+    times = F.when(F.col("size") > 0, F.round(F.col("taken") / F.col("size"))).otherwise(0).cast("int")
+    wanted = materialise(queue.where(times > 0).groupBy("mx_source", "mx_order").agg(F.array_sort(F.collect_list(F.struct("mx_copy", times.alias("mx_times")))).alias("mx_wanted")))
+    rows = _keyed(df, "doc_id", "source", "text").join(wanted, ["mx_source", "mx_order"])
+    # the join has dealt by the same keys
+    copy = F.row_number().over(Window.partitionBy("mx_source", "mx_order").orderBy(F.lit(0)))
+    times = F.try_element_at(F.transform("mx_wanted", lambda w: w["mx_times"]), F.col("mx_copy"))
+    kept = rows.withColumn("mx_copy", copy).withColumn("mx_times", times).where("mx_times > 0")
+    return kept.withColumn("mx_again", F.explode(F.sequence(F.lit(1), "mx_times"))).select(*(F.col(f"`{c}`") for c in df.columns))
 
 
 def oracle(weights=WEIGHTS, share: float = SHARE, max_repeats: int = MAX_REPEATS) -> str:
@@ -113,7 +129,7 @@ def oracle(weights=WEIGHTS, share: float = SHARE, max_repeats: int = MAX_REPEATS
     takes = " + ".join(f"least(greatest(CAST(round(target) AS BIGINT) - (begins + {e} * source_size), 0), size)" for e in range(max_repeats))
     return f"""
 WITH sized AS (
-  SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents),
+  SELECT doc_id, source, md5(coalesce(CAST(doc_id AS VARCHAR), 'null') || '|' || md5(coalesce(text, ''))) AS place, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents),
 sources AS (
   SELECT CASE WHEN source IS NULL THEN '1' ELSE '0' || source END AS src, CAST(sum(size) AS BIGINT) AS source_size FROM sized GROUP BY 1),
 weighed AS (
@@ -126,7 +142,7 @@ targets AS (
   SELECT src, source_size, least(cap, coalesce((SELECT max(level) FROM levels WHERE level <= ratio) * w, cap)) AS target FROM levels),
 queued AS (
   SELECT doc_id, size, source_size, target,
-    coalesce(sum(size) OVER (PARTITION BY src ORDER BY md5(coalesce(CAST(doc_id AS VARCHAR), 'null')), doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS begins
+    coalesce(sum(size) OVER (PARTITION BY src ORDER BY place, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS begins
   FROM sized JOIN targets ON src = CASE WHEN source IS NULL THEN '1' ELSE '0' || source END)
 SELECT doc_id, size, source_size, target, CAST({takes} AS BIGINT) AS taken,
   CASE WHEN target > 0 THEN CAST(begins + size AS DOUBLE) / target END AS virtual_finish
