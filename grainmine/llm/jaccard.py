@@ -1,12 +1,13 @@
 """N-gram Jaccard join: MinHash LSH forest, then exact verification.
 
-Texts of equal shingle sets are one class entry with a count.  A tree of the forest is the sorted list of all
-entries' signatures, rotated to start at the tree's own hashes; entries of one prefix are one bucket.  Prefixes start
-long and are shortened until 1 - (1 - threshold^length)^trees reaches the target recall.  In each bucket every entry
-meets the bucket's least entry, on every prefix length, so that links stay linear in the bucket; those whose whole
-signatures agree far below the threshold are left out, and what hangs together is a neighbourhood.  Neighbourhoods are
-verified whole: all pairs of their shingle sets are compared exactly inside the kernels, in pairs of blocks of
-bounded size, which add up links without writing pairs.
+Texts of equal shingle sets are one class entry with a count.  A tree of the forest is a prefix trie of all entries'
+signatures, rotated to start at the tree's own hashes and kept as one sorted array.  Every entry looks at the entry
+before it, with which it shares its longest prefix, and, until one is like it, further back under ever shorter prefixes,
+down to the length at which 1 - (1 - threshold^length)^trees still reaches the target recall.  Like it: sketches of
+the whole signatures agree nearly to the threshold, so that texts which share one frequent passage are passed over.
+Each entry takes at most one link a tree, so links stay linear in a group of copies.  What hangs together is a
+neighbourhood.  Neighbourhoods are verified whole: shingle sets are compared exactly inside the kernels, in pairs of
+blocks of bounded size, which add up links without writing pairs; the number of links asks for every pair once.
 
 Defined results: words are separated by white space, A-Z count as a-z; a text of one to four words is one shingle; texts
 without words, null ones included, are one another's copies and link to nothing else; a null id takes part, and a
@@ -15,14 +16,12 @@ class of null ids only gets a negative id made from its shingles; repeated rows
 
 from __future__ import annotations
 
-from math import ceil
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import discard, map_batches, materialise
+from grainmine.llm.common import discard, give_back, map_batches, materialise
 from grainmine.llm.components import connected_components
 from grainmine.llm.shingles import MinHash, Powers, key_of, mix, shingle_set
 
@@ -30,8 +29,11 @@ THRESHOLD = (4, 5)
 TREES = 24
 RECALL = 0.999
 HASHES = 144
-#: Longer prefixes beside the last one, as multiples of it.
-LONGER = (2.0, 1.5)
+#: Hashes of a path, as a multiple of the shortest prefix.
+PATH = 2
+#: Rows of a range of the sorted tries, and of its first and last rows that are walked across its edges.
+RANGE = 300_000
+EDGE = 8
 #: Agreement of signatures below threshold minus this (five deviations at the threshold) makes no neighbour.
 SLACK = 0.2
 BLOCK = 256
@@ -69,49 +71,95 @@ def signatures(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return map_batches(rows, "doc_id bigint, text_hash bigint, key binary, signature binary", make)
 
 
-def buckets(entries: DataFrame, depths: tuple[int, ...], trees: int) -> DataFrame:
-    """entry, tree, prefix (hash of that many signature places from the tree's start), one row each."""
-    places = np.concatenate([(np.arange(d)[None, :] + (np.arange(trees) * HASHES // trees)[:, None]) % HASHES for d in depths], axis=1)
-    cuts = np.cumsum([0, *depths])
+def packed(rows: np.ndarray) -> pa.Array:
+    """One binary value a row of a two-dimensional array."""
+    rows = np.ascontiguousarray(rows)
+    width = rows.strides[0]
+    return pa.Array.from_buffers(pa.binary(), len(rows), [None, pa.py_buffer(np.arange(len(rows) + 1, dtype=np.int32) * np.int32(width)), pa.py_buffer(rows)])
 
-    def make():
-        def kernel(batch: pa.RecordBatch) -> dict:
-            n = batch.num_rows
-            sig = np.frombuffer(b"".join(batch.column("signature").to_pylist()), np.uint32).reshape(n, HASHES)
-            taken = sig[:, places].astype(np.uint64)
-            prefix = np.empty((n, len(depths), trees), np.uint64)
-            for k in range(len(depths)):
-                x = np.zeros((n, trees), np.uint64)
-                for j in range(cuts[k], cuts[k + 1]):
-                    x = mix(x * np.uint64(31) + taken[:, :, j] + np.uint64(1))
-                prefix[:, k] = x
-            tree = np.arange(len(depths) * trees, dtype=np.int32)
-            return {"entry": np.repeat(batch.column("entry").to_numpy(), len(tree)), "tree": np.tile(tree, n), "prefix": prefix.reshape(-1).view(np.int64)}
 
-        return kernel
-
-    return map_batches(entries.select("entry", "signature"), "entry bigint, tree int, prefix bigint", make)
+def unpacked(column: pa.ChunkedArray, kind: str) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), kind).reshape(len(column), -1)
 
 
-def meetings(rows: DataFrame) -> DataFrame:
-    """(a, b): each entry of a bucket with the bucket's least."""
-    least = rows.groupBy("tree", "prefix").agg(F.min("entry").alias("a"), F.count("*").alias("n")).where("n > 1").drop("n")
-    return rows.join(least, ["tree", "prefix"]).where("a <> entry").select("a", F.col("entry").alias("b")).distinct()
+TRIE = "tree int, path binary, entry bigint, sketch binary"
 
 
-def agreeing(links: DataFrame, entries: DataFrame, least: float) -> DataFrame:
-    """The links whose signatures agree on at least that share."""
+def rotations(entries: DataFrame, depth: int, trees: int) -> DataFrame:
+    """One row a tree and entry: the path (the tree's hashes, ``PATH`` times the shortest prefix, ordered as bytes) and a sketch of the signature."""
+    places = (np.arange(depth * PATH)[None, :] + (np.arange(trees) * HASHES // trees)[:, None]) % HASHES
 
     def make():
         def kernel(batch: pa.RecordBatch) -> dict:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint32).reshape(-1, HASHES) for c in ("own", "other"))
-            keep = pa.array((x == y).mean(axis=1) >= least)
-            return {"a": batch.column("a").filter(keep), "b": batch.column("b").filter(keep)}
+            n = batch.num_rows
+            sig = mix(np.frombuffer(b"".join(batch.column("signature").to_pylist()), np.uint32).reshape(n, HASHES).astype(np.uint64))
+            # sixteen bits a hash tell prefixes; two others a hash estimate the likeness of whole signatures
+            paths = (sig & np.uint64(0xFFFF)).astype(">u2")[:, places].reshape(n * trees, -1)
+            low = ((sig >> np.uint64(32)) & np.uint64(3)).astype(np.uint8)
+            sketch = np.packbits(np.concatenate((low >> 1, low & 1), axis=1), axis=1)
+            return {"tree": np.tile(np.arange(trees, dtype=np.int32), n), "path": packed(paths), "entry": np.repeat(batch.column("entry").to_numpy(), trees), "sketch": packed(np.repeat(sketch, trees, axis=0))}
 
         return kernel
 
-    both = links.join(entries.select(F.col("entry").alias("a"), F.col("signature").alias("own")), "a").join(entries.select(F.col("entry").alias("b"), F.col("signature").alias("other")), "b")
-    return map_batches(both.select("a", "b", "own", "other"), "a bigint, b bigint", make)
+    return map_batches(entries.select("entry", "signature"), TRIE, make)
+
+
+def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Estimated similarity by rows of sketches: equal pairs of bits, less the quarter that agree by chance."""
+    apart = (a ^ b).reshape(len(a), 2, HASHES // 8)
+    equal = 1 - np.bitwise_count(apart[:, 0] | apart[:, 1]).sum(axis=1) / HASHES
+    return (equal - 0.25) / 0.75
+
+
+def nearest_before(paths: np.ndarray, sketches: np.ndarray, depth: int, least: float) -> np.ndarray:
+    """For each row of a sorted trie the nearest row before it that is like it and shares ``depth`` symbols; -1 if none does.
+
+    The row just before shares the longest prefix; every step back shortens it, down to the depth of the target recall.
+    """
+    n = len(paths)
+    found = np.full(n, -1, np.int64)
+    new = np.r_[True, (paths[1:, :depth] != paths[:-1, :depth]).any(axis=1)]
+    begin = np.maximum.accumulate(np.where(new, np.arange(n), 0))
+    at, back = np.flatnonzero(~new), 1
+    while len(at):
+        hit = agreement(sketches[at], sketches[at - back]) >= least
+        found[at[hit]] = at[hit] - back
+        back += 1
+        at = at[~hit]
+        at = at[at - back >= begin[at]]
+    return found
+
+
+def trie_links(entries: DataFrame, depth: int, trees: int, least: float) -> DataFrame:
+    """(a, b): what the sorted tries make neighbours, at most one link a row.
+
+    A range of the sorted rows is one task, so a prefix that very many share is split.  The first and last rows of every
+    range are walked once more together, across its edges; there are ``2 * EDGE`` of them a range.
+    """
+    schema = pa.schema([("a", pa.int64()), ("edge", pa.bool_()), ("tree", pa.int32()), ("path", pa.binary()), ("entry", pa.int64()), ("sketch", pa.binary())])
+
+    def walk(batches):
+        table = pa.Table.from_batches(list(batches)) if (batches := list(batches)) else None
+        if table is None or table.num_rows == 0:
+            return
+        # the tree is a path's first symbol: no run crosses trees
+        paths = np.concatenate((table.column("tree").to_numpy().astype(np.uint16)[:, None], unpacked(table.column("path"), ">u2")), axis=1)
+        entry = table.column("entry").to_numpy()
+        before = nearest_before(paths, unpacked(table.column("sketch"), "u1"), depth + 1, least)
+        at = np.flatnonzero(before >= 0)
+        none = pa.nulls(len(at), pa.binary())
+        yield pa.RecordBatch.from_arrays([pa.array(entry[before[at]]), pa.array(np.zeros(len(at), bool)), pa.array(np.zeros(len(at), np.int32)), none, pa.array(entry[at]), none], schema=schema)
+        rim = table.take(pa.array(np.unique([*range(min(EDGE, len(entry))), *range(max(0, len(entry) - EDGE), len(entry))]))).combine_chunks()
+        yield from (pa.RecordBatch.from_arrays([b.column("entry"), pa.array(np.ones(b.num_rows, bool)), *(b.column(c) for c in ("tree", "path", "entry", "sketch"))], schema=schema) for b in rim.to_batches())
+        give_back()
+
+    order = ("tree", "path", "entry")
+    spark = entries.sparkSession
+    ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-entries.count() * trees // RANGE))
+    rows = rotations(entries, depth, trees).repartitionByRange(ranges, *order).sortWithinPartitions(*order)
+    walked = materialise(rows.mapInArrow(walk, "a bigint, edge boolean, " + TRIE))
+    rim = walked.where("edge").select("tree", "path", "entry", "sketch").coalesce(1).sortWithinPartitions(*order)
+    return walked.where("not edge").select("a", F.col("entry").alias("b")).union(rim.mapInArrow(walk, "a bigint, edge boolean, " + TRIE).where("not edge").select("a", F.col("entry").alias("b"))).distinct()
 
 
 def verify(key: tuple, table: pa.Table, threshold: tuple[int, int]) -> pa.Table:
@@ -168,11 +216,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshol
     # an entry's number is 64 bits of its set's 128-bit key
     entries = materialise(signed.groupBy("key").agg(own_id.alias("own_id"), F.min("doc_id").alias("one_id"), F.count("*").alias("copies"), F.any_value("signature").alias("signature")).withColumn("entry", F.xxhash64("key")))
     worded = entries.where(F.length("signature") > 0)
-    short = materialise(meetings(buckets(worded, (depth,), trees)))
-    met = short.select(F.col("a").alias("entry")).union(short.select(F.col("b").alias("entry"))).distinct()
-    deeper = meetings(buckets(worded.join(met, "entry", "left_semi"), tuple(ceil(depth * x) for x in LONGER), trees))
-    near = connected_components(agreeing(short.union(deeper).distinct(), worded, share - SLACK))
-    discard(short)
+    near = connected_components(trie_links(worded, depth, trees, share - SLACK))
     near = near.join(near.groupBy("label").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")), "label")
     members = materialise(near.join(entries.select("entry", "key", "copies", "one_id"), near["node"] == entries["entry"]).select("label", "entry", "copies", "blocks", "key", "one_id", F.pmod(F.xxhash64("entry"), F.col("blocks")).cast("int").alias("block")))
     sets = _sets(df, members, id_col, text_col)

@@ -110,6 +110,29 @@ def test_jaccard_join_of_a_large_group_of_near_copies(spark):
     assert sum(v[1] for v in got.values()) >= 0.999 * sum(v[1] for v in expected.values())
 
 
+def test_jaccard_pairs_among_texts_that_share_a_passage(spark):
+    """Every text holds one long passage, so buckets are full of texts of similarity near 0.4; pairs at 0.8 are found among them."""
+    passage = prose(77, 120)
+    rows = [(i, f"{passage} {prose(1000 + i, 130)}", "a") for i in range(1500)]
+    for k in range(60):
+        shared, own = prose(5000 + k, 104), [prose(9000 + 2 * k + j, 26) for j in (0, 1)]
+        rows += [(2000 + 2 * k + j, f"{passage} {shared} {own[j]}", "b") for j in (0, 1)]
+    links = brute_links([t for _, t, _ in rows])
+    got = {r["doc_id"]: r["n_links"] for r in jaccard.join(table(spark, rows)).collect()}
+    truth = {i: len(links[n]) for n, (i, _, _) in enumerate(rows)}
+    assert sum(truth.values()) >= 100
+    assert sum(got[i] != truth[i] for i in truth) <= 0.01 * sum(truth.values())
+
+
+def test_sorted_tries_link_neighbours_of_like_sketches():
+    paths = np.array([[0, 1, 1, 5], [0, 1, 1, 6], [0, 1, 1, 7], [0, 1, 2, 7], [1, 1, 1, 7]], np.uint16)
+    alike, other = np.zeros((1, jaccard.HASHES // 4), np.uint8), np.full((1, jaccard.HASHES // 4), 255, np.uint8)
+    sketches = np.concatenate([alike, other, alike, alike, alike])
+    # a row passes over one that is unlike it, and stops where the shortest prefix or the tree ends
+    assert jaccard.nearest_before(paths, sketches, 3, 0.6).tolist() == [-1, -1, 0, -1, -1]
+    assert jaccard.nearest_before(paths, sketches, 2, 0.6).tolist() == [-1, -1, 0, 2, -1]
+
+
 def test_jaccard_join_edges(spark, edge, empty):
     got = jaccard.join(edge).collect()
     assert len(got) == len(EDGE)
