@@ -34,8 +34,9 @@ def mine_naive(events: DataFrame, task: MiningTask, cal: Calendar) -> DataFrame:
 
 
 def part_of(candidates: DataFrame, part: int, parts: int = 8) -> DataFrame:
-    """The first ``part`` of ``parts`` equal shares of a candidate list, by hash order; a share is a hash range, so nothing is sorted."""
-    return candidates.where(F.pmod(F.xxhash64(*candidates.columns), F.lit(parts)) < part)
+    """The first ``part`` of ``parts`` about equal shares of a candidate list, by a hash of its names, so nothing is sorted."""
+    digits = F.substring(F.md5(F.concat_ws("|", *candidates.columns)), 1, 4)
+    return candidates.where(F.conv(digits, 16, 10).cast("int") % parts < part)
 
 
 def run_parts(events: DataFrame, task: MiningTask, cal: Calendar, candidates: DataFrame, parts: int = 8, engine: str = "join") -> list[tuple[int, int, float]]:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grainmine.functions.calendar import Calendar
-from grainmine.operators.mine import Report, evaluate, mine
+from grainmine.operators.mine import Report, bounded_product, evaluate, mine
 from grainmine.operators.match import above
 from grainmine.plans.skeleton import MiningTask, Skeleton, TypeRule
 
@@ -24,13 +24,16 @@ def differ(a: str, b: str) -> TypeRule:
 def with_calendar_root(events: DataFrame, cal: Calendar, gran: str, name: str) -> DataFrame:
     """The events and, in every sequence, a pseudo-event at the start of each tick that the sequence's own span of time touches.
 
-    Its ids are negative, so they meet no event's.
+    Its ids are negative, so they meet no event's; ids repeat across sequences, where an anchor is told by both.
     """
     ticks = cal.table(events.sparkSession, [gran]).groupBy("tick").agg(F.min("start").alias("start"), F.max("end").alias("end"))
     span = events.groupBy("seq_id").agg(F.min("ts").alias("low"), F.max("ts").alias("high"))
-    # one equality a day keeps the join from a nested loop: a tick meets a sequence on the days it starts within the span
-    days = span.withColumn("day", F.explode(F.sequence(F.to_date("low") - F.expr("interval 40 days"), F.to_date("high"))))
-    made = days.join(F.broadcast(ticks), F.to_date(ticks["start"]) == days["day"]).where((F.col("end") > F.col("low")) & (F.col("start") <= F.col("high")))
+    # an equality on buckets as wide as the widest tick keeps the join from a nested loop: a tick that touches the span
+    # starts in one of the span's buckets or in the one before
+    widest = ticks.agg(F.max(F.date_diff("end", "start"))).first()[0]
+    bucket = lambda ts: F.floor(F.unix_date(F.to_date(ts)) / ((widest or 0) + 1)).cast("int")
+    ranges = span.withColumn("bucket", F.explode(F.sequence(bucket("low") - 1, bucket("high"))))
+    made = ranges.join(F.broadcast(ticks.withColumn("bucket", bucket("start"))), "bucket").where((F.col("end") > F.col("low")) & (F.col("start") <= F.col("high")))
     roots = made.select("seq_id", (-F.col("tick")).alias("event_id"), F.col("start").alias("ts"), F.lit(name).alias("etype"))
     return events.select("seq_id", "event_id", "ts", "etype").unionByName(roots)
 
@@ -76,7 +79,7 @@ class Session:
         for s in task.skeleton.free:
             if s not in cands.columns:
                 own = types.select(F.col("etype").alias(s))
-                cands = cands.crossJoin(F.broadcast(own.where(F.col(s).isin(list(task.allowed[s]))) if s in task.allowed else own))
+                cands = bounded_product(cands, own.where(F.col(s).isin(list(task.allowed[s]))) if s in task.allowed else own)
             elif s in task.allowed:
                 cands = cands.where(F.col(s).isin(list(task.allowed[s])))
         return evaluate(self.events, task, self.cal, cands).where(above(F.col("n_match"), task.min_conf, total))

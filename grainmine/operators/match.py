@@ -79,6 +79,16 @@ def offered(rows: DataFrame, tick: Column, bound: Bound) -> DataFrame:
     return rows.where(tick.isNotNull()).withColumn("meet", one if bound.lo == bound.hi else F.explode(F.sequence(tick - bound.hi, one)))
 
 
+#: Rows of a table of types or typings that is broadcast (a few dozen bytes each); a longer one is shuffled.
+BROADCAST_ROWS = 200_000
+
+
+def only(rows: DataFrame, table: DataFrame, columns: list[str]) -> DataFrame:
+    """Rows whose columns stand in the table, which is broadcast only where it is short."""
+    short = table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    return rows.join(F.broadcast(table) if short else table, columns, "left_semi")
+
+
 def slot_column(slot: str, what: str) -> str:
     return f"{slot}_{what}"
 
@@ -88,7 +98,7 @@ def witnesses(events: DataFrame, slot: str, grans: list[str], types: DataFrame |
     if allowed is not None:
         events = events.where(F.col("etype").isin(list(allowed)))
     rows = events.select("seq_id", F.col("event_id").alias(slot_column(slot, "id")), F.col("ts").alias(slot_column(slot, "ts")), F.col("etype").alias(slot), *(F.col(tick_key(g)).alias(slot_column(slot, tick_key(g))) for g in grans))
-    return rows.join(F.broadcast(types.select(slot).distinct()), slot, "left_semi") if types is not None else rows
+    return only(rows, types.select(slot).distinct(), [slot]) if types is not None else rows
 
 
 def _reads_one_tick(plan: Plan, slot: str, into: Mapping[str, frozenset], key: tuple[str | None, Bound]) -> bool:
@@ -99,7 +109,7 @@ def _reads_one_tick(plan: Plan, slot: str, into: Mapping[str, frozenset], key: t
 
 
 def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, allowed: Mapping[str, tuple] | None = None, candidates: DataFrame | None = None, rules: tuple[TypeRule, ...] = (), keep_events: bool = False) -> DataFrame:
-    """(anchor, one column a free slot): the distinct typings that each anchor's matches have.
+    """(seq_id, anchor, one column a free slot): the distinct typings that each anchor's matches have.
 
     ``anchors`` and ``events`` carry tick columns, anchors their bucket of ``width`` seconds; ``candidates`` restricts to tuples over some or all slots.
     ``keep_events`` returns the matches themselves, with each slot's event id, and merges nothing.
@@ -154,7 +164,7 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
             state = state.join(side.withColumn("bucket", F.explode(F.array(own, own - 1))), ["seq_id", "bucket"]).where(on)
         placed.append(slot)
         if candidates is not None and n and all(s in candidates.columns for s in placed):
-            state = state.join(F.broadcast(candidates.select(*placed).distinct()), placed, "left_semi")
+            state = only(state, candidates.select(*placed).distinct(), placed)
         if keep_events:
             continue
         open_slots = {}
@@ -166,7 +176,7 @@ def match_types(anchors: DataFrame, events: DataFrame, plan: Plan, width: int, a
                 open_slots[s] = ([slot_column(s, tick_key(g)) for g in grans], set(clash) <= set(arcs))
         ticks = [c for cols, _ in open_slots.values() for c in cols]
         if not later:
-            state = state.select("anchor", *placed).distinct()
+            state = state.select("seq_id", "anchor", *placed).distinct()
         elif len(open_slots) == 1 and next(iter(open_slots.values()))[1]:
             s = next(iter(open_slots))
             earliest = s

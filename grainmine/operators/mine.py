@@ -34,6 +34,8 @@ class Report:
     rounds: int = 0
     reason: str | None = None
     stages: list[tuple] = field(default_factory=list)
+    #: The candidate typings of the last stage that ran.
+    last_candidates: DataFrame | None = None
 
     def automata(self) -> int:
         """Automata that a one-by-one evaluation of the stages' candidates would start."""
@@ -99,11 +101,40 @@ def adjusted_threshold(conf: Fraction, n: int, dropped: int) -> Fraction | None:
     return conf * n / (n - dropped) if n - dropped > conf * n else None
 
 
+#: Typings that a product of survivors may make; a task beyond it needs type restrictions.
+MAX_PRODUCT = 10**9
+
+
+def bounded_product(out: DataFrame, single: DataFrame) -> DataFrame:
+    """All combinations, where the sizes of both sides allow it: the product is what the stage has to evaluate."""
+    size = out.count() * single.count()
+    if size > MAX_PRODUCT:
+        raise ValueError(f"{size} candidate typings; restrict the types of a slot or raise the least confidence")
+    return out.crossJoin(F.broadcast(single))
+
+
+def linked_outside(slots: tuple[str, ...], results: dict[tuple[str, ...], DataFrame]) -> list[tuple[list[str], DataFrame]]:
+    """Typings of some of the slots that two earlier results allow together, through a slot outside that both hold.
+
+    Two results over (o, a) and (o, b) leave of the pairs (a, b) those with a common type at o.
+    """
+    touching = [k for k in results if len(k) > 1 and set(k) & set(slots) and not set(k) <= set(slots)]
+    found = []
+    for i, x in enumerate(touching):
+        for y in touching[i + 1 :]:
+            own_x, own_y = set(x) & set(slots), set(y) & set(slots)
+            if (set(x) & set(y)) - set(slots) and not (own_x <= own_y or own_y <= own_x):
+                common = [s for s in x if s in y]
+                columns = [s for s in slots if s in own_x | own_y]
+                found.append((columns, results[x].select(*x).join(results[y].select(*y), common).select(*columns).distinct()))
+    return found
+
+
 def gen_candidates(slots: tuple[str, ...], results: dict[tuple[str, ...], DataFrame], combos: bool, types: DataFrame, task: MiningTask) -> DataFrame:
     """Typings of the slots that every earlier result allows.
 
-    Single-slot survivors are multiplied; with ``combos`` every earlier result over a subset of the slots filters the tuple,
-    and one over more slots filters by its projection.
+    With ``combos`` earlier results over subsets of the slots are joined, then pairs of results that share a slot outside;
+    a result over more slots filters by its projection.  Slots that none covers are multiplied by their survivors.
     """
     out: DataFrame | None = None
     used = [k for k in results if len(k) > 1 and set(k) <= set(slots)] if combos else []
@@ -113,15 +144,24 @@ def gen_candidates(slots: tuple[str, ...], results: dict[tuple[str, ...], DataFr
             out = own
         else:
             shared = [s for s in key if s in out.columns]
-            out = out.join(own, shared) if shared else out.crossJoin(own)
+            out = out.join(own, shared) if shared else bounded_product(out, own)
+    linked = linked_outside(slots, results) if combos else []
+    for columns, own in linked:
+        shared = [] if out is None else [s for s in columns if s in out.columns]
+        if out is None:
+            out = own
+        elif shared:
+            out = out.join(own, shared)
     for s in slots:
         single = survivors(s, results, types, task)
         if out is None:
             out = single
         elif s in out.columns:
-            out = out.join(F.broadcast(single), s, "left_semi")
+            out = out.join(single, s, "left_semi")
         else:
-            out = out.crossJoin(F.broadcast(single))
+            out = bounded_product(out, single)
+    for columns, own in linked:
+        out = out.join(own, columns, "left_semi")
     if combos:
         for key in results:
             shared = [s for s in slots if s in key]
@@ -176,8 +216,11 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
     ready = with_ticks(events, cal, whole.grans())
     if fused_pass:
         ready = materialise(ready)
-    first = ready.agg(F.count("*").alias("n"), F.count(F.when(F.col("etype") == F.lit(task.root_type), 1)).alias("roots"), F.min("ts").alias("first"), F.max("ts").alias("last")).first()
-    report.n_events, report.n_anchor = first["n"], first["roots"]
+    # one scan: the alphabet, roots, range of time and what step 2 leaves
+    passes = thinning_condition(task.skeleton, thin_mode) if 2 in steps else F.lit(True)
+    by_type = materialise(ready.groupBy("etype").agg(F.count("*").alias("n"), F.count(F.when(passes, 1)).alias("kept"), F.min("ts").alias("first"), F.max("ts").alias("last")))
+    first = by_type.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("kept"), F.lit(0)).alias("kept"), F.coalesce(F.sum(F.when(F.col("etype") == F.lit(task.root_type), F.col("n"))), F.lit(0)).alias("roots"), F.min("first").alias("first"), F.max("last").alias("last")).first()
+    report.n_events, report.n_kept, report.n_anchor = first["n"], first["kept"], first["roots"]
     if first["n"]:
         check_range(cal, whole.grans(), first["first"], first["last"], net.horizon())
     kept = thin_events(ready, task.skeleton, thin_mode, 2 in steps)
@@ -190,9 +233,8 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
         anchors = materialise(thin_anchors(anchors, kept, whole, task, width, typed_witness))
     counted = anchors.agg(F.count("*").alias("n")).first()["n"]
     report.n_dropped = total - counted
-    report.n_kept = kept.count() if 2 in steps else report.n_events
     report.adjusted = adjusted_threshold(conf, total, report.n_dropped) if total else None
-    types = materialise(kept.select("etype").distinct())
+    types = by_type.where("kept > 0").select("etype")
     n_types = types.count()
     empty = types.select(*(F.col("etype").alias(s) for s in slots), F.lit(0).cast("bigint").alias("n_match")).limit(0)
     if total == 0 or report.adjusted is None:
@@ -206,6 +248,7 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
         naive = prod(len(task.allowed[s]) if s in task.allowed else n_types for s in own)
         cands = materialise(gen_candidates(own, results, combos, types, task)) if results or len(own) == 1 else None
         n_cands = cands.count() if cands is not None else naive
+        report.last_candidates = cands
         if n_cands:
             matches = match_types(anchors, kept, Plan.of(skeleton, net), width, task.allowed, cands, task.rules)
             found = materialise(supports(matches, list(own)).where(above(F.col("n_match"), conf, total)))

@@ -45,10 +45,16 @@ def accepting_anchors(events: DataFrame, task: MiningTask, typings: list[dict],
     return _by_bucket(events, grans, task.root_type, width).groupBy("seq_id", "bucket").applyInArrow(kernel, "typing bigint, anchor bigint")
 
 
+#: Typings that one run of automata takes; every task holds all of them.
+MAX_TYPINGS = 100_000
+
+
 def count_accepting(events: DataFrame, task: MiningTask, candidates: DataFrame, width: int) -> DataFrame:
-    """Supports of candidate typings, one automaton a typing and anchor; for lists that fit the driver."""
+    """Supports of at most ``MAX_TYPINGS`` candidate typings, one automaton a typing and anchor; longer lists are refused."""
     slots = list(task.skeleton.free)
-    typings = [r.asDict() for r in candidates.select(*slots).distinct().orderBy(*slots).collect()]
+    typings = [r.asDict() for r in candidates.select(*slots).distinct().orderBy(*slots).limit(MAX_TYPINGS + 1).collect()]
+    if len(typings) > MAX_TYPINGS:
+        raise ValueError(f"more than {MAX_TYPINGS} typings for the automata; deal the list in parts or use the joins")
     found = accepting_anchors(events, task, typings, width).groupBy("typing").agg(F.count("*").alias("n_match"))
     kind = candidates.schema
     names = events.sparkSession.createDataFrame([(n, *(t[s] for s in slots)) for n, t in enumerate(typings)], "typing bigint, " + ", ".join(f"`{s}` {kind[s].dataType.simpleString()}" for s in slots))

@@ -17,7 +17,7 @@ from grainmine.operators.mine import evaluate, gen_candidates, mine
 from grainmine.plans.propagate import propagate
 from grainmine.plans.skeleton import MiningTask, Skeleton
 from grainmine.registry import sqltext as Q
-from grainmine.registry.core import CAL, DAY_WEEKS, EV, FOUR_SIX, IMPOSSIBLE, PANEL, REPORT_ALLOWED, RISE_REPORT, TWO_BDAYS, task_of
+from grainmine.registry.core import CAL, DAY_WEEKS, EV, FOUR_SIX, IMPOSSIBLE, PANEL, REPORT_ALLOWED, RISE_REPORT, TWO_BDAYS, task_of, witness_sql
 from grainmine.sources import panels
 from grainmine.sources.events import detailed_user_events, turn_events, user_events, with_type_ids
 from grainmine.sources.storage import materialise
@@ -26,6 +26,8 @@ from grainmine.streaming import stream
 QUERIES: dict = {}
 ORACLE: dict = {}
 BRAND_ROOT = "Brand#1:7"
+#: The published search starts from a small drop: few anchors on the given panel.
+SMALL_DROP = "Brand#1:3"
 #: Least confidence of the panel search: at the small scale no pair of slots passes a higher one.
 PANEL_CONF = "2/5"
 
@@ -107,21 +109,25 @@ def mine_naive(spark, sf_dir):
 
 PANEL_EV = f"{Q.calendar_ctes()}, {Q.panel_ctes('panel', Q.BRAND_PRICES)}"
 #: Supports of the panel structure with the frontier kept small: the week and earliest instant of X2 are all that X3 reads.
-PANEL_SUPPORTS = f"""{PANEL_EV}, ev AS (SELECT row_number() OVER (ORDER BY ts, etype) AS event_id, ts, etype, p.k_bday, cal.k_bweek FROM panel p JOIN cal ON cal_day = CAST(ts AS DATE)),
-anchors AS (SELECT event_id, ts, k_bday FROM ev WHERE etype = '{BRAND_ROOT}'),
+def panel_supports(root: str) -> str:
+    return f"""{PANEL_EV}, ev AS (SELECT row_number() OVER (ORDER BY ts, etype) AS event_id, ts, etype, p.k_bday, cal.k_bweek FROM panel p JOIN cal ON cal_day = CAST(ts AS DATE)),
+anchors AS (SELECT event_id, ts, k_bday FROM ev WHERE etype = '{root}'),
 s12 AS (SELECT DISTINCT a.event_id AS anchor, x1.etype AS X1, x2.etype AS X2, x2.event_id AS id2, x2.ts AS ts2, x2.k_bweek AS week2
   FROM anchors a JOIN ev x1 ON x1.k_bday BETWEEN a.k_bday AND a.k_bday + 2 AND x1.event_id <> a.event_id AND x1.ts >= a.ts
   JOIN ev x2 ON x2.k_bday BETWEEN x1.k_bday + 1 AND x1.k_bday + 2),
 f12 AS (SELECT anchor, X1, X2, week2, min(ts2) AS ts2, arg_min(id2, ts2) AS id2 FROM s12 GROUP BY ALL),
 sup AS (SELECT X1, X2, X3, count(*) AS n_match FROM (SELECT DISTINCT anchor, X1, X2, x3.etype AS X3 FROM f12 JOIN ev x3 ON x3.k_bweek = week2 AND x3.ts >= ts2 AND x3.event_id <> id2) GROUP BY ALL)"""
+
+
+PANEL_SUPPORTS = panel_supports(BRAND_ROOT)
 PANEL_ANCHORS = "(SELECT count(*) FROM anchors)"
 
 
-def brand_search(spark, sf_dir, conf: str, **options):
+def brand_search(spark, sf_dir, conf: str, root_name: str = BRAND_ROOT, **options):
     """The panel search over coded types; names return at the end."""
     events, types = with_type_ids(panels.brand_panel(spark, sf_dir, CAL))
     events, types = materialise(events), materialise(types)
-    root = types.where(F.col("type_name") == BRAND_ROOT).first()
+    root = types.where(F.col("type_name") == root_name).first()
     if root is None:
         return no_rows(spark, PANEL), None
     found, report = mine(events, MiningTask(PANEL, root["type_id"], Fraction(conf)), CAL, **options)
@@ -144,49 +150,103 @@ def top_patterns(spark, sf_dir):
     return top.select(F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("n_match"), "X1", "X2", "X3")).cast("bigint").alias("rank"), "X1", "X2", "X3", "n_match")
 
 
-def stages_sql() -> str:
-    """Candidates and frequent typings of the seven stages, with every earlier result as a filter."""
+def stage_ctes(root: str, tenths: int, tag: str = "") -> str:
+    """Candidates c1..c7 and frequent typings f1..f7 of the seven stages, with every earlier result as a filter."""
     net = propagate(PANEL, CAL)
     parts, frequent = [], {}
     chains = [("X1",), ("X2",), ("X3",), ("X1", "X2"), ("X1", "X3"), ("X2", "X3"), ("X1", "X2", "X3")]
     whole = ("X1", "X2", "X3")
-    reports = []
     for n, own in enumerate(chains, 1):
         if own == whole:
             sup = "SELECT X1, X2, X3, n_match FROM sup"
         else:
-            sup = Q.supports_sql(net.project(("X0", *own)), BRAND_ROOT).replace("X0.seq_id = X", "0 = 0 * X").replace(".seq_id", ".event_id")
+            sup = Q.supports_sql(net.project(("X0", *own)), root).replace("X0.seq_id = X", "0 = 0 * X").replace(".seq_id", ".event_id")
         if len(own) == 1:
             cand = f"SELECT DISTINCT etype AS {own[0]} FROM ev"
         else:
             singles = []
             for s in own:
-                tests = [f"SELECT DISTINCT {s} FROM f{i}" for i, c in enumerate(chains[: n - 1], 1) if s in c]
+                tests = [f"SELECT DISTINCT {s} FROM f{tag}{i}" for i, c in enumerate(chains[: n - 1], 1) if s in c]
                 singles.append(f"(SELECT DISTINCT etype AS {s} FROM ev WHERE " + " AND ".join(f"etype IN ({t})" for t in tests) + ")")
             cand = f"SELECT {', '.join(own)} FROM {' CROSS JOIN '.join(f'{x} q{i}' for i, x in enumerate(singles))}"
             pairs = [(i, c) for i, c in enumerate(chains[: n - 1], 1) if len(c) > 1 and set(c) <= set(own)]
             if pairs:
-                cand += " WHERE " + " AND ".join(f"({', '.join(c)}) IN (SELECT ({', '.join(c)}) FROM f{i})" for i, c in pairs)
-            elif n in (5, 6):
-                pass
+                cand += " WHERE " + " AND ".join(f"({', '.join(c)}) IN (SELECT ({', '.join(c)}) FROM f{tag}{i})" for i, c in pairs)
         # one earlier pair joined with another over a shared slot narrows the stage of the third pair
         if own == ("X2", "X3"):
-            cand += " WHERE (X2, X3) IN (SELECT (f4.X2, f5.X3) FROM f4 JOIN f5 ON f4.X1 = f5.X1)"
-        parts.append(f"c{n} AS ({cand})")
-        parts.append(f"f{n} AS (SELECT s.* FROM ({sup}) s SEMI JOIN c{n} USING ({', '.join(own)}) WHERE s.n_match * 5 > 2 * {PANEL_ANCHORS})")
-        frequent[own] = n
-        reports.append(f"SELECT CAST({n} AS BIGINT) AS stage, (SELECT count(*) FROM c{n}) AS n_candidates, (SELECT count(*) FROM f{n}) AS n_frequent")
-    return f"WITH {PANEL_SUPPORTS}, {', '.join(parts)} {' UNION ALL '.join(reports)}"
+            cand += f" WHERE (X2, X3) IN (SELECT (p.X2, q.X3) FROM f{tag}4 p JOIN f{tag}5 q ON p.X1 = q.X1)"
+        parts.append(f"c{tag}{n} AS ({cand})")
+        parts.append(f"f{tag}{n} AS (SELECT s.* FROM ({sup}) s SEMI JOIN c{tag}{n} USING ({', '.join(own)}) WHERE s.n_match * 10 > {tenths} * {PANEL_ANCHORS})")
+    return ", ".join(parts)
 
 
-@query("stage_report", stages_sql())
-def stage_report(spark, sf_dir):
-    """Candidates and frequent typings by stage."""
-    _, report = brand_search(spark, sf_dir, PANEL_CONF)
+def ran(stage: int, tag: str = "") -> str:
+    """A stage runs when every earlier one found something."""
+    return " AND ".join(["true", *(f"EXISTS (FROM f{tag}{i})" for i in range(1, stage))])
+
+
+def stages_sql(root: str) -> str:
+    reports = [f"SELECT CAST({n} AS BIGINT) AS stage, (SELECT count(*) FROM c{n}) AS n_candidates, (SELECT count(*) FROM f{n}) AS n_frequent WHERE {ran(n)}" for n in range(1, 8)]
+    return f"WITH {panel_supports(root)}, {stage_ctes(root, 4)} {' UNION ALL '.join(reports)}"
+
+
+def stage_rows(spark, report) -> DataFrame:
     rows = [(s[0], s[3], s[4]) for s in report.stages] if report else []
     return spark.createDataFrame(rows, "stage bigint, n_candidates bigint, n_frequent bigint")
 
 
+@query("stage_report", stages_sql(BRAND_ROOT))
+def stage_report(spark, sf_dir):
+    """Candidates and frequent typings by stage."""
+    return stage_rows(spark, brand_search(spark, sf_dir, PANEL_CONF)[1])
+
+
+@query("stage_report_small_drop", stages_sql(SMALL_DROP))
+def stage_report_small_drop(spark, sf_dir):
+    """The same stages from the published class of root, a small drop."""
+    return stage_rows(spark, brand_search(spark, sf_dir, PANEL_CONF, SMALL_DROP)[1])
+
+
+CONFIDENCES = range(3, 10)
+
+
+def confidence_sql() -> str:
+    ctes = ", ".join(stage_ctes(SMALL_DROP, c, f"{c}_") for c in CONFIDENCES)
+    total = lambda c: " + ".join(f"CASE WHEN {ran(n, f'{c}_')} THEN (SELECT count(*) FROM c{c}_{n}) ELSE 0 END" for n in range(1, 8))
+    rows = [f"SELECT '{c}/10' AS conf, CAST({total(c)} AS BIGINT) AS n_candidates, CASE WHEN {ran(7, f'{c}_')} THEN (SELECT count(*) FROM f{c}_7) ELSE 0 END AS n_solutions" for c in CONFIDENCES]
+    return f"WITH {panel_supports(SMALL_DROP)}, {ctes} {' UNION ALL '.join(rows)}"
+
+
+@query("sweep_confidence_stages", confidence_sql())
+def sweep_confidence_stages(spark, sf_dir):
+    """Candidates that the steps leave, over all stages, and solutions, by least confidence: one whole search each."""
+    rows = []
+    for c in CONFIDENCES:
+        found, report = brand_search(spark, sf_dir, f"{c}/10", SMALL_DROP)
+        rows.append((f"{c}/10", sum(s[3] for s in report.stages) if report else 0, found.count()))
+    return spark.createDataFrame(rows, "conf string, n_candidates bigint, n_solutions bigint")
+
+
+@query("stage_through_shared_slot", Q.values_sql(["X2", "X3"], [("p", "r"), ("q", "s")]))
+def stage_through_shared_slot(spark, sf_dir):
+    """Pairs (X2, X3) that some X1 links: two of the four that the survivors of each slot would make."""
+    first = spark.createDataFrame([("a", "p"), ("b", "q")], "X1 string, X2 string")
+    second = spark.createDataFrame([("a", "r"), ("b", "s")], "X1 string, X3 string")
+    types = spark.createDataFrame([(t,) for t in "abpqrs"], "etype string")
+    return gen_candidates(("X2", "X3"), {("X1", "X2"): first, ("X1", "X3"): second}, True, types, MiningTask(PANEL, "a", Fraction(1, 2)))
+
+
+REPORT_KEPT = "(k_bday IS NOT NULL OR k_week IS NOT NULL OR k_hour IS NOT NULL)"
+
+
+@query("search_report", f"WITH {EV}, n AS (SELECT count(*) AS roots FROM ev WHERE etype = 'signup'), left_over AS (SELECT count(*) AS n FROM ev a WHERE a.etype = 'signup' AND {REPORT_KEPT} AND {witness_sql(RISE_REPORT)}) SELECT (SELECT count(*) FROM ev) AS n_events, (SELECT count(*) FROM ev WHERE {REPORT_KEPT}) AS n_kept, roots AS n_anchor, roots - left_over.n AS n_dropped, CAST(roots AS DOUBLE) / 20 / left_over.n AS adjusted, CAST((SELECT count(DISTINCT etype) ** 2 * 1 FROM ev) AS BIGINT) AS n_naive, (SELECT count(*) FROM ({Q.mined_sql(EV, RISE_REPORT, 'signup', 1, 20, REPORT_ALLOWED)})) AS n_solutions FROM n, left_over")
+def search_report(spark, sf_dir):
+    """What each step of one search leaves: events, root occurrences and the threshold among them, against the naive number of typings."""
+    found, report = mine(user_events(spark, sf_dir), task_of(RISE_REPORT, "1/20", REPORT_ALLOWED), CAL)
+    row = (report.n_events, report.n_kept, report.n_anchor, report.n_dropped, float(report.adjusted or 0), int(report.stages[-1][2]) if report.stages else 0, found.count())
+    return spark.createDataFrame([row], "n_events bigint, n_kept bigint, n_anchor bigint, n_dropped bigint, adjusted double, n_naive bigint, n_solutions bigint")
+
+
 # -- ablations and sweeps ---------------------------------------------------------------------------------------------------
 
 
@@ -218,50 +278,69 @@ def sweep_confidence(spark, sf_dir):
 
 @query("sweep_types")
 def sweep_types(spark, sf_dir):
-    """Candidates after screening against the size of the alphabet, up to the pairs of slots."""
+    """Candidates over all stages of the three-slot search at the published confidence, for 100, 200 ... types."""
     events, types = with_type_ids(panels.wide_panel(spark, sf_dir, CAL))
     events, types = materialise(events), materialise(types)
     root = types.where(F.col("type_name") == BRAND_ROOT).first()
     rows = []
     n_types = types.count()
-    pair = Skeleton.parse("X0->X1: [0,2] b-day; X1->X2: [1,2] b-day")
-    for top in range(100, n_types + 1, 200) if root is not None else ():
+    for top in range(100, n_types + 1, 100) if root is not None else ():
         own = events.join(F.broadcast(baselines.ranked_types(types, top)), events["etype"] == F.col("type_id"), "left_semi")
-        _, report = mine(own, MiningTask(pair, root["type_id"], Fraction(2, 5)), CAL)
-        rows.append((top, baselines.naive_candidates(MiningTask(pair, 0, Fraction(0)), top), sum(s[3] for s in report.stages)))
+        task = MiningTask(PANEL, root["type_id"], Fraction(7, 10))
+        _, report = mine(own, task, CAL)
+        rows.append((top, baselines.naive_candidates(task, top), sum(s[3] for s in report.stages)))
     return spark.createDataFrame(rows, "n_types bigint, n_naive bigint, n_candidates bigint")
 
 
-@query("sweep_candidates")
+PARTS = 8
+#: A combination's part by the first digits of a hash of its names, so that both engines deal alike.
+PART_SQL = "CAST('0x' || substr(md5(X1 || '|' || X2 || '|' || X3), 1, 4) AS INT) % 8"
+
+
+@query("sweep_candidates", f"WITH {panel_supports(SMALL_DROP)}, {stage_ctes(SMALL_DROP, 4)}, part AS (SELECT *, {PART_SQL} AS place FROM c7), hit AS (SELECT part.place FROM part JOIN sup USING (X1, X2, X3) WHERE n_match * 10 > 4 * {PANEL_ANCHORS}) SELECT CAST(k AS BIGINT) AS part, (SELECT count(*) FROM part WHERE place < k) AS n_candidates, (SELECT count(*) FROM hit WHERE place < k) AS n_frequent FROM range(1, 9) r(k) WHERE {ran(7)}")
 def sweep_candidates(spark, sf_dir):
-    """Frequent typings in 1/4 ... 4/4 of a candidate list, by the joins and, on the smallest part, by the automata."""
-    events = materialise(user_events(spark, sf_dir))
-    types = events.select("etype").distinct()
-    cands = materialise(gen_candidates(RISE_REPORT.free, {}, False, types, task_of(RISE_REPORT)))
-    rows = [(k, n, f) for k, (n, f, _) in enumerate(baselines.run_parts(events, task_of(RISE_REPORT, "1/20"), CAL, cands, 4), 1)]
-    return spark.createDataFrame(rows, "part bigint, n_candidates bigint, n_frequent bigint")
+    """Frequent typings in 1/8 ... 8/8 of the last stage's candidate list, by the joins."""
+    return spark.createDataFrame([(k, n, f) for k, (n, f, _) in enumerate(candidate_runs(spark, sf_dir), 1)], "part bigint, n_candidates bigint, n_frequent bigint")
+
+
+def candidate_runs(spark, sf_dir) -> list[tuple[int, int, float]]:
+    """(candidates, frequent, seconds) of each part of the panel search's last list."""
+    events = materialise(panels.brand_panel(spark, sf_dir, CAL))
+    task = MiningTask(PANEL, SMALL_DROP, Fraction(PANEL_CONF))
+    _, report = mine(events, task, CAL)
+    if not report.stages or report.stages[-1][0] < 7:
+        return []
+    return baselines.run_parts(events, task, CAL, report.last_candidates, PARTS)
 
 
 @query("fit_candidates_growth")
 def fit_candidates_growth(spark, sf_dir):
-    """Quadratic fit of the candidates left against the size of the alphabet, and the naive count at its end."""
+    """Quadratic fit of the candidates left against the size of the alphabet, the cubic fit's first term, and the naive count at its end."""
     points = [(float(r["n_types"]), float(r["n_candidates"])) for r in sweep_types(spark, sf_dir).collect()]
     fit = measures.polynomial_fit(points) if len(points) > 2 else [0.0, 0.0, 0.0]
-    return spark.createDataFrame([(*map(float, fit[-3:]), int(max((x for x, _ in points), default=0)) ** 2)], "square double, slope double, intercept double, n_naive bigint")
+    cubic = measures.polynomial_fit(points, 3)[0] if len(points) > 3 else 0.0
+    return spark.createDataFrame([(*map(float, fit[-3:]), float(cubic), int(max((x for x, _ in points), default=0)) ** 3)], "square double, slope double, intercept double, cube double, n_naive bigint")
 
 
 @query("fit_candidates_time")
 def fit_candidates_time(spark, sf_dir):
-    """Line through the automata's seconds over 1/4 ... 4/4 of a candidate list, and the time that all typings would take."""
+    """Lines through the seconds of both engines over 1/8 ... 8/8 of a candidate list, and the time that all typings would take.
+
+    The joins evaluate the panel search's last list; the automata a list that one automaton a typing and anchor can
+    (two slots of the user events).
+    """
     events = materialise(user_events(spark, sf_dir))
     types = events.select("etype").distinct()
     task = task_of(DAY_WEEKS, "1/20")
     cands = materialise(gen_candidates(DAY_WEEKS.free, {}, False, types, task))
-    runs = baselines.run_parts(events, task, CAL, cands, 4, "nfa")
-    points = spark.createDataFrame([(float(n), s) for n, _, s in runs], "n_candidates double, seconds double")
-    rate = runs[-1][0] / max(runs[-1][2], 1e-9)
-    naive = measures.extrapolated_seconds(baselines.naive_candidates(task_of(RISE_REPORT), types.count()), rate)
-    return measures.linear_fit(points, "n_candidates", "seconds").withColumn("naive_seconds", F.lit(naive))
+    out = None
+    for engine, runs in (("join", candidate_runs(spark, sf_dir)), ("nfa", baselines.run_parts(events, task, CAL, cands, PARTS, "nfa"))):
+        points = spark.createDataFrame([(float(n), s) for n, _, s in runs], "n_candidates double, seconds double")
+        rate = runs[-1][0] / max(runs[-1][2], 1e-9) if runs else 0.0
+        naive = measures.extrapolated_seconds(baselines.naive_candidates(task_of(RISE_REPORT), types.count()), rate)
+        fit = measures.linear_fit(points, "n_candidates", "seconds").withColumn("naive_seconds", F.lit(naive)).withColumn("engine", F.lit(engine))
+        out = fit if out is None else out.unionByName(fit)
+    return out
 
 
 @query("accuracy_against_naive", "SELECT CAST(1 AS DOUBLE) AS precision, CAST(1 AS DOUBLE) AS recall")
@@ -283,19 +362,34 @@ def engines_agree(spark, sf_dir):
 
 # -- extensions ---------------------------------------------------------------------------------------------------------------
 
-WEEKLY = Skeleton.parse("X0->X1: [0,0] week")
 PAIRS = Skeleton.parse("X0->X1: [0,2] b-day; X0->X2: [0,2] b-day")
 
 
-@query("weekly_root", f"WITH {EV}, span AS (SELECT seq_id, min(ts) AS low, max(ts) AS high FROM ev GROUP BY seq_id), roots AS (SELECT seq_id, d FROM span, generate_series(TIMESTAMP '1994-11-28', TIMESTAMP '2024-06-24', INTERVAL 7 DAY) s(d) WHERE d + INTERVAL 7 DAY > low AND d <= high) SELECT e.etype AS X1, count(DISTINCT (r.seq_id, r.d)) AS n_match, (SELECT count(*) FROM roots) AS n_anchor FROM roots r JOIN ev e ON e.seq_id = r.seq_id AND e.ts >= r.d AND e.ts < r.d + INTERVAL 7 DAY GROUP BY e.etype")
+def calendar_root_sql(starts: str, step: str) -> str:
+    return f"WITH {EV}, span AS (SELECT seq_id, min(ts) AS low, max(ts) AS high FROM ev GROUP BY seq_id), roots AS (SELECT seq_id, d FROM span, generate_series({starts}, TIMESTAMP '2024-06-24', INTERVAL {step}) s(d) WHERE d + INTERVAL {step} > low AND d <= high) SELECT e.etype AS X1, count(DISTINCT (r.seq_id, r.d)) AS n_match, (SELECT count(*) FROM roots) AS n_anchor FROM roots r JOIN ev e ON e.seq_id = r.seq_id AND e.ts >= r.d AND e.ts < r.d + INTERVAL {step} GROUP BY e.etype"
+
+
+def calendar_rooted(spark, sf_dir, gran: str) -> DataFrame:
+    """In how many ticks of a user's span does each type happen?"""
+    events = materialise(extensions.with_calendar_root(user_events(spark, sf_dir), CAL, gran, "tick-start"))
+    total = events.where("etype = 'tick-start'").count()
+    found = solved(spark, events, MiningTask(Skeleton.parse(f"X0->X1: [0,0] {gran}"), "tick-start", Fraction(0)))
+    return found.where("X1 <> 'tick-start'").select("X1", "n_match", F.lit(total).cast("bigint").alias("n_anchor"))
+
+
+@query("weekly_root", calendar_root_sql("TIMESTAMP '1994-11-28'", "7 DAY"))
 def weekly_root(spark, sf_dir):
-    """In how many weeks of a user's span does each type happen?"""
-    events = extensions.with_calendar_root(user_events(spark, sf_dir), CAL, "week", "week-start")
-    # ids of pseudo-events repeat across sequences: the pair of both is the anchor
-    events = materialise(events.withColumn("event_id", F.when(F.col("event_id") < 0, F.col("event_id") * 1_000_000 - F.col("seq_id")).otherwise(F.col("event_id"))))
-    task = MiningTask(WEEKLY, "week-start", Fraction(0))
-    total = events.where("etype = 'week-start'").count()
-    return solved(spark, events, task).where("X1 <> 'week-start'").select("X1", "n_match", F.lit(total).cast("bigint").alias("n_anchor"))
+    return calendar_rooted(spark, sf_dir, "week")
+
+
+@query("monthly_root", calendar_root_sql("TIMESTAMP '1994-12-01'", "1 MONTH"))
+def monthly_root(spark, sf_dir):
+    return calendar_rooted(spark, sf_dir, "month")
+
+
+@query("quarterly_root", calendar_root_sql("TIMESTAMP '1994-10-01'", "3 MONTH"))
+def quarterly_root(spark, sf_dir):
+    return calendar_rooted(spark, sf_dir, "quarter")
 
 
 @query("same_type_rule", f"WITH {EV}, n AS (SELECT count(*) AS n FROM ev WHERE etype = 'signup'), sup AS ({Q.supports_sql(PAIRS, 'signup', None, 'AND X1.etype = X2.etype')}) SELECT X1, X2, n_match FROM sup, n WHERE n_match * 20 > n")

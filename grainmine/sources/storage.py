@@ -9,9 +9,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder below the session's checkpoint folder; a local one only where none is set."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/grainmine-checkpoints"
-    return f"{base.rstrip('/')}/stage-{uuid.uuid4().hex}"
+    """A new folder below the session's checkpoint folder; a local one where none is set and all tasks run in this process."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = f"file://{tempfile.gettempdir()}/grainmine-checkpoints"
+    return f"{base.rstrip('/')}/grainmine-{uuid.uuid4().hex}"
 
 
 def materialise(df: DataFrame) -> DataFrame:

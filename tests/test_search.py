@@ -5,8 +5,8 @@ import pytest
 
 from grainmine.functions.calendar import Calendar, with_ticks
 from grainmine.operators import baselines, extensions, measures, nfa
-from grainmine.operators.match import Plan, anchors_of, match_types, prepare, supports, width_of
-from grainmine.operators.mine import adjusted_threshold, evaluate, mine, plan_stages
+from grainmine.operators.match import Plan, anchors_of, match_types, only, prepare, supports, width_of
+from grainmine.operators.mine import adjusted_threshold, evaluate, gen_candidates, mine, plan_stages
 from grainmine.plans.propagate import propagate
 from grainmine.plans.skeleton import MiningTask, Skeleton, random_skeleton
 from grainmine.registry.core import CAL, IMPOSSIBLE, PANEL, QUARTER, RISE_REPORT, TWO_BDAYS
@@ -150,3 +150,40 @@ def test_sessions_reuse_earlier_solutions(spark, sf):
     longer = MiningTask(Skeleton.parse("X0->X1: [0,1] b-day; X1->X2: [0,0] b-week"), "signup", "1/10")
     found = session.refine(longer)
     assert session.reused == 1 and rows_of(found) == rows_of(mine(session.events, longer, CAL)[0])
+
+
+def test_results_that_share_a_slot_outside_narrow_a_stage(spark):
+    """(X2, X3) needs an X1 that both earlier results hold; the survivors alone would make four pairs."""
+    first = spark.createDataFrame([("a", "p"), ("b", "q")], "X1 string, X2 string")
+    second = spark.createDataFrame([("a", "r"), ("b", "s")], "X1 string, X3 string")
+    types = spark.createDataFrame([(t,) for t in "abpqrs"], "etype string")
+    task, results = MiningTask(PANEL, "a", Fraction(1, 2)), {("X1", "X2"): first, ("X1", "X3"): second}
+    assert rows_of(gen_candidates(("X2", "X3"), results, True, types, task)) == {("p", "r"), ("q", "s")}
+    assert len(rows_of(gen_candidates(("X2", "X3"), results, False, types, task))) == 4
+    whole = {**results, ("X2", "X3"): spark.createDataFrame([("p", "r"), ("q", "r")], "X2 string, X3 string")}
+    assert rows_of(gen_candidates(("X1", "X2", "X3"), whole, True, types, task)) == {("a", "p", "r")}
+
+
+def test_a_product_beyond_its_bound_is_refused(spark, monkeypatch):
+    monkeypatch.setattr("grainmine.operators.mine.MAX_PRODUCT", 10)
+    types = spark.createDataFrame([(t,) for t in "abcd"], "etype string")
+    with pytest.raises(ValueError, match="16 candidate typings"):
+        gen_candidates(("X1", "X2"), {}, False, types, MiningTask(PANEL, "a", Fraction(1, 2)))
+
+
+def test_calendar_roots_of_long_ticks(spark):
+    """A quarter that began long before the only event is a root; sequences share ids of pseudo-events, not anchors."""
+    rows = [(1, 1, datetime(2024, 3, 20), "a"), (2, 2, datetime(2024, 3, 21), "a"), (2, 3, datetime(2024, 5, 2), "b")]
+    events = spark.createDataFrame(rows, "seq_id bigint, event_id bigint, ts timestamp_ntz, etype string")
+    rooted = extensions.with_calendar_root(events, CAL, "quarter", "q")
+    starts = {(r["seq_id"], r["ts"]) for r in rooted.where("etype = 'q'").collect()}
+    assert starts == {(1, datetime(2024, 1, 1)), (2, datetime(2024, 1, 1)), (2, datetime(2024, 4, 1))}
+    found, report = mine(rooted, MiningTask(Skeleton.parse("X0->X1: [0,0] quarter"), "q", Fraction(0)), CAL)
+    assert report.n_anchor == 3 and rows_of(found.where("X1 <> 'q'")) == {("a", 2), ("b", 1)}
+
+
+def test_shuffled_where_a_table_is_long(spark, monkeypatch):
+    monkeypatch.setattr("grainmine.operators.match.BROADCAST_ROWS", 3)
+    rows, table = spark.range(10).withColumnRenamed("id", "a"), spark.range(5).withColumnRenamed("id", "a")
+    joined = only(rows, table, ["a"])
+    assert "ResolvedHint" not in joined._jdf.queryExecution().analyzed().toString() and joined.count() == 5
