@@ -1,96 +1,152 @@
 """Line dedup by a log-template tree: lines of a template that recurs across documents are dropped.
 
-The tree has a fixed depth: token count, then the leading tokens, then the constant part.  Tokens that hold digits,
-addresses or links are variable at once.  Other variable fields are found at the leaf: a line is offered under its
-whole masked form and, if enough tokens are left, under its even and its odd places alone, so that a template may
-vary in the other half.  A template recurs when it stands in at least ``MIN_TEXTS`` different texts, whatever else
-they hold.  So boilerplate goes, also where a passage of it has several lines or a text nothing else.  Exact copies
+The tree has a fixed depth: token count, then the ``LEADING`` first tokens.  Tokens that hold a digit, ``://`` or ``@`` are
+variable at once.  The lines of one leaf are generalised by what their places hold: a token that stands at its place in at
+least ``MIN_TEXTS`` of the leaf's texts is constant, any other is variable, wherever it stands.  As a variable word
+may itself be frequent, a line is offered under stricter readings too, where a constant token has to stand in a
+sixteenth and in a quarter of the leaf's texts.  A generalised template keeps at least two thirds of its tokens and
+``MIN_CONSTANT`` of them as constants; the whole line (its variable tokens masked) is a template at any length.  A template
+recurs when it stands in at least ``MIN_TEXTS`` different texts, whatever else they hold; its lines go.  Exact copies
 are one text: their lines stay for the near-duplicate operator; near copies are different texts.
 
-Defined results: a null text has no lines and stays null; blank lines are never templates and stay; a text whose lines
-all go becomes empty; repeated rows count as one text; extra columns ride along; an empty table gives no rows.
+Nothing collects a leaf: supports and templates are aggregates over (leaf, place, token), for lines of recurring leaves alone.
+
+Defined results: tokens are separated by ASCII white space and compared exactly; a null text has no lines and stays
+null; blank lines and lines of variable tokens alone are never templates and stay; a text whose lines all go becomes
+empty; repeated rows count as one text; extra columns ride along; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import map_batches, materialise
+from grainmine.llm.common import discard, map_batches, materialise
+from grainmine.llm.shingles import Powers, mix, word_spans
 
 MIN_TEXTS = 5
 LEADING = 2
-#: Constant tokens that a half template needs beside the leading ones.
-MIN_CONSTANT = 6
-VARIABLE = re.compile(r"\d|://|@")
+#: Constant tokens of a generalised template.
+MIN_CONSTANT = 5
+#: A constant token stands in one of so many texts of its leaf; 0 asks for ``MIN_TEXTS`` alone.
+READINGS = (0, 16, 4)
+WILD = np.uint64(0)
+
+
+def line_tokens(raw: bytes, powers: Powers) -> tuple[np.ndarray, np.ndarray]:
+    """A number for each token, ``WILD`` for the variable ones, and the number of its line."""
+    token, begin, end = word_spans(raw, powers)
+    if len(token) == 0:
+        return token, begin
+    data = np.frombuffer(raw + b"  ", np.uint8)
+    link = (data[:-2] == 0x3A) & (data[1:-1] == 0x2F) & (data[2:] == 0x2F)
+    data = data[:-2]
+    marks = np.r_[0, np.cumsum(link | (data == 0x40) | ((data >= 0x30) & (data <= 0x39)))]
+    return np.where(marks[end] > marks[begin], WILD, token | np.uint64(1)), np.searchsorted(np.flatnonzero(data == 0x0A), begin)
+
+
+def leaves(token: np.ndarray, line: np.ndarray, leading: int = LEADING) -> tuple[np.ndarray, ...]:
+    """Per line with a constant token: its number, leaf, masked whole, first token and number of tokens."""
+    first = np.flatnonzero(np.diff(line, prepend=-1))
+    size = np.diff(np.r_[first, len(token)])
+    constant = np.add.reduceat((token != WILD).astype(np.int64), first) if len(first) else first
+    leaf = mix(size.astype(np.uint64))
+    for k in range(leading):
+        leaf = mix(leaf * np.uint64(31) + np.where(size > k, token[np.minimum(first + k, len(token) - 1)], WILD) + np.uint64(1))
+    place = np.arange(len(token)) - np.repeat(first, size)
+    whole = np.bitwise_xor.reduceat(mix(token + mix(place.astype(np.uint64) + np.uint64(1))), first) if len(first) else leaf
+    keep = constant > 0
+    return line[first][keep], leaf[keep], mix(whole ^ leaf)[keep], first[keep], size[keep]
+
+
+def line_leaves(df: DataFrame, text_col: str = "text") -> DataFrame:
+    """h and n (hash and length of the text), line, leaf and whole, one row a line."""
 
+    def make():
+        powers = Powers()
 
-def masked(line: str) -> list[str]:
-    tokens = line.split()
-    if VARIABLE.search(line):
-        tokens = ["<*>" if VARIABLE.search(t) else t for t in tokens]
-    return tokens
+        def kernel(batch: pa.RecordBatch) -> dict:
+            out = [leaves(*line_tokens(value.as_py() or b"", powers))[:3] for value in batch.column("text")]
+            at = pa.array(np.repeat(np.arange(len(out)), [len(o[0]) for o in out]))
+            line, leaf, whole = (np.concatenate(x) for x in zip(*out, strict=True))
+            return {"h": batch.column("h").take(at), "n": batch.column("n").take(at), "line": line.astype(np.int32), "leaf": leaf.view(np.int64), "whole": whole.view(np.int64)}
 
+        return kernel
 
-def templates(tokens: list[str], leading: int = LEADING, min_constant: int = MIN_CONSTANT) -> list[str]:
-    """The line's templates, from the whole to the halves; none without a constant token."""
-    if all(t == "<*>" for t in tokens):
-        return []
-    path = [str(len(tokens)), *tokens[:leading]]
-    found = [" ".join([*path, *tokens[leading:]])]
-    rest = tokens[leading:]
-    for side in (0, 1):
-        half = [t if i % 2 == side else "<*>" for i, t in enumerate(rest)]
-        if sum(t != "<*>" for t in half) >= min_constant:
-            found.append(" ".join([*path, *half]))
-    return found
+    text = F.col(f"`{text_col}`").cast("string")
+    rows = df.select(text.cast("binary").alias("text"), text_hash(text_col), F.length(text).cast("bigint").alias("n")).where(F.col("text").isNotNull())
+    return map_batches(rows, "h bigint, n bigint, line int, leaf bigint, whole bigint", make)
 
 
-def line_templates(df: DataFrame, text_col: str = "text") -> DataFrame:
-    """h and n (hash and length of the text), line and template (hash), for every template of every line."""
+def line_places(df: DataFrame, wanted: DataFrame, text_col: str = "text") -> DataFrame:
+    """For every constant token of the wanted lines: h, n, line, leaf, size and place (hash of leaf, place and token)."""
 
     def make():
-        number = xxhash.xxh3_64_intdigest
+        powers = Powers()
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            out: dict = {k: [] for k in ("at", "line", "template")}
-            for i, value in enumerate(batch.column("text")):
-                for k, x in enumerate((value.as_py() or "").split("\n")):
-                    found = [number(t) for t in templates(masked(x))]
-                    out["at"] += [i] * len(found)
-                    out["line"] += [k] * len(found)
-                    out["template"] += found
-            at = np.array(out["at"], np.int64)
-            return {"h": batch.column("h").take(pa.array(at)), "n": batch.column("n").take(pa.array(at)), "line": out["line"], "template": np.array(out["template"], np.uint64).view(np.int64)}
+            out: list[tuple] = []
+            for i, (value, lines) in enumerate(zip(batch.column("text"), batch.column("lines"), strict=True)):
+                token, line = line_tokens(value.as_py(), powers)
+                number, leaf, _, first, size = leaves(token, line)
+                own = np.flatnonzero(np.isin(number, lines.values.to_numpy()))
+                n = size[own]
+                at = np.repeat(first[own] - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(int(n.sum()))
+                place = at - np.repeat(first[own], n)
+                key = mix(mix(np.repeat(leaf[own], n) + place.astype(np.uint64)) ^ token[at])
+                keep = token[at] != WILD
+                out.append((np.full(int(keep.sum()), i), np.repeat(number[own], n)[keep], np.repeat(leaf[own], n)[keep], np.repeat(n, n)[keep], key[keep]))
+            at, line, leaf, size, key = (np.concatenate(x) for x in zip(*out, strict=True))
+            at = pa.array(at.astype(np.int64))
+            return {"h": batch.column("h").take(at), "n": batch.column("n").take(at), "line": line.astype(np.int32), "leaf": leaf.view(np.int64), "size": size.astype(np.int32), "place": key.view(np.int64)}
 
         return kernel
 
-    rows = df.select(F.col(text_col).cast("string").alias("text"), text_hash(text_col), F.length(text_col).cast("bigint").alias("n")).where(F.col("text").isNotNull())
-    return map_batches(rows, "h bigint, n bigint, line int, template bigint", make)
+    text = F.col(f"`{text_col}`").cast("string")
+    rows = df.select(text.cast("binary").alias("text"), text_hash(text_col), F.length(text).cast("bigint").alias("n")).where(F.col("text").isNotNull())
+    by_text = wanted.groupBy("h", "n").agg(F.collect_list("line").alias("lines"))
+    return map_batches(rows.join(by_text, ["h", "n"]).select("h", "n", "text", "lines"), "h bigint, n bigint, line int, leaf bigint, size int, place bigint", make)
 
 
 def text_hash(text_col: str) -> Column:
     return F.xxhash64(F.col(text_col).cast("string")).alias("h")
 
 
-def recurring(rows: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
-    """template and texts of those that recur; counts cover all rows, the rare ones leave first."""
+def recurring(rows: DataFrame, key: str, min_texts: int) -> DataFrame:
+    """``key`` and texts of the values that stand in so many different texts; counts cover all rows, the rare ones leave first."""
     # a table of its own, so that the join stands alone in its stage and a hot template's rows can be split
-    often = materialise(rows.groupBy("template").agg(F.count("*").alias("places")).where(F.col("places") >= min_texts).select("template"))
-    texts = rows.join(often, "template", "left_semi").select("template", "h", "n").distinct()
-    return texts.groupBy("template").agg(F.count("*").alias("texts")).where(F.col("texts") >= min_texts)
+    often = materialise(rows.groupBy(key).agg(F.count("*").alias("places")).where(F.col("places") >= min_texts).select(key))
+    texts = rows.join(often, key, "left_semi").select(key, "h", "n").distinct()
+    return texts.groupBy(key).agg(F.count("*").alias("texts")).where(F.col("texts") >= min_texts)
+
+
+def generalised(places: DataFrame, leaf_texts: DataFrame, min_texts: int) -> DataFrame:
+    """h, n, line and template, for each reading of each line that keeps enough constants."""
+    constant = materialise(recurring(places, "place", min_texts).select("place", F.col("texts").alias("held")))
+    rows = places.select("h", "n", "line", "leaf", "size", "place").distinct().join(constant, "place").join(leaf_texts, "leaf")
+    sums = []
+    for k, share in enumerate(READINGS):
+        stands = F.col("held") * share >= F.col("texts") if share else F.lit(True)
+        sums += [F.bit_xor(F.when(stands, F.xxhash64("place"))).alias(f"t{k}"), F.count(F.when(stands, 1)).alias(f"c{k}")]
+    lines = rows.groupBy("h", "n", "line", "leaf", "size").agg(*sums)
+    fits = lambda k: (F.col(f"c{k}") * 3 >= F.col("size") * 2) & (F.col(f"c{k}") >= MIN_CONSTANT)
+    read = F.array_distinct(F.array_compact(F.array(*(F.when(fits(k), F.xxhash64("leaf", f"t{k}")) for k in range(len(READINGS))))))
+    return lines.select("h", "n", "line", F.explode(read).alias("template"))
 
 
 def dropped_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TEXTS) -> DataFrame:
     """h, n and the sorted numbers of the lines that go, for each text that has any."""
-    rows = materialise(line_templates(df, text_col))
-    gone = rows.join(materialise(recurring(rows, min_texts)), "template", "left_semi")
-    return gone.groupBy("h", "n").agg(F.array_sort(F.collect_set("line")).alias("gone"))
+    rows = materialise(line_leaves(df, text_col))
+    leaf_texts = materialise(recurring(rows, "leaf", min_texts))
+    # tables of their own, so that each join stands alone in its stage and a hot leaf's rows can be split
+    met = materialise(rows.join(leaf_texts.select("leaf"), "leaf", "left_semi").distinct())
+    discard(rows)
+    whole = met.join(materialise(recurring(met, "whole", min_texts).select("whole")), "whole", "left_semi").select("h", "n", "line")
+    read = materialise(generalised(materialise(line_places(df, met, text_col)), leaf_texts, min_texts))
+    similar = read.join(materialise(recurring(read, "template", min_texts).select("template")), "template", "left_semi").select("h", "n", "line")
+    return whole.union(similar).groupBy("h", "n").agg(F.array_sort(F.collect_set("line")).alias("gone"))
 
 
 def drop_recurring_lines(df: DataFrame, text_col: str = "text", min_texts: int = MIN_TEXTS) -> DataFrame:

@@ -35,17 +35,23 @@ class Powers:
         return self.up, self.down
 
 
-def word_hashes(raw: bytes, powers: Powers) -> np.ndarray:
-    """One number a white-space separated word, in order; A-Z count as a-z."""
+def word_spans(raw: bytes, powers: Powers) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """One number a word, in order, and where it begins and ends; words are separated by ASCII white space."""
     if not raw:
-        return np.zeros(0, np.uint64)
-    data = np.frombuffer(raw.translate(_LOWER), np.uint8)
+        none = np.zeros(0, np.int64)
+        return none.astype(np.uint64), none, none
+    data = np.frombuffer(raw, np.uint8)
     space = _WORD_SPACES[data]
     edge = np.flatnonzero(np.diff(space, prepend=True, append=True))
     begin, end = edge[0::2], edge[1::2]
     up, down = powers.to(len(data) + 1)
     run = np.concatenate(([np.uint64(0)], np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], dtype=np.uint64)))
-    return mix((run[end] - run[begin]) * down[begin] + (end - begin).astype(np.uint64))
+    return mix((run[end] - run[begin]) * down[begin] + (end - begin).astype(np.uint64)), begin, end
+
+
+def word_hashes(raw: bytes, powers: Powers) -> np.ndarray:
+    """One number a white-space separated word, in order; A-Z count as a-z."""
+    return word_spans(raw.translate(_LOWER), powers)[0]
 
 
 def shingle_set(raw: bytes, powers: Powers, n: int = SHINGLE) -> np.ndarray:

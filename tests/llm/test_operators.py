@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 import zlib
 from collections import Counter, defaultdict
 
@@ -196,27 +197,63 @@ def test_line_dedup_edges(spark, edge, empty):
     assert lines.drop_recurring_lines(empty).count() == 0
 
 
+def brute_gone(texts, min_texts=5):
+    """Lines that go, by text: the rule of the template tree in plain sets."""
+    marked = lambda t: "://" in t or "@" in t or any(c in "0123456789" for c in t)
+    parsed = {}
+    for text in set(texts):
+        for k, x in enumerate(text.split("\n")):
+            tokens = [None if marked(t) else t for t in re.split("[\t-\r ]+", x) if t]
+            if any(tokens):
+                parsed[text, k] = tokens
+    leaf = {at: (len(t), *t[:2]) for at, t in parsed.items()}
+    in_leaf, stands, whole = defaultdict(set), defaultdict(set), defaultdict(set)
+    for (text, k), tokens in parsed.items():
+        in_leaf[leaf[text, k]].add(text)
+        whole[tuple(tokens)].add(text)
+        for i, t in enumerate(tokens):
+            if t is not None:
+                stands[leaf[text, k], i, t].add(text)
+    readings, held = defaultdict(set), defaultdict(set)
+    for at, tokens in parsed.items():
+        own = leaf[at]
+        if len(in_leaf[own]) < min_texts:
+            continue
+        for share in (0, 16, 4):
+            constant = [t if t is not None and len(stands[own, i, t]) >= min_texts and (not share or len(stands[own, i, t]) * share >= len(in_leaf[own])) else None for i, t in enumerate(tokens)]
+            n = sum(t is not None for t in constant)
+            if 3 * n >= 2 * len(tokens) and n >= 5:
+                readings[at].add((own, tuple(constant)))
+                held[own, tuple(constant)].add(at[0])
+    return {at for at, tokens in parsed.items() if len(whole[tuple(tokens)]) >= min_texts or any(len(held[r]) >= min_texts for r in readings[at])}
+
+
+def hold_against_brute(spark, rows):
+    gone = brute_gone([t for _, t in rows])
+    expected = [(i, "\n".join(x for k, x in enumerate(t.split("\n")) if (t, k) not in gone)) for i, t in rows]
+    got = lines.drop_recurring_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).select("doc_id", "text").collect()
+    assert sorted(tuple(r) for r in got) == sorted(expected)
+    return len(gone)
+
+
 def test_line_dedup_against_brute_force(spark, sf):
-    docs = docs_of(spark, sf).select("doc_id", "text").toPandas()
-    distinct = sorted(set(docs.text))
-    texts, sketches = defaultdict(set), defaultdict(set)
-    found = {}
-    for t in distinct:
-        rows = {k: lines.templates(lines.masked(x)) for k, x in enumerate(t.split("\n"))}
-        whole = {v[0] for v in rows.values() if v}
-        found[t] = rows
-        for v in rows.values():
-            if v:
-                rest = sorted((w for w in whole if w != v[0]), key=lambda w: lines.xxhash.xxh3_64_intdigest(w))
-                for name in v:
-                    texts[name].add(t)
-                    sketches[name].add((name, rest[0] if rest else ""))
-    gone = {name for name in texts if len(sketches[name]) >= lines.MIN_TEXTS and 2 * len(sketches[name]) >= len(texts[name])}
-    expected = {}
-    for d, t in zip(docs.doc_id, docs.text, strict=True):
-        expected[d] = "\n".join(x for k, x in enumerate(t.split("\n")) if not gone & set(found[t][k]))
-    got = {r["doc_id"]: r["text"] for r in lines.drop_recurring_lines(docs_of(spark, sf)).select("doc_id", "text").collect()}
-    assert sum(got[d] != expected[d] for d in expected) == 0
+    rows = [tuple(r) for r in docs_of(spark, sf).select("doc_id", "text").collect() if r["text"] is not None ]
+    rng, fill = random.Random(8), [prose(3000 + i, 1) for i in range(400)]
+    kinds = ["dear {} your order of {} has left our house and will reach {} in a few days", "the {} team of {} wishes all readers a pleasant day and much joy", "seen by {} on the way to {} and back again without any trouble at all"]
+    rows += [(10_000 + i, "\n".join([prose(4000 + i, 12), *(rng.choice(kinds).format(*(rng.choice(fill[:6] if rng.random() < 0.3 else fill) for _ in range(3))) for _ in range(3))])) for i in range(60)]
+    assert hold_against_brute(spark, rows) > 100
+
+
+@pytest.mark.parametrize("places", [(5, 9), (4, 9), (3, 4)])
+def test_variable_words_at_any_places(spark, places):
+    words = "this little line tells you once more who wrote the text above it".split()
+    rows = []
+    for i in range(8):
+        own = list(words)
+        for p in places:
+            own[p] = prose(6000 + 10 * i + p, 1)
+        rows.append((i, f"{prose(7000 + i, 20)}\n{' '.join(own)}"))
+    assert hold_against_brute(spark, rows) == 8
 
 
 # -- 3: licences ------------------------------------------------------------------------------------------------------------
