@@ -18,6 +18,8 @@ empty; repeated rows count as one text; extra columns ride along; an empty table
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -33,6 +35,8 @@ MIN_CONSTANT = 5
 #: A constant token stands in one of so many texts of its leaf; 0 asks for ``MIN_TEXTS`` alone.
 READINGS = (0, 16, 4)
 WILD = np.uint64(0)
+#: Bytes of texts that are cut into tokens at once.
+TOGETHER = 1 << 18
 
 
 def line_tokens(raw: bytes, powers: Powers) -> tuple[np.ndarray, np.ndarray]:
@@ -61,6 +65,28 @@ def leaves(token: np.ndarray, line: np.ndarray, leading: int = LEADING) -> tuple
     return line[first][keep], leaf[keep], mix(whole ^ leaf)[keep], first[keep], size[keep]
 
 
+def groups(values) -> Iterator[list[bytes]]:
+    """Texts in runs of some ``TOGETHER`` bytes; a longer text is a run by itself."""
+    held, size = [], 0
+    for value in values:
+        raw = value if isinstance(value, bytes) else value.as_py() or b""
+        if held and size + len(raw) > TOGETHER:
+            yield held
+            held, size = [], 0
+        held.append(raw)
+        size += len(raw)
+    if held:
+        yield held
+
+
+def leaves_of(raws: list[bytes], powers: Powers) -> tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Number of texts; then per line the place of its text, its number there, leaf and whole."""
+    begins = np.cumsum([0, *(raw.count(b"\n") + 1 for raw in raws)])
+    number, leaf, whole, _, _ = leaves(*line_tokens(b"\n".join(raws), powers))
+    at = np.searchsorted(begins, number, side="right") - 1
+    return len(raws), at, number - begins[at], leaf, whole
+
+
 def line_leaves(df: DataFrame, text_col: str = "text") -> DataFrame:
     """h and n (hash and length of the text), line, leaf and whole, one row a line."""
 
@@ -68,9 +94,10 @@ def line_leaves(df: DataFrame, text_col: str = "text") -> DataFrame:
         powers = Powers()
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            out = [leaves(*line_tokens(value.as_py() or b"", powers))[:3] for value in batch.column("text")]
-            at = pa.array(np.repeat(np.arange(len(out)), [len(o[0]) for o in out]))
-            line, leaf, whole = (np.concatenate(x) for x in zip(*out, strict=True))
+            parts = [leaves_of(raws, powers) for raws in groups(batch.column("text"))]
+            base = np.cumsum([0, *(p[0] for p in parts)])
+            at = pa.array(np.concatenate([base[k] + p[1] for k, p in enumerate(parts)]))
+            line, leaf, whole = (np.concatenate([p[j] for p in parts]) for j in (2, 3, 4))
             return {"h": batch.column("h").take(at), "n": batch.column("n").take(at), "line": line.astype(np.int32), "leaf": leaf.view(np.int64), "whole": whole.view(np.int64)}
 
         return kernel
@@ -87,17 +114,24 @@ def line_places(df: DataFrame, wanted: DataFrame, text_col: str = "text") -> Dat
         powers = Powers()
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            out: list[tuple] = []
-            for i, (value, lines) in enumerate(zip(batch.column("text"), batch.column("lines"), strict=True)):
-                token, line = line_tokens(value.as_py(), powers)
+            # the wanted lines alone are looked at again, those of many texts at once
+            wanted, held = [], []
+            for value, lines in zip(batch.column("text"), batch.column("lines"), strict=True):
+                every, own = value.as_py().split(b"\n"), lines.values.to_numpy()
+                wanted.append(own)
+                held.append(b"\n".join(every[k] for k in own.tolist()))
+            numbers, owner = np.concatenate(wanted), np.repeat(np.arange(len(wanted)), [len(w) for w in wanted])
+            out, done = [], 0
+            for raws in groups(held):
+                token, line = line_tokens(b"\n".join(raws), powers)
                 number, leaf, _, first, size = leaves(token, line)
-                own = np.flatnonzero(np.isin(number, lines.values.to_numpy()))
-                n = size[own]
-                at = np.repeat(first[own] - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(int(n.sum()))
-                place = at - np.repeat(first[own], n)
-                key = mix(mix(np.repeat(leaf[own], n) + place.astype(np.uint64)) ^ token[at])
+                row = np.repeat(done + number, size)  # each line's tokens follow one another
+                at = np.repeat(first - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum()))
+                place = (at - np.repeat(first, size)).astype(np.uint64)
+                key = mix(mix(np.repeat(leaf, size) + place) ^ token[at])
                 keep = token[at] != WILD
-                out.append((np.full(int(keep.sum()), i), np.repeat(number[own], n)[keep], np.repeat(leaf[own], n)[keep], np.repeat(n, n)[keep], key[keep]))
+                out.append((owner[row][keep], numbers[row][keep], np.repeat(leaf, size)[keep], np.repeat(size, size)[keep], key[keep]))
+                done += sum(raw.count(b"\n") + 1 for raw in raws)
             at, line, leaf, size, key = (np.concatenate(x) for x in zip(*out, strict=True))
             at = pa.array(at.astype(np.int64))
             return {"h": batch.column("h").take(at), "n": batch.column("n").take(at), "line": line.astype(np.int32), "leaf": leaf.view(np.int64), "size": size.astype(np.int32), "place": key.view(np.int64)}

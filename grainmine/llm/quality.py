@@ -6,7 +6,9 @@ at most ``FIT_ROWS`` labelled rows of each class: dictionaries learn from ``FIT_
 whole text, the calibration from the features of whole texts, just as scores do.
 
 Defined results: a null text counts as empty; empty texts get the score of zero difference; without labels of
-both classes every score is the share of good labels (0.5 without labels).
+both classes every score is the share of good labels (0.5 without labels); an id of several labels counts once, with
+the lower; an id of several texts is learnt from its least one, and each of its rows is scored; a null id is scored and
+never learnt from; texts are scored whole at any length; extra columns are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -97,7 +99,7 @@ def logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> tuple[float, .
 
 def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Model:
     """Learn from labelled rows outside the held-out fold; the sample is the first by a hash of the id in each class."""
-    known = labels.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id"))).dropDuplicates(["doc_id"])
+    known = labels.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.min("quality").alias("quality"))
     totals = {r["quality"]: r["n"] for r in known.groupBy("quality").agg(F.count("*").alias("n")).collect()}
     order = F.md5(F.col("doc_id").cast("string"))
     # two bounded top-n reads, so that no class goes through one window

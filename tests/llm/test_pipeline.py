@@ -39,7 +39,31 @@ def test_lines_go_and_documents_stay(stages):
     assert after.select("doc_id").exceptAll(before.select("doc_id")).isEmpty() and after.count() == before.count()
     own = {r["doc_id"]: r["text"] for r in lines.drop_recurring_lines(before).collect()}
     rows = after.collect()
-    assert all(r["text"] == own[r["doc_id"]] for r in rows) and any(r["n_chars"] != len(r["text"]) or True for r in rows)
+    texts = {r["doc_id"]: r["text"] for r in before.collect()}
+    assert all(r["text"] == own[r["doc_id"]] for r in rows)
+    cut = [r for r in rows if r["text"] != texts[r["doc_id"]]]
+    assert cut and all(r["n_chars"] == len(r["text"]) for r in cut)
+
+
+@pytest.mark.parametrize("place", range(5))
+def test_stages_of_odd_rows_and_of_none(spark, place):
+    """Nulls, empty and long texts, repeated rows and columns of clashing names; then an empty table."""
+    name, stage = corpus_pipeline.STAGES[place]
+    long = " ".join(f"word{i % 977} and" for i in range(30_000))
+    rows = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, " \n\t ", "en", "a", 4), (None, "some words without an id stand here", None, "b", 9), (4, long, "en", "b", len(long)), (4, long, "en", "b", len(long)), (5, "é漢😀 \x00 odd signs", "de", "c", 3)]
+    docs = spark.createDataFrame([(*r, "x", "y", "z", 1, 2) for r in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint, h string, entry string, size string, label int, tree int")
+    sf_dir = "/root/testdata/sf0.001"
+    out = stage(spark, docs, sf_dir)
+    found = out.collect()
+    if name != "packing":
+        assert out.columns == docs.columns and {r["doc_id"] for r in found} <= {r[0] for r in rows}
+    if name == "line_dedup":
+        assert len(found) == len(rows)
+    if name == "ngram_jaccard_join":
+        assert len(found) == 4  # wordless texts, the text without an id, the long one, the odd one
+    if name == "packing":
+        assert {r["doc_id"] for r in found} == {r[0] for r in rows}
+    assert stage(spark, docs.limit(0), sf_dir).count() == 0
 
 
 def test_one_of_each_class_stays(stages):
