@@ -276,20 +276,30 @@ def sweep_confidence(spark, sf_dir):
     return wide.select(F.explode(F.map_from_arrays(F.array(*map(F.lit, SWEEP)), F.array(*(F.col(f"`{c}`") for c in SWEEP)))).alias("conf", "n_solutions"))
 
 
+#: Points of the alphabet sweep by table folder: the fit reads the sweep's, a search a hundred types.
+_SWEPT: dict[str, list[tuple[int, int, int]]] = {}
+
+
+def swept(spark, sf_dir) -> list[tuple[int, int, int]]:
+    """(types, naive candidates, candidates over all stages) of the three-slot search at the published confidence, for 100, 200 ... types."""
+    if sf_dir not in _SWEPT:
+        events, types = with_type_ids(panels.wide_panel(spark, sf_dir, CAL))
+        events, types = materialise(events), materialise(types)
+        root = types.where(F.col("type_name") == BRAND_ROOT).first()
+        rows = []
+        for top in range(100, types.count() + 1, 100) if root is not None else ():
+            own = events.join(F.broadcast(baselines.ranked_types(types, top)), events["etype"] == F.col("type_id"), "left_semi")
+            task = MiningTask(PANEL, root["type_id"], Fraction(7, 10))
+            _, report = mine(own, task, CAL)
+            rows.append((top, baselines.naive_candidates(task, top), sum(s[3] for s in report.stages)))
+        _SWEPT[sf_dir] = rows
+    return _SWEPT[sf_dir]
+
+
 @query("sweep_types")
 def sweep_types(spark, sf_dir):
-    """Candidates over all stages of the three-slot search at the published confidence, for 100, 200 ... types."""
-    events, types = with_type_ids(panels.wide_panel(spark, sf_dir, CAL))
-    events, types = materialise(events), materialise(types)
-    root = types.where(F.col("type_name") == BRAND_ROOT).first()
-    rows = []
-    n_types = types.count()
-    for top in range(100, n_types + 1, 100) if root is not None else ():
-        own = events.join(F.broadcast(baselines.ranked_types(types, top)), events["etype"] == F.col("type_id"), "left_semi")
-        task = MiningTask(PANEL, root["type_id"], Fraction(7, 10))
-        _, report = mine(own, task, CAL)
-        rows.append((top, baselines.naive_candidates(task, top), sum(s[3] for s in report.stages)))
-    return spark.createDataFrame(rows, "n_types bigint, n_naive bigint, n_candidates bigint")
+    """Candidates left against the size of the alphabet, beside the naive number."""
+    return spark.createDataFrame(swept(spark, sf_dir), "n_types bigint, n_naive bigint, n_candidates bigint")
 
 
 PARTS = 8
@@ -316,7 +326,7 @@ def candidate_runs(spark, sf_dir) -> list[tuple[int, int, float]]:
 @query("fit_candidates_growth")
 def fit_candidates_growth(spark, sf_dir):
     """Quadratic fit of the candidates left against the size of the alphabet, the cubic fit's first term, and the naive count at its end."""
-    points = [(float(r["n_types"]), float(r["n_candidates"])) for r in sweep_types(spark, sf_dir).collect()]
+    points = [(float(n), float(c)) for n, _, c in swept(spark, sf_dir)]
     fit = measures.polynomial_fit(points) if len(points) > 2 else [0.0, 0.0, 0.0]
     cubic = measures.polynomial_fit(points, 3)[0] if len(points) > 3 else 0.0
     return spark.createDataFrame([(*map(float, fit[-3:]), float(cubic), int(max((x for x, _ in points), default=0)) ** 3)], "square double, slope double, intercept double, cube double, n_naive bigint")
