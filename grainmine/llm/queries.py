@@ -36,7 +36,7 @@ def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return repeats.remove_repeats(read(spark, sf_dir, "documents"))
+    return repeats.remove_repeats(read(spark, sf_dir, "documents"), passage_words=repeats.PASSAGE_WORDS)
 
 
 def op8_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,5 +1,8 @@
 """Suffix-array dedup: every byte that a repeated string of ``LENGTH`` bytes covers is removed.
 
+The same search over words (separated by ASCII white space, told apart by 64-bit hashes) finds the passages of
+``PASSAGE_WORDS`` words that start at two places; they are counted, not removed.  Below, symbols are bytes or words.
+
 Every string of that length has one anchor: its k-gram of least hash.  Equal strings have equal anchors, so the
 strings of one anchor (a run of starts, the anchor's context) meet by the anchor's hash alone:
 
@@ -18,6 +21,7 @@ columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -25,8 +29,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grainmine.llm.common import map_batches, materialise
-from grainmine.llm.shingles import Powers, mix
+from grainmine.llm.common import discard, map_batches, materialise
+from grainmine.llm.shingles import Powers, mix, word_spans
 
 LENGTH = 400
 #: Bytes of an anchor's k-gram; the rest of the length is the span that the least hash is taken over.
@@ -36,9 +40,31 @@ SHARD_BYTES = 1_000_000
 ANCHOR_CONTEXTS = 1000
 #: Strings of one anchor are told apart by their distance from it in steps of so many bytes.
 GRID = 48
+#: Words of a repeated passage: over fifty.
+PASSAGE_WORDS = 51
 _PLACE = np.uint64((1 << 31) - 1)
 
 
+@dataclass(frozen=True)
+class Symbols:
+    """What strings are made of: bytes of one symbol, symbols of an anchor's gram, and the grid of a shard's parts."""
+
+    kind: type
+    gram: int
+    grid: int
+
+    @property
+    def width(self) -> int:
+        return np.dtype(self.kind).itemsize
+
+    def of(self, raw: bytes, powers: Powers) -> np.ndarray:
+        return np.frombuffer(raw, np.uint8) if self.width == 1 else word_spans(raw, powers)[0]
+
+
+BYTES = Symbols(np.uint8, GRAM, GRID)
+WORDS = Symbols(np.uint64, 8, 16)
+
+
 def running_sums(data: np.ndarray, powers: Powers) -> tuple[np.ndarray, np.ndarray]:
     up, down = powers.to(len(data) + 1)
     sums = np.empty(len(data) + 1, np.uint64)
@@ -48,7 +74,7 @@ def running_sums(data: np.ndarray, powers: Powers) -> tuple[np.ndarray, np.ndarr
 
 
 def gram_hashes(data: np.ndarray, n: int, powers: Powers) -> np.ndarray:
-    """Hash of the n bytes from each start."""
+    """Hash of the n symbols from each start."""
     sums, down = running_sums(data, powers)
     return mix((sums[n:] - sums[:-n]) * down[: len(data) - n + 1])
 
@@ -64,9 +90,8 @@ def sliding_least(x: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(raw: bytes, powers: Powers, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def anchors(data: np.ndarray, powers: Powers, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Anchor hash, first and last start of each run of strings with one anchor, and the anchor's place."""
-    data = np.frombuffer(raw, np.uint8)
     if len(data) < length:
         empty = np.zeros(0, np.int64)
         return empty.astype(np.uint64), empty, empty, empty
@@ -77,30 +102,31 @@ def anchors(raw: bytes, powers: Powers, length: int = LENGTH, gram: int = GRAM)
     return hashes[at[first]], first, np.append(first[1:], len(at)) - 1, at[first]
 
 
-def suffix_order(text: np.ndarray, ends: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+def suffix_order(text: np.ndarray, ends: np.ndarray, least: int, bits: int = 9) -> tuple[np.ndarray, np.ndarray]:
     """Suffixes ordered by at least ``least`` symbols (then by place), and the place of each in that order.
 
-    Symbol 0 closes a context; closings differ from one another, the earlier the smaller.  Seven symbols make the
-    first key; ranks are then doubled.
+    Symbol 0 closes a context; closings differ from one another, the earlier the smaller.  As many symbols of so
+    many bits as 63 hold make the first key; ranks are then doubled.
     """
     n = len(text)
-    symbols = np.concatenate((text, np.zeros(8, text.dtype))).astype(np.int64)
+    taken = 63 // bits
+    symbols = np.concatenate((text, np.zeros(taken + 1, text.dtype))).astype(np.int64)
     key = symbols[:n].copy()
-    for k in range(1, 7):
-        key <<= 9
+    for k in range(1, taken):
+        key <<= bits
         key |= symbols[k : k + n]
     # what follows a closing symbol does not count; suffixes that reach one are alone, in order of place
     reach = np.zeros(n, bool)
-    for near in range(7):
+    for near in range(taken):
         at = ends[np.diff(ends, prepend=-1) > near] - near
         reach[at] = True
-        key[at] &= ~np.int64((1 << 9 * (6 - near)) - 1)
+        key[at] &= ~np.int64((1 << bits * (taken - 1 - near)) - 1)
     order = np.argsort(key, kind="stable")
     rank = np.empty(n, np.int64)
     alone = reach[order]
     new = np.r_[True, (np.diff(key[order]) != 0) | alone[1:] | alone[:-1]]
     rank[order] = np.maximum.accumulate(np.where(new, np.arange(n), 0))  # the first row of the own group
-    done = 7
+    done = taken
     rows = _shared_rows(new)
     while done < least and len(rows):
         at = order[rows]
@@ -123,21 +149,24 @@ def _shared_rows(new: np.ndarray) -> np.ndarray:
     return np.flatnonzero(~(new & np.r_[new[1:], True]))
 
 
-def repeated_starts(contexts: list[bytes], length: int = LENGTH) -> np.ndarray:
+def repeated_starts(contexts: list[bytes], length: int = LENGTH, symbols: Symbols = BYTES) -> np.ndarray:
     """Starts, in the contexts joined with one closing symbol each, of strings that start at two places.
 
     Intervals of the suffix order hold the suffixes with one common prefix.  The prefix grows by one symbol to
     the left a round: an interval's first row before each symbol maps to the first row of the longer prefix.  Only
     intervals that the last round split are gone through, so common prefixes appear by increasing length.
     """
-    sizes = np.array([len(c) + 1 for c in contexts], np.int64)
+    sizes = np.array([len(c) // symbols.width + 1 for c in contexts], np.int64)
     ends = np.cumsum(sizes) - 1
     n = int(sizes.sum())
-    text = np.zeros(n, np.int16)
+    joined = np.frombuffer(b"".join(contexts), symbols.kind)
+    if symbols.width > 1:  # numbered densely
+        joined = np.unique(joined, return_inverse=True)[1]
+    text = np.zeros(n, np.int32 if symbols.width > 1 else np.int16)
     inner = np.ones(n, bool)
     inner[ends] = False
-    text[inner] = np.frombuffer(b"".join(contexts), np.uint8).astype(np.int16) + 1
-    order, place = suffix_order(text, ends, length)
+    text[inner] = joined.astype(text.dtype) + 1
+    order, place = suffix_order(text, ends, length, 9 if symbols.width == 1 else int(text.max(initial=1)).bit_length())
     back = place[order - 1]  # row of the suffix one symbol longer; the transform's symbol is the one before
     before = text[order - 1]
     ahead = place[np.where(order + 1 < n, order + 1, 0)]  # the inverse
@@ -183,7 +212,7 @@ def runs(starts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     return starts[np.r_[0, cut + 1]], starts[np.r_[cut, len(starts) - 1]] + length
 
 
-def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
+def anchor_table(docs: DataFrame, length: int, gram: int, symbols: Symbols = BYTES) -> DataFrame:
     """doc_id, h, n, anchor, context (hash of its bytes), first, last, place (of the anchor)."""
 
     def make():
@@ -192,11 +221,11 @@ def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
         def kernel(batch: pa.RecordBatch) -> dict:
             parts, at = [], []
             for i, value in enumerate(batch.column("text")):
-                raw = value.as_py() or b""
-                if len(raw) < length:
+                data = symbols.of(value.as_py() or b"", powers)
+                if len(data) < length:
                     continue
-                found, first, last, place = anchors(raw, powers, length, gram)
-                view = memoryview(raw)
+                found, first, last, place = anchors(data, powers, length, gram)
+                view = memoryview(data)
                 whole = [number(view[a : b + length]) for a, b in zip(first.tolist(), last.tolist(), strict=True)]
                 parts.append((found, np.array(whole, np.uint64), first, last, place))
                 at.append(np.full(len(found), i))
@@ -209,70 +238,76 @@ def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
     return map_batches(docs, "doc_id bigint, h bigint, n bigint, anchor bigint, context bigint, first int, last int, place int", make)
 
 
-def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, anchor_contexts: int = ANCHOR_CONTEXTS) -> DataFrame:
-    """h, n (hash and bytes of a text) and spans: (from, to) that repeated strings cover, not merged."""
+def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int | None = None, shard_bytes: int = SHARD_BYTES, anchor_contexts: int = ANCHOR_CONTEXTS, symbols: Symbols = BYTES) -> DataFrame:
+    """h, n (hash and bytes of a text), from, to: what repeated strings cover, in symbols and not merged; a written table."""
+    if length < max(gram or symbols.gram, symbols.grid):
+        raise ValueError("strings are shorter than an anchor's gram or the grid of their parts")
     docs = _docs(df, id_col, text_col)
-    found = materialise(anchor_table(docs, length, gram))
+    found = materialise(anchor_table(docs, length, gram or symbols.gram, symbols))
     # a table of its own, so that the join below stands alone in its stage and a hot anchor's rows can be split
     twice = materialise(found.groupBy("anchor").agg(F.count("*").alias("places")).where("places > 1").select("anchor"))
     met = materialise(found.join(twice, "anchor", "left_semi"))
+    discard(found, twice)
     contexts = met.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "h", "n", "first", "last", "place")).alias("one"))
     different = contexts.groupBy("anchor").agg(F.count("*").alias("different"))
     contexts = materialise(contexts.join(different, "anchor"))
     whole = met.join(contexts.where("copies > 1").select("anchor", "context"), ["anchor", "context"], "left_semi").select("h", "n", F.col("first").alias("from"), (F.col("last") + length).alias("to"))
     wanted = contexts.where("different > 1").select("anchor", "copies", "different", "one.*")
-    pieces = materialise(_cut(docs, wanted, length))
+    pieces = materialise(_cut(docs, wanted, length, symbols))
     usual = pieces.where(F.col("different") <= anchor_contexts)
     total = usual.agg(F.sum(F.length("piece"))).first()[0] or 0
     shards = max(1, -(-total // shard_bytes))
 
     def kernel(key: tuple, table: pa.Table) -> pa.Table:
-        return shard_spans(table, length)
+        return shard_spans(table, length, symbols)
 
     sharded = usual.withColumn("shard", F.pmod(F.xxhash64("anchor"), F.lit(shards))).groupBy("shard").applyInArrow(kernel, "h bigint, n bigint, from int, to int")
-    spans = whole.unionByName(sharded).unionByName(_counted(pieces.where(F.col("different") > anchor_contexts), length))
-    return spans.distinct().groupBy("h", "n").agg(F.collect_list(F.struct("from", "to")).alias("spans"))
+    spans = whole.unionByName(sharded).unionByName(_counted(pieces.where(F.col("different") > anchor_contexts), length, symbols))
+    spans = materialise(spans.distinct())
+    discard(met, contexts, pieces)
+    return spans
 
 
-def shard_spans(table: pa.Table, length: int, grid: int = GRID) -> pa.Table:
+def shard_spans(table: pa.Table, length: int, symbols: Symbols = BYTES) -> pa.Table:
     """Spans of the contexts that stand for one place; those of several are covered whole already.
 
     A context falls into parts by the distance of its strings from the anchor, on a grid.  All strings of a part hold
     its core, so a part whose core stands nowhere else has none to give; equal parts give all they have.
     """
+    grid, width = symbols.grid, symbols.width
     table = table.combine_chunks()
     pieces, anchor = table.column("piece").to_pylist(), table.column("anchor").to_pylist()
     first, place, copies = (table.column(c).to_pylist() for c in ("first", "place", "copies"))
     cores: dict[tuple, list] = {}
     for i, piece in enumerate(pieces):
         high = place[i] - first[i]  # distance of the first string from the anchor; the last is nearer
-        low = high - (len(piece) - length)
+        low = high - (len(piece) // width - length)
         for t in range(low // grid, high // grid + 1):
             begin = high - min(high, t * grid + grid - 1)
             stop = high - max(low, t * grid)
             core = high - t * grid
-            key = (anchor[i], t, piece[core : core + length - grid + 1])
+            key = (anchor[i], t, piece[core * width : (core + length - grid + 1) * width])
             cores.setdefault(key, []).append((i, begin, stop))
     parts: dict[tuple, list] = {}
     for (name, t, _), own in cores.items():
         if len(own) > 1 and any(copies[i] == 1 for i, _, _ in own):
             for i, begin, stop in own:
-                parts.setdefault((name, t, begin - (place[i] - first[i]), pieces[i][begin : stop + length]), []).append((i, begin))
+                parts.setdefault((name, t, begin - (place[i] - first[i]), pieces[i][begin * width : (stop + length) * width]), []).append((i, begin))
     at, low_, high_ = [], [], []
     contexts = [k[3] for k in parts]
-    starts = repeated_starts(contexts, length) if contexts else np.zeros(0, np.int64)
-    ends = np.cumsum([len(c) + 1 for c in contexts])
+    starts = repeated_starts(contexts, length, symbols) if contexts else np.zeros(0, np.int64)
+    ends = np.cumsum([len(c) // width + 1 for c in contexts])
     cut = np.searchsorted(starts, np.r_[0, ends].astype(np.int64))
     for k, own in enumerate(parts.values()):
         whole = len(own) > 1
         if not whole and (copies[own[0][0]] > 1 or cut[k] == cut[k + 1]):
             continue
-        base = int(ends[k]) - len(contexts[k]) - 1
+        base = int(ends[k]) - len(contexts[k]) // width - 1
         for i, begin in own:
             if copies[i] > 1:
                 continue
             if whole:
-                a, b = np.array([begin + first[i]]), np.array([begin + first[i] + len(contexts[k])])
+                a, b = np.array([begin + first[i]]), np.array([begin + first[i] + len(contexts[k]) // width])
             else:
                 a, b = runs(starts[cut[k] : cut[k + 1]] - base + begin + first[i], length)
             at.append(np.full(len(a), i))
@@ -288,19 +323,23 @@ def _docs(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return df.select(F.col(id_col).cast("bigint").alias("doc_id"), F.xxhash64(text).alias("h"), F.octet_length(text).cast("bigint").alias("n"), text.cast("binary").alias("text"))
 
 
-def _cut(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
-    """The wanted contexts as bytes; each text brings its own, so a text travels once."""
+def _cut(docs: DataFrame, wanted: DataFrame, length: int, symbols: Symbols) -> DataFrame:
+    """The wanted contexts as the bytes of their symbols; each text brings its own, so a text travels once."""
     by_text = wanted.groupBy("doc_id", "h", "n").agg(F.collect_list(F.struct("anchor", "copies", "different", "first", "last", "place")).alias("wants"))
     same = docs["doc_id"].eqNullSafe(by_text["doc_id"]) & (docs["h"] == by_text["h"]) & (docs["n"] == by_text["n"])
     rows = docs.join(by_text, same).select(docs["h"], docs["n"], docs["text"], by_text["wants"])
 
     def make():
+        powers = Powers()
+
         def kernel(batch: pa.RecordBatch) -> dict:
             out: dict = {k: [] for k in ("h", "n", "anchor", "copies", "different", "first", "place", "piece")}
             for h, n, text, wants in zip(*(batch.column(c) for c in ("h", "n", "text", "wants")), strict=True):
-                raw = text.as_py()
+                raw, width = text.as_py(), symbols.width
+                if width > 1:
+                    raw = symbols.of(raw, powers).tobytes()
                 for w in wants.as_py():
-                    row = (h.as_py(), n.as_py(), w["anchor"], w["copies"], w["different"], w["first"], w["place"], raw[w["first"] : w["last"] + length])
+                    row = (h.as_py(), n.as_py(), w["anchor"], w["copies"], w["different"], w["first"], w["place"], raw[w["first"] * width : (w["last"] + length) * width])
                     for k, v in zip(out, row, strict=True):
                         out[k].append(v)
             return out
@@ -310,14 +349,14 @@ def _cut(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
     return map_batches(rows, "h bigint, n bigint, anchor bigint, copies bigint, different bigint, first int, place int, piece binary", make)
 
 
-def _counted(pieces: DataFrame, length: int) -> DataFrame:
+def _counted(pieces: DataFrame, length: int, symbols: Symbols) -> DataFrame:
     """Spans of the strings of very frequent anchors, by counting the strings' hashes."""
 
     def make():
         powers = Powers()
 
         def kernel(batch: pa.RecordBatch) -> dict:
-            hashes = [gram_hashes(np.frombuffer(v.as_py(), np.uint8), length, powers) for v in batch.column("piece")]
+            hashes = [gram_hashes(np.frombuffer(v.as_py(), symbols.kind), length, powers) for v in batch.column("piece")]
             sizes = np.array([len(x) for x in hashes], np.int64)
             rows = pa.array(np.repeat(np.arange(len(sizes)), sizes))
             starts = np.concatenate([np.arange(len(x)) for x in hashes]) if hashes else np.zeros(0, np.int64)
@@ -344,26 +383,39 @@ def merged(spans: list[dict]) -> tuple[np.ndarray, np.ndarray]:
     return low[at], high[np.r_[at[1:] - 1, len(low) - 1]]
 
 
-def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, with_text: bool = False, **options) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256; ``with_text`` adds the bytes that stay and the removed spans."""
+def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, with_text: bool = False, passage_words: int | None = None, **options) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256; ``with_text`` adds the bytes that stay and the removed spans.
+
+    ``passage_words`` adds n_passages and n_passage_words: maximal runs of words, and words, in repeated passages of so
+    many words, whatever their bytes.  0 for texts of fewer words.
+    """
     docs = _docs(df, id_col, text_col)
+    found = repeated_spans(df, id_col, text_col, length, **options).withColumn("of_words", F.lit(False))
+    if passage_words:
+        sizes = {k: v for k, v in options.items() if k not in ("gram", "symbols")}
+        found = found.unionByName(repeated_spans(df, id_col, text_col, passage_words, symbols=WORDS, **sizes).withColumn("of_words", F.lit(True)))
+    span = F.struct("from", "to")
     # written first: the join with the texts then stands alone, and a text of very many copies can be split
-    spans = materialise(repeated_spans(df, id_col, text_col, length, **options))
-    rows = docs.join(spans, (docs["h"] == spans["h"]) & (docs["n"] == spans["n"]), "left").select(docs["doc_id"], docs["text"], spans["spans"])
-    span = "array<struct<from:int,to:int>>"
-    schema = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + (f", kept binary, removed {span}" if with_text else "")
+    spans = materialise(found.groupBy("h", "n").agg(F.collect_list(F.when(~F.col("of_words"), span)).alias("spans"), F.collect_list(F.when(F.col("of_words"), span)).alias("passages")))
+    rows = docs.join(spans, (docs["h"] == spans["h"]) & (docs["n"] == spans["n"]), "left").select(docs["doc_id"], docs["text"], spans["spans"], spans["passages"])
+    schema = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string"
+    schema += ", n_passages bigint, n_passage_words bigint" if passage_words else ""
+    schema += ", kept binary, removed array<struct<from:int,to:int>>" if with_text else ""
 
     def make():
         def kernel(batch: pa.RecordBatch) -> dict:
-            out: dict = {k: [] for k in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "removed")}
-            for text, found in zip(batch.column("text"), batch.column("spans"), strict=True):
-                raw, kept, cut = text.as_py(), text.as_py(), []
-                if found.is_valid:
+            out: dict = {k: [] for k in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "n_passage_words", "kept", "removed")}
+            for text, found, passages in zip(batch.column("text"), batch.column("spans"), batch.column("passages"), strict=True):
+                raw, kept, cut, words = text.as_py(), text.as_py(), [], (0, 0)
+                if found.as_py():
                     low, high = merged(found.as_py())
                     cut = list(zip(low.tolist(), high.tolist(), strict=True))
                     edges = [0, *(x for pair in cut for x in pair), len(raw)]
                     kept = b"".join(raw[a:b] for a, b in zip(edges[0::2], edges[1::2], strict=True))
-                row = (len(raw), len(raw) - len(kept), len(cut), hashlib.sha256(kept).hexdigest(), kept if with_text else None, [{"from": a, "to": b} for a, b in cut] if with_text else None)
+                if passages.as_py():
+                    low, high = merged(passages.as_py())
+                    words = (len(low), int((high - low).sum()))
+                row = (len(raw), len(raw) - len(kept), len(cut), hashlib.sha256(kept).hexdigest(), *words, kept if with_text else None, [{"from": a, "to": b} for a, b in cut] if with_text else None)
                 for k, v in zip(out, row, strict=True):
                     out[k].append(v)
             return {"doc_id": batch.column("doc_id")} | out

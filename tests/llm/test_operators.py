@@ -534,15 +534,41 @@ def test_repeats_against_brute_force(spark, options):
     assert Counter((r["doc_id"], tuple(r[n] for n in names)) for r in got.collect()) == expected
 
 
+def brute_passages(texts, n):
+    """Runs of words, and words, that strings of n words with two places cover."""
+    words = [(t or "").encode().split() for t in texts]
+    seen = Counter(tuple(w[i : i + n]) for w in words for i in range(len(w) - n + 1))
+    out = []
+    for w in words:
+        covered = [False] * (len(w) + 1)
+        for i in range(len(w) - n + 1):
+            if seen[tuple(w[i : i + n])] > 1:
+                covered[i : i + n] = [True] * n
+        out.append((sum(b and not a for a, b in zip([False, *covered], covered)), sum(covered)))
+    return out
+
+
+@pytest.mark.parametrize("options", [{}, {"shard_bytes": 3000}, {"anchor_contexts": 2}])
+def test_repeated_passages_against_brute_force(spark, options):
+    shared = [prose(700 + i, 20 + i) for i in range(5)]
+    rng = random.Random(5)
+    rows = [(i, " \n".join([prose(i, rng.randint(0, 40)), rng.choice(["", *shared]), prose(300 + i, 9), rng.choice(["", *shared])]), "a") for i in range(80)]
+    rows += [(100, "ab " * 300, "a"), (101, rows[3][1], "a"), (102, None, "a"), (103, " ", "a"), (None, shared[0], "a"), (104, shared[1].upper(), "a"), (105, "a b " * 12, "a")]
+    got = repeats.remove_repeats(table(spark, rows), length=80, gram=16, passage_words=21, **options)
+    expected = Counter(zip((i for i, _, _ in rows), brute_passages([t for _, t, _ in rows], 21), strict=True))
+    assert Counter((r["doc_id"], (r["n_passages"], r["n_passage_words"])) for r in got.collect()) == expected
+
+
 def test_repeats_on_the_given_table(spark, sf):
     docs = docs_of(spark, sf).select("doc_id", "text").toPandas()
-    expected = dict(zip(docs.doc_id, brute_repeats([t.encode() for t in docs.text], 400), strict=True))
+    texts = [t.encode() for t in docs.text]
+    expected = {i: a + b for i, a, b in zip(docs.doc_id, brute_repeats(texts, 400), brute_passages(docs.text, 51), strict=True)}
     got = {r[0]: tuple(r[1:]) for r in queries.op7_repeated_strings(spark, sf).collect()}
-    assert got == expected and any(v[1] for v in expected.values())
+    assert got == expected and any(v[1] for v in expected.values()) and any(v[4] and not v[1] for v in expected.values())
 
 
 def test_repeats_of_an_empty_table(spark, empty):
-    assert repeats.remove_repeats(empty, with_text=True).count() == 0
+    assert repeats.remove_repeats(empty, with_text=True, passage_words=51).count() == 0
 
 
 # -- 8: packing ---------------------------------------------------------------------------------------------------------------
