@@ -21,6 +21,7 @@ columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -35,7 +36,8 @@ from grainmine.llm.shingles import Powers, mix, word_spans
 LENGTH = 400
 #: Bytes of an anchor's k-gram; the rest of the length is the span that the least hash is taken over.
 GRAM = 64
-#: Bytes of contexts in a shard, and different contexts of one anchor that it takes.
+#: Bytes of contexts in a shard, and different contexts of one anchor that it takes; for words eight times as many,
+#: which are as many symbols.
 SHARD_BYTES = 1_000_000
 ANCHOR_CONTEXTS = 1000
 #: Strings of one anchor are told apart by their distance from it in steps of so many bytes.
@@ -254,6 +256,8 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     whole = met.join(contexts.where("copies > 1").select("anchor", "context"), ["anchor", "context"], "left_semi").select("h", "n", F.col("first").alias("from"), (F.col("last") + length).alias("to"))
     wanted = contexts.where("different > 1").select("anchor", "copies", "different", "one.*")
     pieces = materialise(_cut(docs, wanted, length, symbols))
+    # a shard takes as many symbols of either kind
+    shard_bytes, anchor_contexts = shard_bytes * symbols.width, anchor_contexts * symbols.width
     usual = pieces.where(F.col("different") <= anchor_contexts)
     total = usual.agg(F.sum(F.length("piece"))).first()[0] or 0
     shards = max(1, -(-total // shard_bytes))
@@ -372,10 +376,10 @@ def _counted(pieces: DataFrame, length: int, symbols: Symbols) -> DataFrame:
     return hit.select("h", "n", F.col("start").alias("from"), (F.col("start") + length).alias("to"))
 
 
-def merged(spans: list[dict]) -> tuple[np.ndarray, np.ndarray]:
-    """Maximal runs of covered bytes; neighbours that touch are one."""
-    low = np.array([s["from"] for s in spans], np.int64)
-    high = np.array([s["to"] for s in spans], np.int64)
+def merged(low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Maximal runs of covered symbols; neighbours that touch are one."""
+    if len(low) < 2:
+        return low, high
     order = np.argsort(low, kind="stable")
     low, high = low[order], np.maximum.accumulate(high[order])
     new = np.r_[True, low[1:] > high[:-1]]
@@ -383,6 +387,15 @@ def merged(spans: list[dict]) -> tuple[np.ndarray, np.ndarray]:
     return low[at], high[np.r_[at[1:] - 1, len(low) - 1]]
 
 
+def _span_lists(column: pa.ListArray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Merged spans of each row; none where the list is null."""
+    low, high = (column.values.field(k).to_numpy(zero_copy_only=False) for k in ("from", "to"))
+    cuts, valid = column.offsets.to_numpy(), column.is_valid().to_numpy(zero_copy_only=False)
+    for i in range(len(column)):
+        a, b = (cuts[i], cuts[i + 1]) if valid[i] else (0, 0)
+        yield merged(low[a:b], high[a:b])
+
+
 def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, with_text: bool = False, passage_words: int | None = None, **options) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256; ``with_text`` adds the bytes that stay and the removed spans.
 
@@ -405,17 +418,14 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     def make():
         def kernel(batch: pa.RecordBatch) -> dict:
             out: dict = {k: [] for k in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "n_passage_words", "kept", "removed")}
-            for text, found, passages in zip(batch.column("text"), batch.column("spans"), batch.column("passages"), strict=True):
-                raw, kept, cut, words = text.as_py(), text.as_py(), [], (0, 0)
-                if found.as_py():
-                    low, high = merged(found.as_py())
+            for text, (low, high), (begin, end) in zip(batch.column("text"), _span_lists(batch.column("spans")), _span_lists(batch.column("passages")), strict=True):
+                raw = kept = text.as_py()
+                cut = []
+                if len(low):
                     cut = list(zip(low.tolist(), high.tolist(), strict=True))
                     edges = [0, *(x for pair in cut for x in pair), len(raw)]
                     kept = b"".join(raw[a:b] for a, b in zip(edges[0::2], edges[1::2], strict=True))
-                if passages.as_py():
-                    low, high = merged(passages.as_py())
-                    words = (len(low), int((high - low).sum()))
-                row = (len(raw), len(raw) - len(kept), len(cut), hashlib.sha256(kept).hexdigest(), *words, kept if with_text else None, [{"from": a, "to": b} for a, b in cut] if with_text else None)
+                row = (len(raw), len(raw) - len(kept), len(cut), hashlib.sha256(kept).hexdigest(), len(begin), int((end - begin).sum()), kept if with_text else None, [{"from": a, "to": b} for a, b in cut] if with_text else None)
                 for k, v in zip(out, row, strict=True):
                     out[k].append(v)
             return {"doc_id": batch.column("doc_id")} | out

@@ -548,7 +548,7 @@ def brute_passages(texts, n):
     return out
 
 
-@pytest.mark.parametrize("options", [{}, {"shard_bytes": 3000}, {"anchor_contexts": 2}])
+@pytest.mark.parametrize("options", [{}, {"shard_bytes": 400}, {"anchor_contexts": 0}])
 def test_repeated_passages_against_brute_force(spark, options):
     shared = [prose(700 + i, 20 + i) for i in range(5)]
     rng = random.Random(5)
