@@ -170,36 +170,37 @@ def repeated_starts(contexts: list[bytes], length: int = LENGTH, symbols: Symbol
     text[inner] = joined.astype(text.dtype) + 1
     order, place = suffix_order(text, ends, length, 9 if symbols.width == 1 else int(text.max(initial=1)).bit_length())
     back = place[order - 1]  # row of the suffix one symbol longer; the transform's symbol is the one before
-    before = text[order - 1]
-    ahead = place[np.where(order + 1 < n, order + 1, 0)]  # the inverse
+    inner = text[order - 1] != 0
     head = text[order]
-    starts = np.flatnonzero(np.r_[True, (np.diff(head) != 0) | (head[1:] == 0)])
+    edge = np.r_[True, (np.diff(head) != 0) | (head[1:] == 0)]
+    starts = np.flatnonzero(edge)
+    # of each row: does its longer prefix open the rows of a symbol, and which row has the longer prefix just before it
+    opens = np.r_[True, np.diff(head) != 0][back]
+    ahead = place[np.where(order + 1 < n, order + 1, 0)]  # the inverse
+    same = np.r_[-1, ahead[:-1]][back]
     stops = np.append(starts[1:], n)
     start_of = np.repeat(starts, stops - starts)
     stop_at = np.zeros(n, np.int64)
     stop_at[starts] = stops
     known = np.zeros(n, bool)
     known[starts] = True
+    rows = np.arange(n)
     for _ in range(length - 1):
-        if len(starts) == 0:
+        rows = rows[inner[rows]]
+        new = back[rows[opens[rows] | (same[rows] < start_of[rows])]]
+        new = np.sort(new[~known[new]])  # one a longer prefix, so no value comes twice
+        if len(new) == 0:
             break
-        size = stops - starts
-        rows = np.repeat(starts - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum()))
-        rows = rows[before[rows] != 0]
-        to = back[rows]
-        same = np.where(to > 0, ahead[to - 1], -1)
-        first = (same < start_of[rows]) | (head[np.maximum(to - 1, 0)] != head[to])
-        new = np.sort(to[first & ~known[to]])  # one a longer prefix, so no value comes twice
         known[new] = True
         owner = start_of[new]
-        cuts = np.sort(np.concatenate((owner[np.r_[True, owner[1:] != owner[:-1]]] if len(owner) else owner, new)))
-        last = stop_at[start_of[cuts]]
-        following = np.append(cuts[1:], n)
-        starts, stops = cuts, np.minimum(following, last)
-        size = stops - starts
-        rows = np.repeat(starts - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum())) if len(starts) else starts
-        start_of[rows] = np.repeat(starts, size)
-        stop_at[starts] = stops
+        cuts = np.sort(np.concatenate((owner[np.r_[True, owner[1:] != owner[:-1]]], new)))
+        stops = np.minimum(np.append(cuts[1:], n), stop_at[start_of[cuts]])
+        size = stops - cuts
+        ends_at = np.cumsum(size)
+        rows = np.repeat(cuts - (ends_at - size), size)
+        rows += np.arange(len(rows))
+        start_of[rows] = np.repeat(cuts, size)
+        stop_at[cuts] = stops
     alone = stop_at[start_of] - start_of == 1
     found = np.sort(order[~alone])
     closing = ends[np.searchsorted(ends, found)]
