@@ -201,7 +201,20 @@ class TypedPattern:
     """A skeleton with a type for every slot."""
 
     skeleton: Skeleton
-    types: Mapping[str, int] = field(hash=False)
+    types: Mapping[str, int | str] = field(hash=False)
+
+    def is_match(self) -> Column:
+        """Whether the events in the slots match, over columns ``<slot>_event_id``, ``_ts``, ``_etype`` and ``_k_<granularity>``.
+
+        Slots hold different events of the given types; a null tick matches nothing.
+        """
+        slots = self.skeleton.slots
+        tests = [F.col(f"{s}_etype") == F.lit(self.types[s]) for s in slots]
+        tests += [F.col(f"{a}_event_id") != F.col(f"{b}_event_id") for i, a in enumerate(slots) for b in slots[i + 1 :]]
+        for (a, b), bounds in self.skeleton.arcs.items():
+            for x in sorted(bounds):
+                tests.append(x.satisfied(F.col(f"{a}_ts"), F.col(f"{b}_ts"), tick_column(f"{a}_", x.gran), tick_column(f"{b}_", x.gran)))
+        return F.coalesce(reduce(Column.__and__, tests), F.lit(False))
 
 
 @dataclass(frozen=True)

@@ -15,9 +15,9 @@ from grainmine.functions.udaf import occurs
 from grainmine.functions.sql import register_match_events, register_tick_functions
 from grainmine.operators import nfa
 from grainmine.operators.match import Plan, anchors_of, frequencies, match_types, prepare, supports, width_of
-from grainmine.operators.mine import check_consistent, gen_candidates, thin_anchors, thin_events
+from grainmine.operators.mine import check_consistent, gen_candidates, thin_anchors, thin_events, thinning_condition
 from grainmine.plans.propagate import propagate, subchains
-from grainmine.plans.skeleton import MiningTask, Skeleton, random_skeleton
+from grainmine.plans.skeleton import MiningTask, Skeleton, TypedPattern, random_skeleton
 from grainmine.registry import sqltext as Q
 from grainmine.sources.events import order_events, read, user_events
 
@@ -316,6 +316,33 @@ def step2_thin(spark, sf_dir):
     return ready.groupBy("etype").agg(F.count("*").alias("n_events")).join(kept, "etype", "left").select("etype", "n_events", F.coalesce("n_kept", F.lit(0)).alias("n_kept"))
 
 
+REPORT_PART = Skeleton.parse("X0->X1: [1,1] b-day; X0->X2: [0,5] b-day")
+
+
+@query("step2_report_part", f"WITH {EV} SELECT count(*) AS n_events, count(k_bday) AS n_kept, count(k_bday) / count(*) AS share FROM ev")
+def step2_report_part(spark, sf_dir):
+    """Step 2 on the slots of the report structure that working days alone bound: events kept and their share."""
+    ready = with_ticks(user_events(spark, sf_dir), CAL, REPORT_PART.grans())
+    marked = ready.select(F.coalesce(thinning_condition(REPORT_PART, "any"), F.lit(False)).cast("int").alias("kept"))
+    return marked.agg(F.count("*").alias("n_events"), F.sum("kept").alias("n_kept")).withColumn("share", F.col("n_kept") / F.col("n_events"))
+
+
+@query("event_cube", f"WITH {EV} SELECT etype, k_week, count(*) AS n, CAST(GROUPING(etype, k_week) AS BIGINT) AS level FROM ev GROUP BY CUBE (etype, k_week)")
+def event_cube(spark, sf_dir):
+    """Events by type and week, by either and in all; ``level`` tells the sums apart."""
+    return with_ticks(user_events(spark, sf_dir), CAL, ["week"]).cube("etype", "k_week").agg(F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("level"))
+
+
+@query("pattern_is_match", f"WITH {EV} SELECT a.event_id AS anchor, b.event_id AS follower FROM ev a JOIN ev b ON a.seq_id = b.seq_id AND a.k_bday = b.k_bday AND a.ts <= b.ts AND b.k_hour - a.k_hour BETWEEN 4 AND 6 AND a.event_id <> b.event_id WHERE a.etype = 'signup' AND b.etype = 'purchase'")
+def pattern_is_match(spark, sf_dir):
+    """The typed pattern as one predicate over the events that its slots hold."""
+    pattern = TypedPattern(FOUR_SIX, {"X0": "signup", "X1": "purchase"})
+    ready = with_ticks(user_events(spark, sf_dir), CAL, FOUR_SIX.grans())
+    slot = lambda s: ready.where(F.col("etype") == pattern.types[s]).select(*(F.col(c).alias(f"{s}_{c}") for c in ready.columns))
+    pairs = slot("X0").join(slot("X1"), (F.col("X0_seq_id") == F.col("X1_seq_id")) & (F.col("X0_k_bday") == F.col("X1_k_bday")))
+    return pairs.where(pattern.is_match()).select(F.col("X0_event_id").alias("anchor"), F.col("X1_event_id").alias("follower"))
+
+
 def witness_sql(skeleton: Skeleton) -> str:
     net = propagate(skeleton, CAL)
     tests = []

@@ -513,3 +513,16 @@ def stream_replay(spark, sf_dir):
         return stream.replay(stream.match_stream(stream.read_events(spark, sf_dir), FOUR_SIX, {"X0": "signup", "X1": "purchase"}, CAL))
     finally:
         spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+
+
+FINAL = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
+
+
+@query("stream_sliding", f"WITH p AS (SELECT event_type AS etype, date_trunc('hour', ts) + CASE WHEN minute(ts) >= 30 THEN INTERVAL 30 MINUTE ELSE INTERVAL 0 MINUTE END AS half FROM events), w AS (SELECT etype, half AS window_start FROM p UNION ALL SELECT etype, half - INTERVAL 30 MINUTE FROM p), c AS (SELECT window_start, etype, count(*) AS n FROM w GROUP BY ALL) SELECT * FROM c WHERE window_start + INTERVAL 1 HOUR <= {FINAL}")
+def stream_sliding(spark, sf_dir):
+    return stream.replay(stream.sliding_counts(stream.read_events(spark, sf_dir)))
+
+
+@query("stream_sessions", f"WITH e AS (SELECT user_id AS seq_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 8 HOUR THEN 0 ELSE 1 END AS fresh FROM events), s AS (SELECT *, sum(fresh) OVER (PARTITION BY seq_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS part FROM e) SELECT seq_id, min(ts) AS session_start, count(*) AS n FROM s GROUP BY seq_id, part HAVING max(ts) + INTERVAL 8 HOUR <= {FINAL}")
+def stream_sessions(spark, sf_dir):
+    return stream.replay(stream.session_counts(stream.read_events(spark, sf_dir)))

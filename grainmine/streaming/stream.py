@@ -80,6 +80,16 @@ def hourly_counts(stream: DataFrame) -> DataFrame:
     return stream.groupBy(F.window("at", "1 hour").alias("hour"), "etype").agg(F.count("*").alias("n")).select(F.col("hour.start").cast("timestamp_ntz").alias("hour_start"), "etype", "n")
 
 
+def sliding_counts(stream: DataFrame) -> DataFrame:
+    """Events of each type in hours that begin every half hour, each once it is final."""
+    return stream.groupBy(F.window("at", "1 hour", "30 minutes").alias("hour"), "etype").agg(F.count("*").alias("n")).select(F.col("hour.start").cast("timestamp_ntz").alias("window_start"), "etype", "n")
+
+
+def session_counts(stream: DataFrame, gap: str = "8 hours") -> DataFrame:
+    """Events of each session: a sequence's events that follow one another within the gap."""
+    return stream.groupBy("seq_id", F.session_window("at", gap).alias("session")).agg(F.count("*").alias("n")).select("seq_id", F.col("session.start").cast("timestamp_ntz").alias("session_start"), "n")
+
+
 def working_day_counts(stream: DataFrame, cal: Calendar) -> DataFrame:
     """Events of each type in each working day; the day's window carries the watermark."""
     ready = with_ticks(stream, cal, ["b-day"]).where("k_bday is not null")
@@ -96,8 +106,14 @@ def interval_join(left: DataFrame, right: DataFrame, root_type: str, next_type:
 
 def replay(out: DataFrame) -> DataFrame:
     """Run a stream over all that is there and return what it wrote."""
+    return replay_counted(out)[0]
+
+
+def replay_counted(out: DataFrame) -> tuple[DataFrame, int]:
+    """As ``replay``, with the number of late rows that stateful operators dropped (rows of partial counts where Spark counts first)."""
     spark = out.sparkSession
     base = shared_dir(spark)
     query = out.writeStream.format("parquet").option("path", f"{base}/rows").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema(out.schema).parquet(f"{base}/rows")
+    late = sum(int(s.numRowsDroppedByWatermark) for p in query.recentProgress for s in p.stateOperators)
+    return spark.read.schema(out.schema).parquet(f"{base}/rows"), late

@@ -75,3 +75,16 @@ def test_censored_anchors_leave_the_denominator(spark, sf):
     task = MiningTask(TWO_BDAYS, "signup", Fraction(0))
     whole, cut = (mine(user_events(spark, sf), task, CAL, censor_tail=c)[1].n_anchor for c in (False, True))
     assert 0 < cut < whole
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    """A row behind the watermark of an earlier batch is dropped and counted."""
+    from grainmine.streaming import stream
+
+    folder = tmp_path / "in"
+    rows = [[(1, DAY0 + timedelta(days=3))], [(2, DAY0 + timedelta(days=3, hours=2))], [(3, DAY0), (4, DAY0 + timedelta(days=3, hours=1, minutes=30))]]
+    for part in rows:
+        spark.createDataFrame([(i, 7, "view", t) for i, t in part], "event_id bigint, seq_id bigint, etype string, at timestamp").coalesce(1).write.mode("append").parquet(f"file://{folder}")
+    read = spark.readStream.schema("event_id bigint, seq_id bigint, etype string, at timestamp").option("maxFilesPerTrigger", 1).parquet(f"file://{folder}").withWatermark("at", "1 hour")
+    out, late = stream.replay_counted(stream.hourly_counts(read))
+    assert late == 1 and out.agg({"n": "sum"}).first()[0] <= 3
