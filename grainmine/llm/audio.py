@@ -1,10 +1,13 @@
 """Telephony audio columns: mu-law, A-law and IMA ADPCM in RIFF containers, expanded to PCM and resampled.
 
-Companded bytes are expanded by 256-entry tables built from their rule; ADPCM blocks are decoded with numpy, all
-blocks of a file side by side.  PCM leaves as 16-bit samples at the wanted rate.
+Companded bytes are expanded by 256-entry tables built from their rule; ADPCM blocks are decoded with numpy, the
+blocks of many files side by side.  PCM leaves as 16-bit samples at the wanted rate.  A text's bytes are stored as
+they are in one of the three formats, told by their checksum; a 64-byte unit is one ADPCM block or 64 companded samples.
 
 Defined results: a null payload counts as empty; an empty one is padded to one 64-byte unit; a broken container
-raises ValueError in the functions and gives nulls in ``to_pcm``.
+raises ValueError in the functions and gives nulls in ``to_pcm``.  Each row stands for itself: repeated rows give
+repeated rows, equal texts equal values; long texts are stored whole (their ADPCM blocks are decoded in parts); extra
+columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -12,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import struct
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -23,6 +27,11 @@ from grainmine.llm.common import map_batches
 UNIT = 64
 #: Format tags of the container.
 PCM, ALAW, MULAW, IMA = 1, 6, 7, 0x11
+#: (name, tag, bits, block) of the formats that texts are stored in.
+FORMS = (("mulaw", MULAW, 8, 1), ("alaw", ALAW, 8, 1), ("ima", IMA, 4, UNIT))
+#: ADPCM blocks decoded side by side, and bytes of texts whose files are expanded together: they bound memory alone.
+BLOCKS_AT_ONCE = 65_536
+RUN_BYTES = 1 << 22
 #: IMA index adjustments by code.
 IMA_MOVES = np.array([-1, -1, -1, -1, 2, 4, 6, 8], dtype=np.int64)
 #: IMA step sizes.
@@ -65,17 +74,26 @@ def decode_ima(data: bytes, block: int) -> np.ndarray:
     raw = np.frombuffer(data, np.uint8, n * block).reshape(n, block)
     value = raw[:, :2].copy().view("<i2")[:, 0].astype(np.int64)
     index = np.minimum(raw[:, 2].astype(np.int64), 88)
-    codes = np.empty((n, 2 * (block - 4)), np.uint8)
-    codes[:, 0::2], codes[:, 1::2] = raw[:, 4:] & 15, raw[:, 4:] >> 4
-    out = np.empty((n, codes.shape[1] + 1), "<i2")
-    out[:, 0] = value
-    for k in range(codes.shape[1]):
-        step, c = IMA_STEPS[index], codes[:, k].astype(np.int64)
+    codes = np.empty((2 * (block - 4), n), np.uint8)  # one row a place, so that a step reads and writes side by side
+    codes[0::2], codes[1::2] = raw[:, 4:].T & 15, raw[:, 4:].T >> 4
+    out = np.empty((len(codes) + 1, n), "<i2")
+    out[0] = value
+    for k, code in enumerate(codes, 1):
+        step, c = IMA_STEPS[index], code.astype(np.int64)
         move = (step >> 3) + (step >> 2) * (c & 1) + (step >> 1) * (c >> 1 & 1) + step * (c >> 2 & 1)
         value = np.clip(np.where(c & 8, value - move, value + move), -32768, 32767)
         index = np.clip(index + IMA_MOVES[c & 7], 0, 88)
-        out[:, k + 1] = value
-    return out.reshape(-1)
+        out[k] = value
+    return out.T.reshape(-1)
+
+
+def decode_ima_files(payloads: list[bytes], block: int) -> list[np.ndarray]:
+    """The samples of each file's blocks, with the blocks of all files decoded together."""
+    counts = [len(p) // block for p in payloads]
+    whole = b"".join(p[: n * block] for p, n in zip(payloads, counts, strict=True))
+    part = BLOCKS_AT_ONCE * block
+    samples = np.concatenate([decode_ima(whole[lo : lo + part], block) for lo in range(0, max(len(whole), 1), part)])
+    return np.split(samples, np.cumsum(counts[:-1]) * (2 * (block - 4) + 1)) if counts else []
 
 
 def encode_ima(samples: np.ndarray, block: int = 256) -> bytes:
@@ -105,9 +123,14 @@ def encode_ima(samples: np.ndarray, block: int = 256) -> bytes:
 
 def wrap(payload: bytes, tag: int, rate: int, bits: int, block: int) -> bytes:
     """One mono stream in a RIFF container."""
-    form = struct.pack("<HHIIHH", tag, 1, rate, rate * bits // 8, block, bits)
+    per = 2 * (block - 4) + 1 if tag == IMA else 1  # samples a block
+    form = struct.pack("<HHIIHH", tag, 1, rate, rate * block // per, block, bits)
+    facts = b""
+    if tag != PCM:
+        form += struct.pack("<HH", 2, per) if tag == IMA else struct.pack("<H", 0)
+        facts = b"fact" + struct.pack("<II", 4, len(payload) // block * per)
     pad = b"\0" * (len(payload) % 2)
-    body = b"WAVEfmt " + struct.pack("<I", len(form)) + form + b"data" + struct.pack("<I", len(payload)) + payload + pad
+    body = b"WAVEfmt " + struct.pack("<I", len(form)) + form + facts + b"data" + struct.pack("<I", len(payload)) + payload + pad
     return b"RIFF" + struct.pack("<I", len(body)) + body
 
 
@@ -140,6 +163,22 @@ def expand(media: bytes) -> tuple[np.ndarray, int]:
     raise ValueError(f"format {tag} with {bits} bits is not known")
 
 
+def expand_files(files: list[bytes]) -> list[tuple[np.ndarray, int]]:
+    """As ``expand`` for each file; the ADPCM blocks of all files of one block size are decoded together."""
+    adpcm: dict[int, list[int]] = {}
+    found: list = []
+    for i, media in enumerate(files):
+        tag, _, _, block, _ = unwrap(media)
+        if tag == IMA:
+            adpcm.setdefault(block, []).append(i)
+        found.append(None if tag == IMA else expand(media))
+    for block, own in adpcm.items():
+        heads = [unwrap(files[i]) for i in own]
+        for i, head, samples in zip(own, heads, decode_ima_files([bytes(h[4]) for h in heads], block), strict=True):
+            found[i] = samples, head[1]
+    return found
+
+
 def resample(samples: np.ndarray, rate: int, to: int) -> np.ndarray:
     """Linear interpolation; an exact doubling stays in integers."""
     if rate == to or len(samples) == 0:
@@ -166,22 +205,42 @@ def describe(samples: np.ndarray, rate: int) -> str:
     return f"rate={rate};samples={len(x)};rms={mean_square**0.5:.3f};peak={peak};crossings={crossings};pcm_crc32={zlib.crc32(samples.tobytes()):08x}"
 
 
+def runs(texts: list[bytes], most: int = RUN_BYTES) -> Iterator[list[bytes]]:
+    """Texts in order, in runs of at most so many bytes; a longer text is a run of its own."""
+    run: list[bytes] = []
+    held = 0
+    for t in texts:
+        if run and held + len(t) > most:
+            yield run
+            run, held = [], 0
+        run.append(t)
+        held += len(t)
+    if run:
+        yield run
+
+
+def text_file(raw: bytes, rate: int) -> tuple[str, bytes]:
+    """Name of the format that a text is stored in, and the file."""
+    payload = padded(raw)
+    name, tag, bits, block = FORMS[zlib.crc32(payload) % len(FORMS)]
+    return name, wrap(payload, tag, rate, bits, block)
+
+
 def store_text_audio(df: DataFrame, rate: int = 8000, to: int = 16000, keep_media: bool = False) -> DataFrame:
-    """Each text as a mu-law file: written, read back, expanded, resampled and described.  ``keep_media`` adds the file and its PCM."""
+    """Each text as a mu-law, A-law or ADPCM file: written, read back, expanded, resampled and described.  ``keep_media`` adds the file and its PCM."""
 
     def make():
         def kernel(batch: pa.RecordBatch) -> dict:
             names = ("n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "media", "pcm")
             out: dict = {k: [] for k in names}
-            for value in batch.column(1):
-                raw = value.as_py() or b""
-                media = wrap(padded(raw), MULAW, rate, 8, 1)
-                back = unwrap(media)[4]
-                samples, own_rate = expand(media)
-                pcm = resample(samples, own_rate, to)
-                row = (len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), describe(pcm, to), media if keep_media else None, wrap(pcm.tobytes(), PCM, to, 16, 2) if keep_media else None)
-                for k, v in zip(names, row, strict=True):
-                    out[k].append(v)
+            for run in runs([value.as_py() or b"" for value in batch.column(1)]):
+                files = [text_file(raw, rate) for raw in run]
+                for raw, (form, media), (samples, own_rate) in zip(run, files, expand_files([m for _, m in files]), strict=True):
+                    back = unwrap(media)[4]
+                    pcm = resample(samples, own_rate, to)
+                    row = (len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), f"codec={form};{describe(pcm, to)}", media if keep_media else None, wrap(pcm.tobytes(), PCM, to, 16, 2) if keep_media else None)
+                    for k, v in zip(names, row, strict=True):
+                        out[k].append(v)
             return out | {"doc_id": batch.column(0)}
 
         return kernel

@@ -665,6 +665,56 @@ def test_audio_round_trip(spark, sf, edge, empty):
     assert audio.store_text_audio(empty).count() == 0
 
 
+def one_by_one(payload, codec):
+    """16-bit samples of stored bytes, a sample at a time, with plain integers."""
+    if codec == "mulaw":
+        for b in payload:
+            b = 255 - b
+            size = ((2 * (b % 16) + 33) * 2 ** (b // 16 % 8) - 33) * 4
+            yield -size if b >= 128 else size
+    elif codec == "alaw":
+        for b in payload:
+            b ^= 0x55
+            part, low = b // 16 % 8, b % 16
+            size = (2 * low + 1) * 8 if part == 0 else (2 * low + 33) * 8 * 2 ** (part - 1)
+            yield size if b >= 128 else -size
+    else:
+        for at in range(0, len(payload), 64):
+            value, index = int.from_bytes(payload[at : at + 2], "little", signed=True), min(payload[at + 2], 88)
+            yield value
+            for b in payload[at + 4 : at + 64]:
+                for code in (b % 16, b // 16):
+                    step = int(audio.IMA_STEPS[index])
+                    move = step // 8 + sum(step // part for bit, part in ((1, 4), (2, 2), (4, 1)) if code & bit)
+                    value = max(-32768, min(32767, value - move if code & 8 else value + move))
+                    index = max(0, min(88, index + int(audio.IMA_MOVES[code % 8])))
+                    yield value
+
+
+def test_audio_formats_against_one_by_one(spark, sf):
+    """Each stored text's PCM at its own rate equals samples computed alone, in all three formats, and the feature tells of them."""
+    rows = audio.store_text_audio(docs_of(spark, sf), to=8000, keep_media=True).collect()
+    seen = Counter()
+    for r in rows:
+        codec = r["feature"].split(";")[0].removeprefix("codec=")
+        samples = list(one_by_one(bytes(audio.unwrap(r["media"])[4]), codec))
+        assert audio.unwrap(r["pcm"])[4] == np.array(samples, "<i2").tobytes()
+        assert f"samples={len(samples)};" in r["feature"] and r["feature"].endswith(f"{zlib.crc32(np.array(samples, '<i2').tobytes()):08x}")
+        seen[codec] += 1
+    assert set(seen) == {"mulaw", "alaw", "ima"}
+
+
+def test_audio_runs_and_parts(monkeypatch):
+    """Runs of texts and parts of blocks change no value."""
+    texts = [prose(70 + i, 5 + 40 * i).encode() for i in range(12)] + [b""]
+    files = [audio.wrap(audio.padded(t), audio.IMA, 8000, 4, 64) for t in texts]
+    alone = [audio.expand(f)[0] for f in files]
+    monkeypatch.setattr(audio, "BLOCKS_AT_ONCE", 3)
+    assert all((a == b).all() and len(a) == len(b) for (a, _), b in zip(audio.expand_files(files), alone, strict=True))
+    assert [t for run in audio.runs(texts, 300) for t in run] == texts and audio.decode_ima_files([], 64) == []
+    assert all(len(run) == 1 or sum(map(len, run)) <= 300 for run in audio.runs(texts, 300))
+
+
 def test_companding_tables():
     assert audio.MULAW_TABLE[[0, 0x7F, 0x80, 0xFF]].tolist() == [-32124, 0, 32124, 0]
     assert audio.ALAW_TABLE[[0xD5, 0x55, 0xAA, 0x2A]].tolist() == [8, -8, 32256, -32256]
