@@ -29,7 +29,8 @@ def register_tick_functions(spark: SparkSession) -> None:
 class MatchEvents:
     """match_events(spec, TABLE(events) PARTITION BY seq_id ORDER BY ts): every root occurrence and whether the typed pattern follows it.
 
-    The spec is JSON with a skeleton and a type for each slot; the table carries the tick columns (k_day ...).
+    The spec is JSON with a skeleton and a type for each slot; the table carries the tick columns (k_day ...).  Over
+    ``by_bucket`` rows, PARTITION BY (seq_id, bucket) splits long sequences by time: only rows marked ``anchors`` start there.
     """
 
     def __init__(self) -> None:
@@ -49,8 +50,9 @@ class MatchEvents:
         grans = skeleton.grans()
         events = [Event(r["event_id"], r["ts"], r["etype"], tuple((g, r["k_" + g.replace("-", "")]) for g in grans)) for r in self.rows]
         events.sort(key=lambda e: (e.ts, e.event_id))
+        starts = {r["event_id"] for r in self.rows if r["etype"] == types[skeleton.root] and ("anchors" not in r or r["anchors"])}
         for e in events:
-            if e.etype == types[skeleton.root]:
+            if e.event_id in starts:
                 yield self.rows[0]["seq_id"], e.event_id, run(aut, events, e)
 
 

@@ -1,4 +1,4 @@
-"""A grouped aggregate for convenience: does a typed pattern occur in a group?  For groups that fit a task; the kernels and joins are for the rest."""
+"""A grouped aggregate for convenience: does a typed pattern occur in a group?  For groups that fit a task: buckets of a sequence, as ``by_bucket`` makes them, rather than whole sequences."""
 
 from __future__ import annotations
 

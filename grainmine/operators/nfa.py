@@ -21,8 +21,11 @@ def as_events(table: pa.Table, grans: list[str]) -> list[Event]:
     return sorted(rows, key=lambda e: (e.ts, e.event_id))
 
 
-def _by_bucket(events: DataFrame, grans: list[str], root_type, width: int) -> DataFrame:
-    """Events of each bucket: its anchors, and all events of this bucket and the next as what may follow."""
+def by_bucket(events: DataFrame, grans: list[str], root_type, width: int) -> DataFrame:
+    """Events of each bucket: its anchors, and all events of this bucket and the next as what may follow.
+
+    A bucket is at least as wide as the horizon, so (seq_id, bucket) decides its anchors alone and one long sequence splits by time.
+    """
     own = bucket_of(F.col("ts"), width)
     rows = events.select("seq_id", "event_id", "ts", "etype", *(tick_key(g) for g in grans), F.explode(F.array(own, own - 1)).alias("bucket"))
     return rows.withColumn("anchors", (F.col("etype") == F.lit(root_type)) & (bucket_of(F.col("ts"), width) == F.col("bucket")))
@@ -42,7 +45,7 @@ def accepting_anchors(events: DataFrame, task: MiningTask, typings: list[dict],
         hits = [(n, e.event_id) for e in rows if e.event_id in starts for n, aut in enumerate(automata) if run(aut, rows, e)]
         return pa.table({"typing": pa.array([h[0] for h in hits], pa.int64()), "anchor": pa.array([h[1] for h in hits], pa.int64())})
 
-    return _by_bucket(events, grans, task.root_type, width).groupBy("seq_id", "bucket").applyInArrow(kernel, "typing bigint, anchor bigint")
+    return by_bucket(events, grans, task.root_type, width).groupBy("seq_id", "bucket").applyInArrow(kernel, "typing bigint, anchor bigint")
 
 
 #: Typings that one run of automata takes; every task holds all of them.
@@ -61,15 +64,16 @@ def count_accepting(events: DataFrame, task: MiningTask, candidates: DataFrame,
     return found.join(F.broadcast(names), "typing").select(*slots, "n_match")
 
 
-def occurs(events: DataFrame, skeleton: Skeleton, types: dict) -> DataFrame:
-    """(seq_id, occurs): whether the typed pattern occurs anywhere in each sequence (any event may start)."""
+def occurs(events: DataFrame, skeleton: Skeleton, types: dict, width: int) -> DataFrame:
+    """(seq_id, occurs): whether the typed pattern occurs anywhere in each sequence (any event may start), bucket by bucket."""
     grans = skeleton.grans()
     aut = relabel(of_skeleton(skeleton), types)
 
     def kernel(key: tuple, table: pa.Table) -> pa.Table:
         return pa.table({"seq_id": pa.array([key[0].as_py()], pa.int64()), "occurs": [run(aut, as_events(table, grans))]})
 
-    return events.select("seq_id", "event_id", "ts", "etype", *(tick_key(g) for g in grans)).groupBy("seq_id").applyInArrow(kernel, "seq_id bigint, occurs boolean")
+    parts = by_bucket(events, grans, types[skeleton.root], width).groupBy("seq_id", "bucket").applyInArrow(kernel, "seq_id bigint, occurs boolean")
+    return parts.groupBy("seq_id").agg(F.bool_or("occurs").alias("occurs"))
 
 
 def configurations(events: DataFrame, task: MiningTask, types: dict, width: int) -> DataFrame:
@@ -85,7 +89,7 @@ def configurations(events: DataFrame, task: MiningTask, types: dict, width: int)
                 run(aut, rows, e, stats)
         return pa.table({"seq_id": pa.array([key[0].as_py()], pa.int64()), "bucket": pa.array([key[1].as_py()], pa.int64()), "runs": pa.array([stats.get("runs", 0)], pa.int64()), "most": pa.array([stats.get("most", 0)], pa.int64())})
 
-    return _by_bucket(events, grans, task.root_type, width).groupBy("seq_id", "bucket").applyInArrow(kernel, "seq_id bigint, bucket bigint, runs bigint, most bigint")
+    return by_bucket(events, grans, task.root_type, width).groupBy("seq_id", "bucket").applyInArrow(kernel, "seq_id bigint, bucket bigint, runs bigint, most bigint")
 
 
 def automaton_summary(skeleton: Skeleton) -> dict:

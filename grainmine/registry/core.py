@@ -271,13 +271,14 @@ def automaton_states(spark, sf_dir):
 
 @query("nfa_occurs", f"WITH {EV} SELECT seq_id, bool_or(hit) AS occurs FROM (SELECT a.seq_id, EXISTS (SELECT 1 FROM ev b WHERE a.etype = 'signup' AND b.etype = 'purchase' AND b.seq_id = a.seq_id AND b.ts >= a.ts AND b.event_id <> a.event_id AND b.k_bday - a.k_bday BETWEEN 0 AND 2) AS hit FROM ev a) GROUP BY seq_id")
 def nfa_occurs(spark, sf_dir):
-    return nfa.occurs(with_ticks(user_events(spark, sf_dir), CAL, TWO_BDAYS.grans()), TWO_BDAYS, {"X0": "signup", "X1": "purchase"})
+    return nfa.occurs(with_ticks(user_events(spark, sf_dir), CAL, TWO_BDAYS.grans()), TWO_BDAYS, {"X0": "signup", "X1": "purchase"}, width_of(propagate(TWO_BDAYS, CAL)))
 
 
 @query("udaf_occurs", ORACLE["nfa_occurs"])
 def udaf_occurs(spark, sf_dir):
     ready = with_ticks(user_events(spark, sf_dir), CAL, TWO_BDAYS.grans())
-    return ready.groupBy("seq_id").agg(occurs(TWO_BDAYS, {"X0": "signup", "X1": "purchase"}).alias("occurs"))
+    parts = nfa.by_bucket(ready, TWO_BDAYS.grans(), "signup", width_of(propagate(TWO_BDAYS, CAL))).groupBy("seq_id", "bucket")
+    return parts.agg(occurs(TWO_BDAYS, {"X0": "signup", "X1": "purchase"}).alias("part")).groupBy("seq_id").agg(F.bool_or("part").alias("occurs"))
 
 
 def nfa_counts(spark, events: DataFrame, task: MiningTask, typings: list[dict]) -> DataFrame:
@@ -415,6 +416,7 @@ def sql_udf_ticks(spark, sf_dir):
 @query("udtf_match", f"WITH {EV} SELECT a.seq_id, a.event_id AS anchor, EXISTS (SELECT 1 FROM ev b WHERE b.etype = 'purchase' AND b.seq_id = a.seq_id AND b.ts >= a.ts AND b.event_id <> a.event_id AND b.k_bday - a.k_bday BETWEEN 0 AND 2) AS matched FROM ev a WHERE a.etype = 'signup'")
 def udtf_match(spark, sf_dir):
     register_match_events(spark)
-    with_ticks(user_events(spark, sf_dir), CAL, ["b-day"]).createOrReplaceTempView("grainmine_ticked_events")
+    ready = with_ticks(user_events(spark, sf_dir), CAL, ["b-day"])
+    nfa.by_bucket(ready, ["b-day"], "signup", width_of(propagate(TWO_BDAYS, CAL))).createOrReplaceTempView("grainmine_ticked_events")
     spec = json.dumps({"skeleton": json.loads(TWO_BDAYS.to_json()), "types": {"X0": "signup", "X1": "purchase"}})
-    return spark.sql(f"SELECT * FROM match_events('{spec}', TABLE(SELECT * FROM grainmine_ticked_events) PARTITION BY seq_id ORDER BY ts)")
+    return spark.sql(f"SELECT * FROM match_events('{spec}', TABLE(SELECT * FROM grainmine_ticked_events) PARTITION BY (seq_id, bucket) ORDER BY ts)")

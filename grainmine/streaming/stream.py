@@ -18,6 +18,8 @@ from grainmine.plans.propagate import propagate
 from grainmine.plans.skeleton import Skeleton
 from grainmine.sources.storage import shared_dir
 
+#: Least width of the buckets that a stream's state is split into.
+BUCKET_SECONDS = 86_400
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
@@ -29,14 +31,18 @@ def read_events(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> Data
     return rows.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", delay)
 
 
-def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int) -> type:
-    """A processor that holds a sequence's events of one horizon and reports each anchor once."""
+def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int, width: int) -> type:
+    """A processor of one (sequence, bucket): it holds the events that the bucket's anchors see and reports each anchor once."""
+
+    def closing(key) -> int:
+        """After the last timer of the bucket's anchors."""
+        return ((int(key[1]) + 1) * width + horizon) * 1000 + 1
 
     class Matcher(StatefulProcessor):
         def init(self, handle: StatefulProcessorHandle) -> None:
             self.handle = handle
             ticks = ", ".join(f"k_{g.replace('-', '')} bigint" for g in grans)
-            self.events = handle.getMapState("events", "event_id bigint", f"ms bigint, us bigint, etype string, {ticks}")
+            self.events = handle.getMapState("events", "event_id bigint", f"ms bigint, us bigint, etype string, anchors boolean, {ticks}")
 
         def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
             """Late rows never come here: the watermark drops them.  Others wait until their anchors are final."""
@@ -44,21 +50,27 @@ def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int) ->
                 for r in frame.itertuples(index=False):
                     ticks = tuple(None if pd.isna(v := getattr(r, "k_" + g.replace("-", ""))) else int(v) for g in grans)
                     ms = int(r.us) // 1000
-                    self.events.updateValue((int(r.event_id),), (ms, int(r.us), r.etype, *ticks))
-                    if r.etype == types[skeleton.root]:
+                    self.events.updateValue((int(r.event_id),), (ms, int(r.us), r.etype, bool(r.anchors), *ticks))
+                    if r.anchors:
                         self.handle.registerTimer(ms + horizon * 1000 + 1)
+            self.handle.registerTimer(closing(key))
             yield pd.DataFrame({"seq_id": [], "anchor": [], "matched": []}).astype({"seq_id": "int64", "anchor": "int64", "matched": "bool"})
 
         def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
-            """All anchors whose horizon ends at this timer; events that no later anchor can see go."""
+            """All anchors whose horizon ends at this timer; events that no later anchor can see go, at the bucket's end all."""
             due = expiredTimerInfo.getExpiryTimeInMs() - 1 - horizon * 1000
-            held = [(k[0], *v) for k, v in self.events.iterator()]
-            events = sorted((Event(i, us, e, tuple(zip(grans, t, strict=True))) for i, _, us, e, *t in held), key=lambda e: (e.ts, e.event_id))
-            aut = relabel(of_skeleton(skeleton), types)
-            out = [(key[0], e.event_id, run(aut, events, e)) for e in events if e.etype == types[skeleton.root] and e.ts // 1000 == due]
-            for i, ms, *_ in held:
-                if ms < due:
-                    self.events.removeKey((i,))
+            out = []
+            if expiredTimerInfo.getExpiryTimeInMs() == closing(key):
+                self.events.clear()
+            else:
+                held = [(k[0], *v) for k, v in self.events.iterator()]
+                events = sorted((Event(i, us, e, tuple(zip(grans, t, strict=True))) for i, _, us, e, _, *t in held), key=lambda e: (e.ts, e.event_id))
+                starts = {i for i, ms, _, _, anchors, *_ in held if anchors and ms == due}
+                aut = relabel(of_skeleton(skeleton), types)
+                out = [(key[0], e.event_id, run(aut, events, e)) for e in events if e.event_id in starts]
+                for i, ms, *_ in held:
+                    if ms < due:
+                        self.events.removeKey((i,))
             yield pd.DataFrame(out, columns=["seq_id", "anchor", "matched"]).astype({"seq_id": "int64", "anchor": "int64", "matched": "bool"})
 
         def close(self) -> None:
@@ -68,11 +80,18 @@ def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int) ->
 
 
 def match_stream(stream: DataFrame, skeleton: Skeleton, types: dict, cal: Calendar) -> DataFrame:
-    """(seq_id, anchor, matched) of every anchor, once its horizon lies behind the watermark."""
+    """(seq_id, anchor, matched) of every anchor, once its horizon lies behind the watermark.
+
+    State is kept by sequence and time bucket: an event goes to its own, and to the one before if that one's anchors may
+    reach it.  So a timer reads a bucket and a horizon at most, and one long sequence splits.
+    """
     grans = skeleton.grans()
     horizon = propagate(skeleton, cal).horizon()
-    ready = with_ticks(stream, cal, grans).withColumn("us", F.unix_micros("at"))
-    return ready.groupBy("seq_id").transformWithStateInPandas(statefulProcessor=matcher(skeleton, types, grans, horizon)(), outputStructType="seq_id bigint, anchor bigint, matched boolean", outputMode="Append", timeMode="EventTime")
+    width = max(horizon, BUCKET_SECONDS)
+    own, reached = (F.floor((F.col("us") - back * 1_000_000) / (width * 1_000_000)).cast("bigint") for back in (0, horizon))
+    ready = with_ticks(stream, cal, grans).withColumn("us", F.unix_micros("at")).withColumn("bucket", F.explode(F.array_distinct(F.array(own, reached))))
+    ready = ready.withColumn("anchors", (F.col("etype") == types[skeleton.root]) & (own == F.col("bucket")))
+    return ready.groupBy("seq_id", "bucket").transformWithStateInPandas(statefulProcessor=matcher(skeleton, types, grans, horizon, width)(), outputStructType="seq_id bigint, anchor bigint, matched boolean", outputMode="Append", timeMode="EventTime")
 
 
 def hourly_counts(stream: DataFrame) -> DataFrame:
