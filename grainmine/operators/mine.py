@@ -16,7 +16,7 @@ from grainmine.functions.calendar import Calendar, with_ticks
 from grainmine.operators.match import Plan, above, anchors_of, bucket_of, key_bound, match_types, offered, supports, tick_key, width_of
 from grainmine.plans.propagate import DerivedNetwork, propagate, subchains
 from grainmine.plans.skeleton import MiningTask, Skeleton
-from grainmine.sources.storage import materialise
+from grainmine.sources.storage import discard, materialise
 
 ALL_STEPS = frozenset({1, 2, 3, 4, 5})
 STAGE_COLUMNS = "stage int, slots string, n_naive string, n_candidates bigint, n_frequent bigint, seconds double"
@@ -202,7 +202,8 @@ def check_range(cal: Calendar, grans: list[str], first: datetime, last: datetime
 def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int] = ALL_STEPS, max_k: int | None = None, combos: bool = True, typed_witness: bool = False, thin_mode: str = "any", censor_tail: bool = False, fused_pass: bool = True) -> tuple[DataFrame | None, Report]:
     """Solutions (one column a free slot, n_match) and the report; None for an inconsistent task, which reads no event.
 
-    Every stage's survivors are written once, so a stage that fails is run again from its predecessor's table alone.
+    Every stage's survivors are written once, so a stage that fails is run again from its predecessor's table alone; at the
+    end only the solutions and the last candidates are left of these tables.
     ``fused_pass`` also writes the events with their ticks once, for all steps; without it each stage annotates its own
     scan (no second copy of the events, for raw tables that are cheap to read).
     """
@@ -211,14 +212,30 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
     report.rounds, report.reason = net.rounds, net.reason
     if net.inconsistent:
         return None, report
+    written: list[DataFrame] = []
+    found = None
+    try:
+        found = _stages(events, task, cal, net, steps, max_k, combos, typed_witness, thin_mode, censor_tail, fused_pass, report, written)
+    finally:
+        discard(*(t for t in written if t is not found and t is not report.last_candidates))
+    return found.select(*task.skeleton.free, "n_match"), report
+
+
+def _stages(events: DataFrame, task: MiningTask, cal: Calendar, net: DerivedNetwork, steps: set, max_k: int | None, combos: bool, typed_witness: bool, thin_mode: str, censor_tail: bool, fused_pass: bool, report: Report, written: list[DataFrame]) -> DataFrame:
+    """Steps 2 to 5 of a consistent task: the table of solutions.  Fills the report, and ``written`` with every table made."""
+
+    def keep(df: DataFrame) -> DataFrame:
+        written.append(materialise(df))
+        return written[-1]
+
     whole = Plan.of(task.skeleton, net)
     width, slots = width_of(net), list(task.skeleton.free)
     ready = with_ticks(events, cal, whole.grans())
     if fused_pass:
-        ready = materialise(ready)
+        ready = keep(ready)
     # one scan: the alphabet, roots, range of time and what step 2 leaves
     passes = thinning_condition(task.skeleton, thin_mode) if 2 in steps else F.lit(True)
-    by_type = materialise(ready.groupBy("etype").agg(F.count("*").alias("n"), F.count(F.when(passes, 1)).alias("kept"), F.min("ts").alias("first"), F.max("ts").alias("last")))
+    by_type = keep(ready.groupBy("etype").agg(F.count("*").alias("n"), F.count(F.when(passes, 1)).alias("kept"), F.min("ts").alias("first"), F.max("ts").alias("last")))
     first = by_type.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("kept"), F.lit(0)).alias("kept"), F.coalesce(F.sum(F.when(F.col("etype") == F.lit(task.root_type), F.col("n"))), F.lit(0)).alias("roots"), F.min("first").alias("first"), F.max("last").alias("last")).first()
     report.n_events, report.n_kept, report.n_anchor = first["n"], first["kept"], first["roots"]
     if first["n"]:
@@ -230,15 +247,16 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
         report.n_anchor = anchors.count()
     total, conf = report.n_anchor, task.min_conf
     if 3 in steps:
-        anchors = materialise(thin_anchors(anchors, kept, whole, task, width, typed_witness))
+        anchors = keep(thin_anchors(anchors, kept, whole, task, width, typed_witness))
     counted = anchors.agg(F.count("*").alias("n")).first()["n"]
     report.n_dropped = total - counted
     report.adjusted = adjusted_threshold(conf, total, report.n_dropped) if total else None
     types = by_type.where("kept > 0").select("etype")
     n_types = types.count()
-    empty = types.select(*(F.col("etype").alias(s) for s in slots), F.lit(0).cast("bigint").alias("n_match")).limit(0)
+    kind = by_type.schema["etype"].dataType.simpleString()
+    empty = events.sparkSession.createDataFrame([], ", ".join([*(f"`{s}` {kind}" for s in slots), "n_match bigint"]))
     if total == 0 or report.adjusted is None:
-        return empty, report
+        return empty
     results: dict[tuple[str, ...], DataFrame] = {}
     stages = plan_stages(net, max_k) if 4 in steps else []
     for number, own in enumerate([*stages, tuple(slots)], 1):
@@ -246,20 +264,20 @@ def mine(events: DataFrame, task: MiningTask, cal: Calendar, steps: Iterable[int
         final = len(own) == len(slots)
         skeleton = task.skeleton if final else net.project((task.skeleton.root, *own))
         naive = prod(len(task.allowed[s]) if s in task.allowed else n_types for s in own)
-        cands = materialise(gen_candidates(own, results, combos, types, task)) if results or len(own) == 1 else None
+        cands = keep(gen_candidates(own, results, combos, types, task)) if results or len(own) == 1 else None
         n_cands = cands.count() if cands is not None else naive
         report.last_candidates = cands
         if n_cands:
             matches = match_types(anchors, kept, Plan.of(skeleton, net), width, task.allowed, cands, task.rules)
-            found = materialise(supports(matches, list(own)).where(above(F.col("n_match"), conf, total)))
+            found = keep(supports(matches, list(own)).where(above(F.col("n_match"), conf, total)))
             n_found = found.count()
         else:
             found, n_found = empty.select(*own, "n_match"), 0
         report.stages.append((number, ",".join([task.skeleton.root, *own]), str(naive), n_cands, n_found, time.time() - began))
         results[own] = found
         if n_found == 0 or final:
-            return (found.select(*slots, "n_match") if final else empty), report
-    return empty, report
+            return found if final else empty
+    return empty
 
 
 def stage_report(report: Report, spark) -> DataFrame:

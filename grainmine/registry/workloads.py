@@ -20,7 +20,7 @@ from grainmine.registry import sqltext as Q
 from grainmine.registry.core import CAL, DAY_WEEKS, EV, FOUR_SIX, IMPOSSIBLE, PANEL, REPORT_ALLOWED, RISE_REPORT, TWO_BDAYS, task_of, witness_sql
 from grainmine.sources import panels
 from grainmine.sources.events import detailed_user_events, turn_events, user_events, with_type_ids
-from grainmine.sources.storage import materialise
+from grainmine.sources.storage import discard, materialise
 from grainmine.streaming import stream
 
 QUERIES: dict = {}
@@ -131,6 +131,7 @@ def brand_search(spark, sf_dir, conf: str, root_name: str = BRAND_ROOT, **option
     if root is None:
         return no_rows(spark, PANEL), None
     found, report = mine(events, MiningTask(PANEL, root["type_id"], Fraction(conf)), CAL, **options)
+    discard(events)
     for s in PANEL.free:
         names = types.select(F.col("type_id").alias(s), F.col("type_name").alias(f"{s}_name"))
         found = found.join(F.broadcast(names), s).drop(s).withColumnRenamed(f"{s}_name", s)
@@ -255,11 +256,33 @@ def ablation_sql() -> str:
     return " UNION ALL ".join(f"SELECT '{k}' AS steps, {one} AS n_solutions" for k in ("12345", "1345", "1245", "1235", "15"))
 
 
+STEP_SETS = ("12345", "1345", "1245", "1235", "15")
+
+
+def panel_ablation_sql() -> str:
+    """Every panel event lies in a working day, so step 2 keeps them all; step 3 needs a witness for each slot's root bound."""
+    staged = " + ".join(f"CASE WHEN {ran(n)} THEN (SELECT count(*) FROM c{n}) ELSE 0 END" for n in range(1, 8))
+    left = f"(SELECT count(*) FROM ev a WHERE a.etype = '{BRAND_ROOT}' AND {witness_sql(PANEL).replace('w.seq_id = a.seq_id AND ', '')})"
+    rows = [f"SELECT '{k}' AS steps, (SELECT count(*) FROM ev) AS n_kept, {left if '3' in k else PANEL_ANCHORS} AS n_left, CAST({staged if '4' in k else '(SELECT count(DISTINCT etype) FROM ev) ** 3'} AS BIGINT) AS n_candidates, (SELECT count(*) FROM sup WHERE n_match * 10 > 4 * {PANEL_ANCHORS}) AS n_solutions" for k in STEP_SETS]
+    return f"WITH {panel_supports(BRAND_ROOT)}, {stage_ctes(BRAND_ROOT, 4)} {' UNION ALL '.join(rows)}"
+
+
+@query("ablation_panel", panel_ablation_sql())
+def ablation_panel(spark, sf_dir):
+    """What the panel search leaves of events, root occurrences and typings with any of the steps left out, and the solutions, always the same."""
+    rows = []
+    for steps in STEP_SETS:
+        found, report = brand_search(spark, sf_dir, PANEL_CONF, steps={int(c) for c in steps})
+        if report is not None:
+            rows.append((steps, report.n_kept, report.n_anchor - report.n_dropped, sum(s[3] for s in report.stages), found.count()))
+    return spark.createDataFrame(rows, "steps string, n_kept bigint, n_left bigint, n_candidates bigint, n_solutions bigint")
+
+
 @query("ablation_steps", ablation_sql())
 def ablation_steps(spark, sf_dir):
     """The same solutions with any of the reductions left out."""
     events = materialise(user_events(spark, sf_dir))
-    rows = [(k, solved(spark, events, task_of(RISE_REPORT, "1/20", REPORT_ALLOWED), steps={int(c) for c in k}).count()) for k in ("12345", "1345", "1245", "1235", "15")]
+    rows = [(k, solved(spark, events, task_of(RISE_REPORT, "1/20", REPORT_ALLOWED), steps={int(c) for c in k}).count()) for k in STEP_SETS]
     return spark.createDataFrame(rows, "steps string, n_solutions bigint")
 
 
@@ -291,7 +314,10 @@ def swept(spark, sf_dir) -> list[tuple[int, int, int]]:
             own = events.join(F.broadcast(baselines.ranked_types(types, top)), events["etype"] == F.col("type_id"), "left_semi")
             task = MiningTask(PANEL, root["type_id"], Fraction(7, 10))
             _, report = mine(own, task, CAL)
+            if report.last_candidates is not None:
+                discard(report.last_candidates)
             rows.append((top, baselines.naive_candidates(task, top), sum(s[3] for s in report.stages)))
+        discard(events, types)
         _SWEPT[sf_dir] = rows
     return _SWEPT[sf_dir]
 
@@ -320,7 +346,9 @@ def candidate_runs(spark, sf_dir) -> list[tuple[int, int, float]]:
     _, report = mine(events, task, CAL)
     if not report.stages or report.stages[-1][0] < 7:
         return []
-    return baselines.run_parts(events, task, CAL, report.last_candidates, PARTS)
+    runs = baselines.run_parts(events, task, CAL, report.last_candidates, PARTS)
+    discard(events, report.last_candidates)
+    return runs
 
 
 @query("fit_candidates_growth")

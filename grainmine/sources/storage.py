@@ -18,11 +18,26 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/grainmine-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame) -> DataFrame:
-    """Write once, read back: cuts lineage and survives the loss of executors."""
-    path = shared_dir(df.sparkSession)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def materialise(df: DataFrame, codec: str = "zstd") -> DataFrame:
+    """Write once to the shared folder and read back: cuts lineage and survives the loss of executors."""
+    spark = df.sparkSession
+    path = shared_dir(spark)
+    df.write.option("compression", codec).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table._kept_at = path
+    return table
+
+
+def delete_folder(spark: SparkSession, path: str) -> None:
+    """Delete a folder of the shared one that nothing still to run reads."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete materialised tables that nothing still to run reads."""
+    for table in tables:
+        delete_folder(table.sparkSession, table._kept_at)
 
 
 def write_bucketed(events: DataFrame, path: str, days: int = 1) -> None:

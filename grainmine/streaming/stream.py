@@ -16,7 +16,7 @@ from grainmine.functions.calendar import Calendar, with_ticks
 from grainmine.plans.automaton import Event, of_skeleton, relabel, run
 from grainmine.plans.propagate import propagate
 from grainmine.plans.skeleton import Skeleton
-from grainmine.sources.storage import shared_dir
+from grainmine.sources.storage import delete_folder, shared_dir
 
 #: Least width of the buckets that a stream's state is split into.
 BUCKET_SECONDS = 86_400
@@ -134,5 +134,6 @@ def replay_counted(out: DataFrame) -> tuple[DataFrame, int]:
     base = shared_dir(spark)
     query = out.writeStream.format("parquet").option("path", f"{base}/rows").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
     query.awaitTermination()
+    delete_folder(spark, f"{base}/state")
     late = sum(int(s.numRowsDroppedByWatermark) for p in query.recentProgress for s in p.stateOperators)
     return spark.read.schema(out.schema).parquet(f"{base}/rows"), late

@@ -6,7 +6,7 @@ from grainmine.registry import core, workloads
 QUERIES = {**core.QUERIES, **workloads.QUERIES}
 ORACLE = {**core.ORACLE, **workloads.ORACLE}
 #: Slow searches over the panel run in the bench and in the driver's own comparison.
-SLOW = {"mine_brand_fig4", "top_patterns", "stage_report", "sweep_confidence", "sweep_types", "propagate_random", "sweep_candidates", "stage_report_small_drop", "sweep_confidence_stages"}
+SLOW = {"mine_brand_fig4", "top_patterns", "stage_report", "sweep_confidence", "sweep_types", "propagate_random", "sweep_candidates", "stage_report_small_drop", "sweep_confidence_stages", "ablation_panel"}
 
 
 @pytest.mark.parametrize("name", [n for n in ORACLE if n not in SLOW])
