@@ -13,31 +13,15 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import _parse_datatype_string
 
-from grainmine.sources.storage import shared_dir
+from grainmine.sources.storage import discard, materialise, shared_dir
+
+__all__ = ["WORKER_STORE", "ascii_lower", "discard", "give_back", "map_batches", "materialise", "read", "shared_dir", "text_bytes"]
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def materialise(df: DataFrame, codec: str = "zstd") -> DataFrame:
-    """Write once to the shared folder and read back: cuts lineage and survives the loss of executors."""
-    spark = df.sparkSession
-    path = shared_dir(spark)
-    df.write.option("compression", codec).parquet(path)
-    table = spark.read.schema(df.schema).parquet(path)
-    table._kept_at = path
-    return table
-
-
-def discard(*tables: DataFrame) -> None:
-    """Delete materialised tables that nothing still to run reads."""
-    for table in tables:
-        context = table.sparkSession.sparkContext
-        path = context._jvm.org.apache.hadoop.fs.Path(table._kept_at)
-        path.getFileSystem(context._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def ascii_lower(col: Column) -> Column:
     return F.translate(col, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
