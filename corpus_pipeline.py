@@ -1,4 +1,11 @@
-"""Corpus pipeline: quality, line dedup, near-duplicate join, source mix, packing; each stage works on all that its predecessor kept."""
+"""Corpus pipeline: quality, line dedup, near-duplicate join, source mix, packing; each stage works on all that its predecessor kept.
+
+Defined results: texts are taken whole at any length; columns whose names clash with a stage's own pass through; an
+empty table gives an empty one.  The first stage judges null and empty texts by their score as any other and every repeated row
+alike.  The second keeps every row, a null text as null.  The third keeps one row of equal texts, texts without words
+among them; a null id stays only where its class has no other.  The fourth takes nothing of texts without words and each
+repeated row on its own.  The last packs every row, a text without tokens as its closing id.
+"""
 
 from __future__ import annotations
 
@@ -7,6 +14,7 @@ from pyspark.sql import functions as F
 
 from grainmine.llm import jaccard, lines, mixing, packing, quality
 from grainmine.llm.common import read, shared_dir
+from grainmine.sources.storage import delete_folder
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,9 +56,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read(spark, sf_dir, "documents")
+    docs, spent = read(spark, sf_dir, "documents"), None
     for _, stage in STAGES:
         path = shared_dir(spark)
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if spent is not None:
+            delete_folder(spark, spent)
+        spent = path
     return docs
