@@ -82,6 +82,17 @@ def test_threshold_is_strict_and_exact(spark):
     assert adjusted_threshold(Fraction(0), 3, 3) is None
 
 
+def test_screening_counts_every_root_occurrence(spark):
+    """The second A has a B and nothing after: step 3 drops it, but the stage of X1 alone counts it (2 of 2, above one half)."""
+    events = events_of(spark, [(0, "A"), (1, "B"), (24, "C"), (480, "A"), (481, "B")])
+    task = MiningTask(Skeleton.parse("X0->X1: [0,0] day; X1->X2: [1,1] day"), "A", Fraction(1, 2))
+    reports = [mine(events, task, CAL, steps=s)[1] for s in ({1, 2, 3, 4, 5}, {1, 2, 4, 5})]
+    assert [r.n_dropped for r in reports] == [1, 0]
+    assert [[s[:1] + s[3:5] for s in r.stages] for r in reports] == [[(1, 3, 1), (2, 3, 0)]] * 2
+    none = mine(events, MiningTask(task.skeleton, "Z", Fraction(1, 2)), CAL)[1]
+    assert [s[3:5] for s in none.stages] == [(3, 0)]
+
+
 def test_edges(spark):
     events = events_of(spark, [(0, "A"), (1, "A"), (2, "B")])
     day = Skeleton.parse("X0->X1: [0,0] day")
