@@ -198,3 +198,15 @@ def test_shuffled_where_a_table_is_long(spark, monkeypatch):
     rows, table = spark.range(10).withColumnRenamed("id", "a"), spark.range(5).withColumnRenamed("id", "a")
     joined = only(rows, table, ["a"])
     assert "ResolvedHint" not in joined._jdf.queryExecution().analyzed().toString() and joined.count() == 5
+
+
+def test_sweep_of_alphabets_is_one_search(spark, sf):
+    """Each smaller alphabet's candidates, derived from the widest search, are those of its own search."""
+    from grainmine.sources.events import detailed_user_events, with_type_ids
+
+    events, types = with_type_ids(detailed_user_events(spark, sf).where("seq_id < 8"))
+    root = types.where("type_name = 'signup:1'").first()["type_id"]
+    task = MiningTask(Skeleton.parse("X0->X1: [0,9] b-day; X0->X2: [0,9] b-day"), root, Fraction(2, 5))
+    tops = [root, root + 1, types.count()]
+    own = [sum(s[3] for s in mine(events.where(f"etype < {t}"), task, CAL)[1].stages) for t in tops]
+    assert baselines.sweep_alphabet(events, types, task, CAL, tops) == list(zip(tops, own)) and own[0] == tops[0] < own[2]
