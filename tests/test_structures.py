@@ -135,3 +135,14 @@ def test_branches_meet_in_one_event():
     base = [ev(1, 0, "A", day=1), ev(2, 1, "C", day=1), ev(3, 10, "B", day=2)]
     assert run(aut, [*base, ev(4, 11, "D", day=2)])
     assert not run(aut, [*base, ev(4, 20, "D", day=3)])
+
+
+def test_a_run_ends_when_any_chain_is_too_late():
+    """One branch may still wait for weeks, but the other's day has passed: no configuration is left."""
+    skeleton = Skeleton.parse("X0->X1: [0,0] day; X0->X2: [0,9] week")
+    aut = relabel(of_skeleton(skeleton), {"X0": "A", "X1": "B", "X2": "C"})
+    rows = [Event(i, i, t, (("day", d), ("week", 1))) for i, (t, d) in enumerate([("A", 1), ("D", 2), ("C", 2), ("B", 2)])]
+    stats: dict = {}
+    late = {s: n for s, n in aut.needed.items() if any(g == "day" and k == 0 for _, g, k in n)}
+    assert not run(aut, rows, rows[0], stats) and stats["most"] == 1 and aut.start not in late and late
+    assert run(aut, [*rows[:1], Event(9, 1, "B", (("day", 1), ("week", 1))), *rows[2:3]], rows[0])
