@@ -6,8 +6,10 @@ Event time needs a TIMESTAMP: wall-clock instants are read as such in the sessio
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import groupby
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
@@ -31,47 +33,67 @@ def read_events(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> Data
     return rows.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", delay)
 
 
+#: Groups of sequences that a time bucket's state is split into; each is read and written as a whole.
+SHARDS = 64
+REPORTED = "seq_id bigint, anchor bigint, matched boolean"
+
+
 def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int, width: int) -> type:
-    """A processor of one (sequence, bucket): it holds the events that the bucket's anchors see and reports each anchor once."""
+    """A processor of one (shard, bucket): it holds the events that the bucket's anchors see and reports each anchor once."""
+    ticks = [f"k_{g.replace('-', '')}" for g in grans]
+    held = ["seq_id", "event_id", "us", "etype", "anchors", *ticks]
+    due = lambda us: us // 1000 + horizon * 1000 + 1
+
+    def rows_of(out: list[tuple]) -> pd.DataFrame:
+        return pd.DataFrame(out, columns=["seq_id", "anchor", "matched"]).astype({"seq_id": "int64", "anchor": "int64", "matched": "bool"})
 
-    def closing(key) -> int:
-        """After the last timer of the bucket's anchors."""
-        return ((int(key[1]) + 1) * width + horizon) * 1000 + 1
+    def packed(frame: pd.DataFrame) -> tuple[bytes]:
+        table = pa.Table.from_pandas(frame[held], preserve_index=False)
+        out = pa.BufferOutputStream()
+        with pa.ipc.new_stream(out, table.schema) as writer:
+            writer.write_table(table)
+        return (out.getvalue().to_pybytes(),)
 
     class Matcher(StatefulProcessor):
         def init(self, handle: StatefulProcessorHandle) -> None:
             self.handle = handle
-            ticks = ", ".join(f"k_{g.replace('-', '')} bigint" for g in grans)
-            self.events = handle.getMapState("events", "event_id bigint", f"ms bigint, us bigint, etype string, anchors boolean, {ticks}")
+            self.parts = handle.getListState("events", "part binary")
 
         def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
             """Late rows never come here: the watermark drops them.  Others wait until their anchors are final."""
-            for frame in rows:
-                for r in frame.itertuples(index=False):
-                    ticks = tuple(None if pd.isna(v := getattr(r, "k_" + g.replace("-", ""))) else int(v) for g in grans)
-                    ms = int(r.us) // 1000
-                    self.events.updateValue((int(r.event_id),), (ms, int(r.us), r.etype, bool(r.anchors), *ticks))
-                    if r.anchors:
-                        self.handle.registerTimer(ms + horizon * 1000 + 1)
-            self.handle.registerTimer(closing(key))
-            yield pd.DataFrame({"seq_id": [], "anchor": [], "matched": []}).astype({"seq_id": "int64", "anchor": "int64", "matched": "bool"})
+            frame = pd.concat(list(rows), ignore_index=True)
+            self.parts.appendValue(packed(frame))
+            starts = frame.loc[frame["anchors"], "us"]
+            if len(starts):
+                self.handle.registerTimer(int(due(starts.min())))
+            # after the last timer of the bucket's anchors
+            self.handle.registerTimer(((int(key[1]) + 1) * width + horizon) * 1000 + 1)
+            yield rows_of([])
 
         def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
-            """All anchors whose horizon ends at this timer; events that no later anchor can see go, at the bucket's end all."""
-            due = expiredTimerInfo.getExpiryTimeInMs() - 1 - horizon * 1000
+            """All anchors whose horizon the watermark has passed; events that no later anchor can see go, at the bucket's end all."""
+            now = max(int(timerValues.getCurrentWatermarkInMs()), int(expiredTimerInfo.getExpiryTimeInMs()))
+            parts = [pa.ipc.open_stream(p[0]).read_pandas() for p in self.parts.get()]
             out = []
-            if expiredTimerInfo.getExpiryTimeInMs() == closing(key):
-                self.events.clear()
-            else:
-                held = [(k[0], *v) for k, v in self.events.iterator()]
-                events = sorted((Event(i, us, e, tuple(zip(grans, t, strict=True))) for i, _, us, e, _, *t in held), key=lambda e: (e.ts, e.event_id))
-                starts = {i for i, ms, _, _, anchors, *_ in held if anchors and ms == due}
+            if parts:
+                frame = pd.concat(parts, ignore_index=True).sort_values(["seq_id", "us", "event_id"], ignore_index=True)
+                final = frame["anchors"] & (due(frame["us"]) <= now)
                 aut = relabel(of_skeleton(skeleton), types)
-                out = [(key[0], e.event_id, run(aut, events, e)) for e in events if e.event_id in starts]
-                for i, ms, *_ in held:
-                    if ms < due:
-                        self.events.removeKey((i,))
-            yield pd.DataFrame(out, columns=["seq_id", "anchor", "matched"]).astype({"seq_id": "int64", "anchor": "int64", "matched": "bool"})
+                seen = frame[frame["seq_id"].isin(frame.loc[final, "seq_id"])] if final.any() else frame[:0]
+                columns = [seen[c].tolist() for c in ("seq_id", "event_id", "us", "etype")] + [[None if pd.isna(v) else int(v) for v in seen[c].tolist()] for c in ticks]
+                for (seq, rows) in groupby(zip(*columns, final[seen.index].tolist(), strict=True), key=lambda r: r[0]):
+                    rows = list(rows)
+                    events = [Event(i, us, e, tuple(zip(grans, t, strict=True))) for _, i, us, e, *t, _ in rows]
+                    out += [(seq, e.event_id, run(aut, events, e)) for e, r in zip(events, rows, strict=True) if r[-1]]
+                waiting = frame.loc[frame["anchors"] & ~final, "us"]
+                needed = min(now * 1000, int(waiting.min())) if len(waiting) else now * 1000
+                kept = frame[frame["us"] >= needed]
+                self.parts.clear()
+                if len(kept) and now < ((int(key[1]) + 1) * width + horizon) * 1000 + 1:
+                    self.parts.appendValue(packed(kept))
+                if len(waiting):
+                    self.handle.registerTimer(int(due(waiting.min())))
+            yield rows_of(out)
 
         def close(self) -> None:
             pass
@@ -82,16 +104,19 @@ def matcher(skeleton: Skeleton, types: dict, grans: list[str], horizon: int, wid
 def match_stream(stream: DataFrame, skeleton: Skeleton, types: dict, cal: Calendar) -> DataFrame:
     """(seq_id, anchor, matched) of every anchor, once its horizon lies behind the watermark.
 
-    State is kept by sequence and time bucket: an event goes to its own, and to the one before if that one's anchors may
-    reach it.  So a timer reads a bucket and a horizon at most, and one long sequence splits.
+    State is kept by time bucket and group of sequences: an event goes to its own bucket, and to the one before if that
+    one's anchors may reach it.  So a timer reads a bucket and a horizon at most, and one long sequence splits.  Events of
+    types that the pattern does not name move the watermark and are not kept.
     """
     grans = skeleton.grans()
     horizon = propagate(skeleton, cal).horizon()
     width = max(horizon, BUCKET_SECONDS)
     own, reached = (F.floor((F.col("us") - back * 1_000_000) / (width * 1_000_000)).cast("bigint") for back in (0, horizon))
+    # the condition reads the event time, or it would be moved below the watermark, which all events count for
+    stream = stream.where(F.when(F.col("at").isNotNull(), F.col("etype").isin(sorted(set(types.values())))))
     ready = with_ticks(stream, cal, grans).withColumn("us", F.unix_micros("at")).withColumn("bucket", F.explode(F.array_distinct(F.array(own, reached))))
-    ready = ready.withColumn("anchors", (F.col("etype") == types[skeleton.root]) & (own == F.col("bucket")))
-    return ready.groupBy("seq_id", "bucket").transformWithStateInPandas(statefulProcessor=matcher(skeleton, types, grans, horizon, width)(), outputStructType="seq_id bigint, anchor bigint, matched boolean", outputMode="Append", timeMode="EventTime")
+    ready = ready.withColumn("anchors", (F.col("etype") == types[skeleton.root]) & (own == F.col("bucket"))).withColumn("shard", F.pmod(F.xxhash64("seq_id"), F.lit(SHARDS)))
+    return ready.groupBy("shard", "bucket").transformWithStateInPandas(statefulProcessor=matcher(skeleton, types, grans, horizon, width)(), outputStructType=REPORTED, outputMode="Append", timeMode="EventTime")
 
 
 def hourly_counts(stream: DataFrame) -> DataFrame:

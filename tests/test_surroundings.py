@@ -88,3 +88,27 @@ def test_late_rows_are_counted(spark, tmp_path):
     read = spark.readStream.schema("event_id bigint, seq_id bigint, etype string, at timestamp").option("maxFilesPerTrigger", 1).parquet(f"file://{folder}").withWatermark("at", "1 hour")
     out, late = stream.replay_counted(stream.hourly_counts(read))
     assert late == 1 and out.agg({"n": "sum"}).first()[0] <= 3
+
+
+def test_matches_across_batches_by_shard(spark, tmp_path):
+    """Anchors and followers that come in different batches; sequences share a state of their bucket, in few groups whatever their number."""
+    from pyspark.sql import functions as F
+
+    from grainmine.registry.core import CAL, FOUR_SIX
+    from grainmine.streaming import stream
+
+    folder, at = tmp_path / "in", lambda h: DAY0 + timedelta(days=1, hours=h)
+    users = 3 * stream.SHARDS
+    rows = [[(u, u, "A", at(1)) for u in range(users)] + [(5000, 0, "C", at(2))], [(1000 + u, u, "B", at(6)) for u in range(0, users, 2)], [(2000, 1, "A", at(8)), (3000, 1, "B", at(12))], [(4000, 0, "C", at(60))]]
+    for part in rows:
+        spark.createDataFrame(part, "event_id bigint, seq_id bigint, etype string, at timestamp").coalesce(1).write.mode("append").parquet(f"file://{folder}")
+    read = spark.readStream.schema("event_id bigint, seq_id bigint, etype string, at timestamp").option("maxFilesPerTrigger", 1).parquet(f"file://{folder}").withWatermark("at", "1 hour").withColumn("ts", F.col("at").cast("timestamp_ntz"))
+    before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", stream.ROCKS)
+    try:
+        out = stream.match_stream(read, FOUR_SIX, {"X0": "A", "X1": "B"}, CAL)
+        assert {"shard", "bucket"} <= set(out._jdf.queryExecution().analyzed().toString().replace("#", " ").replace(",", " ").split())
+        got = sorted(tuple(r) for r in stream.replay(out).collect())
+    finally:
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+    assert got == sorted([(u, u, u % 2 == 0) for u in range(users)] + [(1, 2000, True)])
