@@ -7,6 +7,7 @@ from grainmine.registry import core, workloads
 QUERIES = {**core.QUERIES, **workloads.QUERIES}
 READS = {
     "calendar_validate": "orders",
+    "automaton_states": "events",
 }
 
 
