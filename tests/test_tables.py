@@ -8,6 +8,7 @@ QUERIES = {**core.QUERIES, **workloads.QUERIES}
 READS = {
     "calendar_validate": "orders",
     "automaton_states": "events",
+    "common_refinement": "orders",
 }
 
 
