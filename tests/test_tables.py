@@ -9,6 +9,7 @@ READS = {
     "calendar_validate": "orders",
     "automaton_states": "events",
     "common_refinement": "orders",
+    "cover_day_bday": "orders",
 }
 
 
