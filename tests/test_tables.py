@@ -10,6 +10,7 @@ READS = {
     "automaton_states": "events",
     "common_refinement": "orders",
     "cover_day_bday": "orders",
+    "cover_week_month": "orders",
 }
 
 
