@@ -11,6 +11,7 @@ READS = {
     "common_refinement": "orders",
     "cover_day_bday": "orders",
     "cover_week_month": "orders",
+    "granularity_order": "orders",
 }
 
 
