@@ -12,6 +12,7 @@ READS = {
     "cover_day_bday": "orders",
     "cover_week_month": "orders",
     "granularity_order": "orders",
+    "mine_inconsistent": "events",
 }
 
 
