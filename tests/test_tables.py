@@ -13,6 +13,7 @@ READS = {
     "cover_week_month": "orders",
     "granularity_order": "orders",
     "mine_inconsistent": "events",
+    "projected_skeleton": "events",
 }
 
 
