@@ -14,6 +14,7 @@ READS = {
     "granularity_order": "orders",
     "mine_inconsistent": "events",
     "projected_skeleton": "events",
+    "propagate_allowed": "events",
 }
 
 
