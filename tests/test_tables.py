@@ -15,6 +15,7 @@ READS = {
     "mine_inconsistent": "events",
     "projected_skeleton": "events",
     "propagate_allowed": "events",
+    "propagate_fig2": "events",
 }
 
 
