@@ -16,6 +16,7 @@ READS = {
     "projected_skeleton": "events",
     "propagate_allowed": "events",
     "propagate_fig2": "events",
+    "propagate_fig4": "events",
 }
 
 
