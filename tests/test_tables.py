@@ -17,6 +17,7 @@ READS = {
     "propagate_allowed": "events",
     "propagate_fig2": "events",
     "propagate_fig4": "events",
+    "propagate_inconsistent": "events",
 }
 
 
