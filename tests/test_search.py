@@ -210,3 +210,43 @@ def test_sweep_of_alphabets_is_one_search(spark, sf):
     tops = [root, root + 1, types.count()]
     own = [sum(s[3] for s in mine(events.where(f"etype < {t}"), task, CAL)[1].stages) for t in tops]
     assert baselines.sweep_alphabet(events, types, task, CAL, tops) == list(zip(tops, own)) and own[0] == tops[0] < own[2]
+
+
+def test_sweep_makes_each_list_once(spark, sf, monkeypatch):
+    """A chain of three slots, whose pairs are linked through a slot outside: the same counts as separate searches, and no list beside the one search's."""
+    from grainmine.operators import mine as search
+    from grainmine.sources.events import detailed_user_events, with_type_ids
+
+    events, types = with_type_ids(detailed_user_events(spark, sf).where("seq_id < 6"))
+    root = types.where("type_name = 'signup:1'").first()["type_id"]
+    task = MiningTask(Skeleton.parse("X0->X1: [0,6] b-day; X1->X2: [0,6] b-day; X2->X3: [0,1] b-week"), root, Fraction(1, 5))
+    tops = [root + 1, types.count()]
+    own = [mine(events.where(f"etype < {t}"), task, CAL, steps={1, 2, 4})[1].stages for t in tops]
+    written = []
+    for module in (search, baselines):
+        if hasattr(module, "materialise"):
+            monkeypatch.setattr(module, "materialise", lambda df, f=module.materialise: written.append(df) or f(df))
+    assert baselines.sweep_alphabet(events, types, task, CAL, tops) == [(t, sum(s[3] for s in stages)) for t, stages in zip(tops, own)]
+    assert len(own[1]) == 7 and own[0] != own[1]
+    assert len(written) == 3 + 7 + 6  # events, types and anchors, candidates, frequent ones
+
+
+def test_supports_by_places_merge_repeats(spark):
+    """Bits of 64 anchors a number: any number of anchors, equal ids of two sequences, rows that repeat."""
+    from grainmine.operators import match
+
+    anchors = spark.range(200).selectExpr("id % 2 AS seq_id", "id div 2 AS event_id")
+    places = [r["place"] for r in match.with_places(anchors.union(anchors), 200).distinct().collect()]
+    assert len(places) == len(set(places)) == 200
+    rows = match.with_places(anchors, 200).selectExpr("place", "explode(IF(seq_id = 0, array('a', 'b', 'a'), array('b'))) AS X1")
+    assert {(r["X1"], r["n_match"]) for r in match.supports_of_places(rows, ["X1"]).collect()} == {("a", 100), ("b", 200)}
+
+
+def test_wide_panel_is_its_three_panels(spark, sf):
+    """One pass over the prices of all panels gives the rows of the three."""
+    from grainmine.sources import panels
+
+    wide = panels.wide_panel(spark, sf, CAL)
+    parts = [f(spark, sf, CAL) for f in (panels.brand_panel, panels.nation_segment_panel, panels.priority_panel)]
+    assert sorted(wide.collect()) == sorted(r for p in parts for r in p.collect())
+    assert wide._jdf.queryExecution().optimizedPlan().toString().count("Window [") == 1
